@@ -12,7 +12,7 @@ is left per source, which is rounded to the nearer side.
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -43,11 +43,9 @@ def targets(sizes: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MA
     spread = base.withColumn("total", F.sum("source_size").over(everything)).withColumn(
         "free", F.col("total") - F.coalesce(F.sum("cap").over(earlier), F.lit(0.0))).withColumn(
         "share", F.col("free") / (F.sum("weight").over(everything) - F.coalesce(F.sum("weight").over(earlier), F.lit(0.0))))
-    capped = F.col("cap") <= F.col("share") * F.col("weight")
-    level = F.min(F.when(~capped, F.col("share"))).over(everything)
-    return spread.withColumn("level", level).select(
-        "source", "source_size", F.when(F.col("level").isNull(), F.col("cap")).otherwise(
-            F.least(F.col("cap"), F.col("level") * F.col("weight"))).alias("target"))
+    # the share grows while sources stop at their caps and falls once the first one doesn't
+    return spread.withColumn("level", F.max("share").over(everything)).select(
+        "source", "source_size", F.least(F.col("cap"), F.col("level") * F.col("weight")).alias("target"))
 
 
 def settle(ids: np.ndarray, sizes: np.ndarray, frac: np.ndarray, seed: int, last: bool) -> tuple[np.ndarray, np.ndarray]:
@@ -78,47 +76,39 @@ def settle(ids: np.ndarray, sizes: np.ndarray, frac: np.ndarray, seed: int, last
 
 
 def _settle_group(seed: int, last: bool):
-    def run(group: pd.DataFrame) -> pd.DataFrame:
-        group = group.sort_values(["order", "row_id", "size"], kind="stable")
-        token = (int(group["order"].iloc[0]) ^ seed) & 0x7FFFFFFFFFFFFFFF
-        group["frac"], _ = settle(group["row_id"].to_numpy(), group["size"].to_numpy(), group["frac"].to_numpy(), token, last)
-        return group
+    def run(group: pa.Table) -> pa.Table:
+        group = group.sort_by([("order", "ascending"), ("row_id", "ascending"), ("copy", "ascending")])
+        token = (group.column("order")[0].as_py() ^ seed) & 0x7FFFFFFFFFFFFFFF
+        frac, _ = settle(group.column("row_id").to_numpy(), group.column("size").to_numpy(), group.column("frac").to_numpy(), token, last)
+        return group.set_column(group.schema.get_field_index("frac"), "frac", pa.array(frac))
     return run
 
 
-def mix(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COPIES, seed: int = 11,
-        extra: list[str] = ()) -> DataFrame:
-    """documents -> (doc_id, source, size, source_size, target, copies, taken) + ``extra`` columns.
-
-    ``copies`` is how often the mix repeats the document (0: not taken), ``taken`` its words.
-    Documents without words and null texts have size 0 and 0 copies.  Null sources are one
-    source, the last.  Repeated rows take part one by one; the result depends on the rows and
-    the seed alone.  An empty table gives an empty result.
-    """
-    spark = docs.sparkSession
-    ship_code(spark)
-    row_id = F.xxhash64("doc_id", "source", "text", *extra)
-    sized = materialise(docs.select("doc_id", "source", word_count().alias("size"), row_id.alias("row_id"), *extra), "mix-sizes")
-    by_source = sized.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n"))
+def _decided(docs: DataFrame, row_id: Column, weights, max_copies, seed) -> tuple[DataFrame, DataFrame]:
+    """(one row per input row with its copies, goal per source)."""
+    ship_code(docs.sparkSession)
+    sized = docs.select("doc_id", "source", word_count().alias("size"), row_id.alias("row_id"))
+    # equal rows travel as one row and a count, and are told apart by their number
+    same = materialise(sized.groupBy("row_id").agg(
+        F.first("doc_id").alias("doc_id"), F.first("source").alias("source"), F.first("size").alias("size"), F.count("*").alias("times")), "mix-sizes")
+    by_source = same.groupBy("source").agg(F.sum(F.col("size") * F.col("times")).cast("bigint").alias("source_size"), F.sum("times").alias("n"))
     goal = materialise(targets(by_source.select("source", "source_size"), weights, max_copies).join(
         by_source.select(F.col("source").alias("s"), "n"), F.col("source").eqNullSafe(F.col("s"))).drop("s"), "mix-targets")
-    # repeated rows share a row_id: they are told apart by their number among equals
-    same = sized.groupBy("source", "row_id").agg(F.first("size").alias("size"), F.count("*").alias("times"))
+    g = goal.withColumnRenamed("source", "s")
     rate = F.when(F.col("source_size") > 0, F.least(F.col("target") / F.col("source_size"), F.lit(float(max_copies)))).otherwise(0.0)
-    g = goal.select(F.col("source").alias("s"), "source_size", "target", "n")
-    one = (same.filter("size > 0").join(g, F.col("source").eqNullSafe(F.col("s"))).drop("s")
-           .withColumn("rate", rate).withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("times").cast("int"))))
-           .withColumn("whole", F.floor("rate").cast("double")).withColumn("frac", F.col("rate") - F.col("whole"))
-           .withColumn("order", F.xxhash64("row_id", "copy", F.lit(seed)))
-           .withColumn("chunk", F.pmod(F.xxhash64("order", F.lit(5)), F.ceil(F.col("n") / F.lit(CHUNK))).cast("bigint")))
-    cols = ["source", "chunk", "row_id", "copy", "size", "whole", "frac", "order"]
-    schema = f"source {docs.schema['source'].dataType.simpleString()}, chunk bigint, row_id bigint, copy int, size bigint, whole double, frac double, order bigint"
+    todo = (same.join(F.broadcast(g) if _few(g) else g, F.col("source").eqNullSafe(F.col("s"))).drop("s")
+            .withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("times").cast("int"))))
+            .withColumn("rate", F.when(F.col("size") > 0, rate).otherwise(0.0))
+            .withColumn("whole", F.floor("rate").cast("double")).withColumn("frac", F.col("rate") - F.col("whole"))
+            .withColumn("order", F.xxhash64("row_id", "copy", F.lit(seed)))
+            .withColumn("chunk", F.pmod(F.xxhash64("order", F.lit(5)), F.ceil(F.col("n") / F.lit(CHUNK))).cast("bigint")))
+    todo = todo.select("doc_id", "source", "chunk", "row_id", "copy", "size", "whole", "frac", "order")
+    schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in todo.schema)
     chunks = goal.agg(F.max(F.ceil(F.col("n") / F.lit(CHUNK)))).first()[0] or 1
-    todo = one.select(*cols)
     settled = []
     while True:
         last = chunks <= 1
-        level = materialise(todo.groupBy("source", "chunk").applyInPandas(_settle_group(seed, last), schema), "mix-level")
+        level = materialise(todo.groupBy("source", "chunk").applyInArrow(_settle_group(seed, last), schema), "mix-level")
         if last:
             settled.append(level)
             break
@@ -129,28 +119,34 @@ def mix(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COP
     done = settled[0]
     for more in settled[1:]:
         done = done.unionByName(more)
-    copies = done.select("row_id", "source", "copy", (F.col("whole") + F.round("frac")).cast("bigint").alias("copies"))
-    # equal rows get the copy counts of their group one by one
-    number = F.row_number().over(Window.partitionBy("row_id", "source").orderBy("size"))
-    many = same.filter("times > 1 and size > 0").select(F.col("row_id").alias("r"), F.col("source").alias("s2"))
-    alone = sized.join(many, (F.col("row_id") == F.col("r")) & F.col("source").eqNullSafe(F.col("s2")), "left_anti").withColumn("copy", F.lit(1))
-    repeated = sized.join(many, (F.col("row_id") == F.col("r")) & F.col("source").eqNullSafe(F.col("s2")), "left_semi").withColumn("copy", number)
-    rows = alone.unionByName(repeated)
-    c = copies.select(F.col("row_id").alias("r"), F.col("copy").alias("k"), "copies")
-    out = (rows.join(c, (rows["row_id"] == c["r"]) & (rows["copy"] == c["k"]), "left").drop("r", "k")
-           .join(F.broadcast(g.drop("n")) if _few(g) else g.drop("n"), F.col("source").eqNullSafe(F.col("s"))))
-    copies = F.coalesce("copies", F.lit(0)).cast("bigint")
-    return out.select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"),
-                      (copies * F.col("size")).alias("taken"), *extra)
+    return done.select("doc_id", "source", "size", "row_id", (F.col("whole") + F.round("frac")).cast("bigint").alias("copies")), goal
+
+
+def mix(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COPIES, seed: int = 11) -> DataFrame:
+    """documents -> (doc_id, source, size, source_size, target, copies, taken), one row per row.
+
+    ``copies`` is how often the mix repeats the document (0: not taken), ``taken`` its words.
+    Documents without words and null texts have size 0 and 0 copies.  Null sources are one
+    source, the last.  Repeated rows take part one by one; the result depends on the rows and
+    the seed alone.  Other columns are not read; an empty table gives an empty result.
+    """
+    done, goal = _decided(docs, F.xxhash64("doc_id", "source", "text"), weights, max_copies, seed)
+    g = goal.select(F.col("source").alias("s"), "source_size", "target")
+    return done.join(F.broadcast(g) if _few(g) else g, F.col("source").eqNullSafe(F.col("s"))).select(
+        "doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
+
+
+def mixed_documents(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COPIES, seed: int = 11) -> DataFrame:
+    """documents -> the mix: each row as often as it was taken, same columns."""
+    row_id = F.xxhash64(*docs.columns)
+    done, _ = _decided(docs, row_id, weights, max_copies, seed)
+    taken = done.groupBy("row_id").agg(F.sum("copies").cast("int").alias("__copies"), F.count("*").alias("__times")).filter("__copies > 0")
+    both = docs.withColumn("row_id__", row_id).join(taken, F.col("row_id__") == taken["row_id"])
+    rows = both.filter("__times = 1").unionByName(both.filter("__times > 1").dropDuplicates(["row_id__"]))
+    return rows.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*docs.columns)
 
 
 def _few(table: DataFrame, most: int = 10_000) -> bool:
     """True where a table of sources is small enough to send to every executor."""
     return len(table.limit(most + 1).take(most + 1)) <= most
 
-
-def mixed_documents(docs: DataFrame, **how) -> DataFrame:
-    """documents -> the mix: each row as often as it was taken, same columns."""
-    keep = [c for c in docs.columns if c not in ("doc_id", "source")]
-    out = mix(docs, extra=keep, **how)
-    return out.filter("copies > 0").withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*docs.columns)

@@ -8,6 +8,7 @@ characters on which definitions of white space differ go to the library whole.
 
 from __future__ import annotations
 
+import os
 import re
 
 import numpy as np
@@ -19,36 +20,58 @@ _ODD = re.compile("[\x1c-\x1f\x85᠎​⁠﻿]")
 
 
 class Encoder:
-    """text -> ids, equal to ``encode(text, add_special_tokens=False).ids`` of the vocabulary."""
+    """text -> ids, equal to ``encode(text, add_special_tokens=False).ids`` of the vocabulary.
 
-    def __init__(self, path: str, room: int = 250_000):
+    The cache has two generations of ``room`` pieces each; frequent pieces move to the young one.
+    """
+
+    def __init__(self, path: str, room: int = 300_000):
         from tokenizers import Tokenizer
 
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel unit
         self.library = Tokenizer.from_file(path)
         self.library.encode_special_tokens = True
         self.byte_level = self.library.normalizer is None
-        self.room, self.known = room, {}
+        self.room, self.young, self.old = room, {}, {}
 
     def pieces(self, text: str) -> list[str]:
         return _BYTE_PIECES.findall(text) if self.byte_level else text.replace("\n", " ").split(" ")
 
-    def encode_batch(self, texts: list[str | None]) -> list[np.ndarray]:
+    def _learn(self, wanted: set[str]) -> None:
+        if len(self.young) > self.room:
+            self.young, self.old = {}, self.young
+        young, old = self.young, self.old
+        for p in wanted & old.keys():
+            young[p] = old[p]
+        new = [p for p in wanted if p not in young]
+        if new:
+            for p, found in zip(new, self.library.encode_batch_fast(new, add_special_tokens=False)):
+                young[p] = np.array(found.ids, dtype="<u4").tobytes()
+
+    def encode_batch(self, texts: list[str | None], at_once: int = 2_000_000) -> list[np.ndarray]:
         """uint32 ids of each text; a null text has none."""
-        known = self.known
-        if len(known) > self.room:
-            known.clear()
-        out: list = [None] * len(texts)
+        empty = np.zeros(0, dtype="<u4")
+        out: list = [empty] * len(texts)
         whole = [i for i, t in enumerate(texts) if t and _ODD.search(t)]
-        for i, found in zip(whole, self.library.encode_batch_fast([texts[i] for i in whole], add_special_tokens=False)):
-            out[i] = np.array(found.ids, dtype=np.uint32)
-        split = {i: self.pieces(t) for i, t in enumerate(texts) if t and out[i] is None}
-        for i, parts in split.items():
-            new = list({p for p in parts if p not in known})
-            for p, found in zip(new, self.library.encode_batch_fast(new, add_special_tokens=False) if new else ()):
-                known[p] = np.array(found.ids, dtype="<u4").tobytes()
-            out[i] = np.frombuffer(b"".join(map(known.__getitem__, parts)), dtype="<u4")
-        empty = np.zeros(0, dtype=np.uint32)
-        return [empty if x is None else x for x in out]
+        for i in whole:
+            out[i] = np.array(self.library.encode_batch_fast([texts[i]], add_special_tokens=False)[0].ids, dtype="<u4")
+        skip, rows, chars = set(whole), [], 0
+        for i, t in enumerate(texts):
+            if t and i not in skip:
+                rows.append(i)
+                chars += len(t)
+            if rows and (chars > at_once or i == len(texts) - 1):
+                split = [self.pieces(texts[r]) for r in rows]
+                wanted = set().union(*split)
+                if not wanted <= self.young.keys():
+                    self._learn(wanted)
+                    wanted -= self.young.keys()
+                    assert not wanted
+                get = self.young.__getitem__
+                for r, parts in zip(rows, split):
+                    out[r] = np.frombuffer(b"".join(map(get, parts)), dtype="<u4")
+                rows, chars = [], 0
+        return out
 
 
 _encoders: dict[str, Encoder] = {}
