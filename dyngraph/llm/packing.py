@@ -90,7 +90,7 @@ def _piece_batches(batches, path, end_id, max_tokens):
     for b in batches:
         cols = [[] for _ in range(6)]
         rows = []
-        for row, ids in enumerate(encode.encode_batch(b.column(1).to_pylist())):
+        for row, ids in enumerate(encode.encode_batch(b.column(1))):
             data = np.append(ids, np.uint32(end_id)).astype("<u4")
             for piece, start in enumerate(range(0, len(data), max_tokens)):
                 cut = data[start: start + max_tokens]

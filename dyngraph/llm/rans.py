@@ -142,11 +142,12 @@ def decode_block(data: bytes, table: Table) -> np.ndarray:
 def _token_batches(batches, path, end_id):
     encode = encoder(path)
     for b in batches:
-        ids = [np.append(x, np.uint32(end_id)).astype("<u4") for x in encode.encode_batch(b.column(1).to_pylist())]
-        wide = max((int(x.max()) for x in ids), default=0) > 0xFFFF
-        data = [x.astype("<u4" if wide else "<u2").tobytes() for x in ids]
+        ids = encode.encode_batch(b.column(1))
+        wide = max(end_id, encode.library.get_vocab_size() - 1) > 0xFFFF
+        kind, end = ("<u4", np.array([end_id], "<u4").tobytes()) if wide else ("<u2", np.array([end_id], "<u2").tobytes())
+        data = [x.astype(kind).tobytes() + end for x in ids]
         yield pa.RecordBatch.from_arrays(
-            [b.column(0), pa.array([len(x) for x in ids], pa.int64()), pa.array([4 if wide else 2] * len(ids), pa.int32()), pa.array(data, pa.binary())],
+            [b.column(0), pa.array([len(x) + 1 for x in ids], pa.int64()), pa.array([4 if wide else 2] * len(ids), pa.int32()), pa.array(data, pa.binary())],
             names=["doc_id", "n_tokens", "width", "ids"])
 
 
@@ -157,8 +158,9 @@ def _ids(data: bytes, width: int) -> np.ndarray:
 def _count_batches(batches, size):
     counts = np.zeros(size, dtype=np.int64)
     for b in batches:
-        for data, width in zip(b.column(1).to_pylist(), b.column(0).to_pylist()):
-            counts += np.bincount(_ids(data, width), minlength=size)
+        held = [_ids(d, w) for d, w in zip(b.column(1).to_pylist(), b.column(0).to_pylist())]
+        for at in range(0, len(held), 2000):
+            counts += np.bincount(np.concatenate(held[at: at + 2000]), minlength=size)
     used = np.flatnonzero(counts)
     yield pa.RecordBatch.from_arrays([pa.array(used), pa.array(counts[used])], names=["id", "n"])
 

@@ -1,76 +1,119 @@
 """Tokenising whole texts once per distinct word.
 
 Both public vocabularies split a text at white space before anything else, so the ids of a
-text are the ids of its space-delimited pieces in order.  Pieces are looked up in a bounded
-cache and only new ones reach the tokenizers library.  Texts with the few control
-characters on which definitions of white space differ go to the library whole.
+text are the ids of its space-delimited pieces in order.  A batch is cut into pieces and
+dictionary-encoded by Arrow; distinct pieces are looked up in a bounded pool, and only new
+ones reach the tokenizers library.  Texts in which definitions of white space could matter
+(runs, tabs, control characters) go to the library whole.
 """
 
 from __future__ import annotations
 
 import os
-import re
+from itertools import chain
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 
-# fixed values: the characters with the Unicode property White_Space
-_SPACE = "\t-\r \x85\xa0  -     　"
-_BYTE_PIECES = re.compile(rf" ?[^{_SPACE}]+|[{_SPACE}]+(?![^{_SPACE}])|[{_SPACE}]+")
-_ODD = re.compile("[\x1c-\x1f\x85᠎​⁠﻿]")
+# fixed values: white space beside space and line feed, and characters on whose kind libraries differ
+_ODD = r"\x{0}-\x{8}\x{e}-\x{1f}\x{85}\x{180e}\x{200b}\x{2060}\x{feff}"
+_SPACES = r"\t\x{b}\x{c}\r\x{a0}\x{1680}\x{2000}-\x{200a}\x{2028}\x{2029}\x{202f}\x{205f}\x{3000}"
+_BYTE_IRREGULAR = rf"[{_ODD}{_SPACES}]|[ \n][ \n]|^[ \n]|[ \n]$"
+_WORD_IRREGULAR = rf"[{_ODD}]"
+
+
+def _gather(flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+    """Concatenation of flat[starts[i] : starts[i] + sizes[i]]."""
+    ends = np.cumsum(sizes)
+    at = np.arange(ends[-1] if len(ends) else 0, dtype=np.int64)
+    return flat[at + np.repeat(starts - (ends - sizes), sizes)]
 
 
 class Encoder:
-    """text -> ids, equal to ``encode(text, add_special_tokens=False).ids`` of the vocabulary.
+    """texts -> ids, equal to ``encode(text, add_special_tokens=False).ids`` of the vocabulary.
 
-    The cache has two generations of ``room`` pieces each; frequent pieces move to the young one.
+    The pool keeps at most ``room`` pieces as compact arrays; when full it starts again from
+    the batch at hand.
     """
 
-    def __init__(self, path: str, room: int = 300_000):
+    def __init__(self, path: str, room: int = 1_500_000):
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel unit
         self.library = Tokenizer.from_file(path)
         self.library.encode_special_tokens = True
         self.byte_level = self.library.normalizer is None
-        self.room, self.young, self.old = room, {}, {}
-
-    def pieces(self, text: str) -> list[str]:
-        return _BYTE_PIECES.findall(text) if self.byte_level else text.replace("\n", " ").split(" ")
-
-    def _learn(self, wanted: set[str]) -> None:
-        if len(self.young) > self.room:
-            self.young, self.old = {}, self.young
-        young, old = self.young, self.old
-        for p in wanted & old.keys():
-            young[p] = old[p]
-        new = [p for p in wanted if p not in young]
-        if new:
-            for p, found in zip(new, self.library.encode_batch_fast(new, add_special_tokens=False)):
-                young[p] = np.array(found.ids, dtype="<u4").tobytes()
-
-    def encode_batch(self, texts: list[str | None], at_once: int = 2_000_000) -> list[np.ndarray]:
-        """uint32 ids of each text; a null text has none."""
-        empty = np.zeros(0, dtype="<u4")
-        out: list = [empty] * len(texts)
-        whole = [i for i, t in enumerate(texts) if t and _ODD.search(t)]
-        for i in whole:
-            out[i] = np.array(self.library.encode_batch_fast([texts[i]], add_special_tokens=False)[0].ids, dtype="<u4")
-        skip, rows, chars = set(whole), [], 0
-        for i, t in enumerate(texts):
-            if t and i not in skip:
-                rows.append(i)
-                chars += len(t)
-            if rows and (chars > at_once or i == len(texts) - 1):
-                split = [self.pieces(texts[r]) for r in rows]
-                wanted = set().union(*split)
-                if not wanted <= self.young.keys():
-                    self._learn(wanted)
-                    wanted -= self.young.keys()
-                    assert not wanted
-                get = self.young.__getitem__
-                for r, parts in zip(rows, split):
-                    out[r] = np.frombuffer(b"".join(map(get, parts)), dtype="<u4")
-                rows, chars = [], 0
+        self.room = room
+        self._reset()
+
+    def _reset(self) -> None:
+        self.pool, self.flat = pa.array([], pa.string()), np.zeros(0, np.uint32)
+        self.starts, self.sizes = np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def _encode(self, texts: list[str], at_once: int = 2000) -> tuple[np.ndarray, np.ndarray]:
+        found, sizes = [], []
+        for i in range(0, len(texts), at_once):
+            ids = [e.ids for e in self.library.encode_batch_fast(texts[i: i + at_once], add_special_tokens=False)]
+            sizes.append(np.fromiter(map(len, ids), np.int64, len(ids)))
+            found.append(np.fromiter(chain.from_iterable(ids), np.uint32, int(sizes[-1].sum())))
+        return (np.concatenate(found), np.concatenate(sizes)) if found else (np.zeros(0, np.uint32), np.zeros(0, np.int64))
+
+    def _places(self, pieces: pa.Array) -> np.ndarray:
+        """Pool positions of distinct pieces; unknown ones are encoded and added."""
+        at = pc.index_in(pieces, value_set=self.pool)
+        if at.null_count:
+            if len(self.pool) + at.null_count > self.room:
+                self._reset()
+                at = pc.index_in(pieces, value_set=self.pool)
+            new = pieces.filter(pc.is_null(at))
+            flat, sizes = self._encode(new.to_pylist())
+            base = len(self.pool)
+            self.pool = pa.concat_arrays([self.pool, new])
+            self.starts = np.concatenate((self.starts, len(self.flat) + np.cumsum(sizes) - sizes))
+            self.sizes = np.concatenate((self.sizes, sizes))
+            self.flat = np.concatenate((self.flat, flat))
+            out = pc.fill_null(at, -1).to_numpy(zero_copy_only=False).astype(np.int64)
+            out[out < 0] = base + np.arange(len(new))
+            return out
+        return at.to_numpy(zero_copy_only=False).astype(np.int64)
+
+    def encode_arrow(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, number of ids per text); a null text has none."""
+        texts = pc.fill_null(texts.cast(pa.string()), "")
+        odd = pc.match_substring_regex(texts, _BYTE_IRREGULAR if self.byte_level else _WORD_IRREGULAR).to_numpy(zero_copy_only=False)
+        plain = pc.if_else(pa.array(~odd), texts, "")
+        if self.byte_level:
+            cut = pc.replace_substring(pc.replace_substring(plain, "\n", "\0\n\0"), " ", "\0 ")
+            lists = pc.split_pattern(cut, "\0")
+        else:
+            lists = pc.split_pattern(pc.replace_substring(plain, "\n", " "), " ")
+        coded = lists.flatten().dictionary_encode()
+        place = self._places(coded.dictionary)[coded.indices.to_numpy(zero_copy_only=False)] if len(coded) else np.zeros(0, np.int64)
+        sizes = self.sizes[place]
+        ids = _gather(self.flat, self.starts[place], sizes)
+        parts = lists.value_lengths().to_numpy(zero_copy_only=False)
+        ends = np.concatenate(([0], np.cumsum(sizes)))[np.cumsum(parts)]
+        counts = np.diff(np.concatenate(([0], ends))).astype(np.int64)
+        if not odd.any():
+            return ids, counts
+        rows = np.flatnonzero(odd)
+        flat, more = self._encode(texts.take(pa.array(rows)).to_pylist(), 64)
+        starts = np.cumsum(counts) - counts
+        counts[rows], starts[rows] = more, len(ids) + np.cumsum(more) - more
+        return _gather(np.concatenate((ids, flat)), starts, counts), counts
+
+    def encode_batch(self, texts: pa.Array | list, at_once: int = 12_000_000) -> list[np.ndarray]:
+        """uint32 ids of each text, worked off in slices of about ``at_once`` bytes."""
+        texts = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string())
+        size = np.cumsum(pc.fill_null(pc.binary_length(texts.cast(pa.string())), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+        out, at = [], 0
+        while at < len(texts):
+            base = size[at - 1] if at else 0
+            to = max(at + 1, int(np.searchsorted(size, base + at_once, side="right")))
+            ids, counts = self.encode_arrow(texts.slice(at, to - at))
+            out += np.split(ids, np.cumsum(counts)[:-1])
+            at = to
         return out
 
 
