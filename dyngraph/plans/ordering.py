@@ -20,11 +20,14 @@ def cuts(df: DataFrame, key: str, buckets: int) -> list:
 
 
 def bucket_of(key: str, points: list) -> Column:
-    """Bucket 0..len(points) of a key; nulls go first."""
-    if not points:
-        return F.lit(0)
-    edges = F.array(*[F.lit(p) for p in points])
-    return F.when(F.col(key).isNull(), 0).otherwise(F.size(F.filter(edges, lambda e: e <= F.col(key)))).cast("int")
+    """Bucket 0..len(points) of a key, by a search tree of comparisons; nulls go first."""
+    def search(lo: int, hi: int) -> Column:
+        if lo == hi:
+            return F.lit(lo)
+        mid = (lo + hi) // 2
+        return F.when(F.col(key) >= F.lit(points[mid]), search(mid + 1, hi)).otherwise(search(lo, mid))
+
+    return search(0, len(points)).cast("int")
 
 
 def buckets_for(df: DataFrame) -> int:
