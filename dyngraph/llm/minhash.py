@@ -18,8 +18,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dyngraph.llm.ordering import successor
-from dyngraph.plans.durable import materialise, ship_code
+from dyngraph.plans.durable import ship_code
+from dyngraph.plans.ordering import bucket_of, buckets_for, cuts
 
 WIDTH, BINS, LOW = 5, 256, 8
 _MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F,
@@ -135,65 +135,71 @@ def fingerprints(docs: DataFrame, width: int = WIDTH, bins: int = BINS, low: int
         lambda it: _print_batches(it, width, bins, low), f"doc_id {kind}, fingerprint string")
 
 
-def _edit_batches(batches, width, bins, low):
-    words = _Words()
-    for b in batches:
-        ids, texts, heads = (b.column(i).to_pylist() for i in range(3))
-        n_chars, shas, own, edited, near = [], [], [], [], []
-        for text, head in zip(texts, heads):
-            text = text or ""
-            cut = len(text) - len(text) // 4
-            changed = (text[:cut] + (head or "")).encode("utf-8", "surrogatepass")
-            base = word_hashes(text.encode("utf-8", "surrogatepass").lower(), words)
-            mine = packed(sketch(shingle_hashes(base, width), bins), low)
-            start = changed[: len(text[:cut].encode("utf-8", "surrogatepass"))].lower()
-            if not start[-1:].isspace():  # the last word may go on in the new part
-                start = start[: 1 + max(start.rfind(c) for c in (b" ", b"\n", b"\t", b"\r", b"\x0b", b"\x0c"))]
-            kept = len(start.split())
-            rest = word_hashes(changed[len(start):].lower(), words)
-            other = packed(sketch(shingle_hashes(np.concatenate((base[:kept], rest)), width), bins), low)
-            n_chars.append(len(text)), shas.append(hashlib.sha256(changed).hexdigest())
-            own.append(mine), edited.append(other), near.append(likeness(mine, other, low))
-        yield pa.RecordBatch.from_arrays(
-            [b.column(0), pa.array(n_chars, pa.int64()), pa.array(shas, pa.string()), pa.array(own, pa.string()),
-             pa.array(edited, pa.string()), pa.array(near, pa.float64()), b.column(3)],
-            names=["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "next"])
-
-
-def _near_batches(batches, low):
+class _Print:
+    """A document on its way: its text, word hashes and fingerprint."""
+
+    def __init__(self, key, text, words, width, bins, low):
+        self.key, self.text = key, text
+        self.base = word_hashes(text.encode("utf-8", "surrogatepass").lower(), words)
+        self.mark = packed(sketch(shingle_hashes(self.base, width), bins), low)
+
+
+def _edited(one: _Print, other: _Print, words, width, bins, low):
+    """Row of a document from itself and the next one; hashes of its unchanged words are used again."""
+    text = one.text
+    cut = len(text) - len(text) // 4
+    start = text[:cut].encode("utf-8", "surrogatepass")
+    changed = start + other.text[: len(text) // 4].encode("utf-8", "surrogatepass")
+    start = start.lower()
+    if not start[-1:].isspace():  # the last word may go on in the new part
+        start = start[: 1 + max(start.rfind(c) for c in (b" ", b"\n", b"\t", b"\r", b"\x0b", b"\x0c"))]
+    rest = word_hashes(changed[len(start):].lower(), words)
+    mark = packed(sketch(shingle_hashes(np.concatenate((one.base[: len(start.split())], rest)), width), bins), low)
+    return (one.key[1], len(text), hashlib.sha256(changed).hexdigest(), one.mark, mark, likeness(one.mark, mark, low), likeness(one.mark, other.mark, low))
+
+
+def _edit_batches(batches, kind, width, bins, low):
+    """Rows (bucket, role, doc_id, text) in order -> one row per document, which its successor completes."""
+    words, held = _Words(), None
+    names = ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"]
+    kinds = (kind, pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64())
     for b in batches:
-        near = [likeness(x, y, low) for x, y in zip(b.column(0).to_pylist(), b.column(1).to_pylist())]
-        rest = b.columns[2:]
-        yield pa.RecordBatch.from_arrays([*rest, pa.array(near, pa.float64())], names=[*b.schema.names[2:], "near_next"])
+        rows = []
+        for bucket, role, doc, text in zip(*(b.column(i).to_pylist() for i in range(3)), (x.as_py() for x in b.column(3))):
+            key = (bucket, doc, role)
+            if held is not None and held.key == key:
+                continue
+            now = _Print(key, text, words, width, bins, low)
+            if held is not None and held.key[0] == bucket:
+                rows.append(_edited(held, now, words, width, bins, low))
+            held = now
+        if rows:
+            yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*rows), kinds)], names=names)
 
 
 def edited_fingerprints(docs: DataFrame, width: int = WIDTH, bins: int = BINS, low: int = LOW) -> DataFrame:
     """Fingerprints of every text, of its edited text, and their likeness to each other.
 
     The edited text has its last quarter (floor, in code points) replaced by as many first
-    code points of the next document in ascending doc_id, the first after the last.  Only
-    that many code points of the neighbour travel.  Rows that repeat a doc_id are one
+    code points of the next document in ascending doc_id, the first after the last.  Texts are
+    dealt once, into ranges of doc_id, and streamed in order; the head of the next range
+    comes along once more as the last row of a range.  Rows that repeat a doc_id are one
     document (its least text); rows without a doc_id have no place in the order and are left
-    out.  A null text is empty; a sole document is its own neighbour.
+    out.  A null text is empty; a sole document is its own neighbour; extra columns are not read.
     """
     spark = docs.sparkSession
     ship_code(spark)
-    kind = docs.schema["doc_id"].dataType.simpleString()
+    field = docs.schema["doc_id"].dataType
     base = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).filter("doc_id is not null")
-    sizes = materialise(base.select("doc_id", F.length("text").alias("n")), "minhash-sizes")
-    if sizes.count() != sizes.select("doc_id").distinct().count():
-        base = base.groupBy("doc_id").agg(F.min("text").alias("text"))
-        sizes = base.select("doc_id", F.length("text").alias("n"))
-    following = successor(sizes, "doc_id").join(sizes, "doc_id")
-    wanted = materialise(following.select(F.col("doc_id").alias("before"), F.col("next"), F.expr("n div 4").alias("need")), "minhash-next")
-    heads = base.join(wanted, base["doc_id"] == wanted["next"]).select(
-        F.col("before").alias("doc_id"), F.substring("text", F.lit(1), F.col("need").cast("int")).alias("head"), "next")
-    paired = base.join(heads, "doc_id").select("doc_id", "text", "head", "next")
-    names = "doc_id {k}, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, next {k}"
-    marked = materialise(paired.mapInArrow(lambda it: _edit_batches(it, width, bins, low), names.format(k=kind)), "minhash")
-    other = marked.select(F.col("doc_id").alias("next"), F.col("fingerprint").alias("next_print"))
-    both = marked.join(other, "next").select(
-        "fingerprint", "next_print", "doc_id", "n_chars", "edited_sha256", F.col("fingerprint").alias("own"), "edited_fingerprint", "near_edited")
-    out = both.mapInArrow(lambda it: _near_batches(it, low),
-                          f"doc_id {kind}, n_chars bigint, edited_sha256 string, own string, edited_fingerprint string, near_edited double, near_next double")
-    return out.withColumnRenamed("own", "fingerprint")
+    shards = buckets_for(base)
+    bucket = bucket_of("doc_id", cuts(base, "doc_id", 4 * shards))
+    heads = sorted((r["b"], r["head"]) for r in base.groupBy(bucket.alias("b")).agg(F.min("doc_id").alias("head")).collect())
+    before = [(head, heads[i - 1][0]) for i, (_, head) in enumerate(heads)]  # a row per range
+    ahead = spark.createDataFrame(before, f"doc_id {field.simpleString()}, bucket int")
+    rows = base.select(bucket.alias("bucket"), F.lit(0).alias("role"), "doc_id", "text").unionByName(
+        base.join(F.broadcast(ahead), "doc_id").select("bucket", F.lit(1).alias("role"), "doc_id", "text"))
+    ordered = rows.repartition(shards, "bucket").sortWithinPartitions("bucket", "role", "doc_id", "text")
+    kind = pa.int64() if field.simpleString() == "bigint" else pa.int32()
+    return ordered.mapInArrow(
+        lambda it: _edit_batches(it, kind, width, bins, low),
+        f"doc_id {field.simpleString()}, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")

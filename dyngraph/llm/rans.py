@@ -24,9 +24,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dyngraph.llm.ordering import bucket_of, buckets_for, cuts
 from dyngraph.llm.tokens import encoder
 from dyngraph.plans.durable import materialise, scratch_path, ship_code
+from dyngraph.plans.ordering import bucket_of, buckets_for, cuts
 
 MAGIC, HEAD = b"RIB1", struct.Struct("<4s7I")
 LANES, BITS, EVERY, BLOCK_IDS, END_ID = 1024, 20, 256, 1 << 18, 2
