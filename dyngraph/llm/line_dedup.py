@@ -19,43 +19,49 @@ before anything is gathered, and no group is collected.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dyngraph.plans.durable import materialise
 
-MIN_DOCS, DEPTH, MIN_TOKENS, MIN_LITERAL, MAX_SHARE = 10, 2, 4, 0.6, 0.5
+MIN_DOCS, DEPTH, MIN_TOKENS, MIN_LITERAL, MAX_SHARE = 10, 4, 4, 0.6, 0.5
 FIELD = "<*>"
-SPACE = r"[ \t\r\f\x0B]"
 
 
-def _lines(docs: DataFrame) -> DataFrame:
-    """One row per line: text key, position, length and masked tokens."""
-    keyed = docs.select(F.xxhash64("text").alias("text_key"), "text").filter("text is not null")
-    line = keyed.select("text_key", F.posexplode(F.split("text", "\n")).alias("pos", "line"))
-    masked = F.regexp_replace("line", r"(?<![^ \t\r\f\x0B])[^ \t\r\f\x0B0-9]*+[0-9][^ \t\r\f\x0B]*", FIELD)
-    tokens = F.filter(F.split(masked, SPACE + "+"), lambda t: t != "")
-    return line.select("text_key", "pos", F.length("line").alias("chars"), tokens.alias("tokens"))
+def _masked(line: str) -> Column:
+    """Line with single spaces, tokens that hold a digit replaced; regular expressions run only where needed."""
+    flat = F.trim(F.translate(line, "\t\r\f\x0b", "    "))
+    single = F.when(F.contains(flat, F.lit("  ")), F.regexp_replace(flat, " +", " ")).otherwise(flat)
+    return F.when(F.col(line).rlike("[0-9]"), F.regexp_replace(single, "(?<![^ ])[^ 0-9]*+[0-9][^ ]*", FIELD)).otherwise(single)
 
 
-def _shape(lines: DataFrame, depth: int, min_tokens: int) -> DataFrame:
-    n = F.size("tokens")
-    return lines.filter(n >= min_tokens).select(
-        "text_key", "pos", "chars", n.alias("n"),
-        F.xxhash64(n, F.slice("tokens", 1, depth)).alias("leaf"), F.xxhash64("tokens").alias("shape"), "tokens")
+def _exploded(docs: DataFrame) -> DataFrame:
+    keyed = docs.filter("text is not null").select(F.xxhash64("text").alias("text_key"), "text")
+    return keyed.select("text_key", F.posexplode(F.split("text", "\n")).alias("pos", "line"))
 
 
-def recurring_shapes(docs: DataFrame, min_docs: int = MIN_DOCS, depth: int = DEPTH, min_tokens: int = MIN_TOKENS,
-                     min_literal: float = MIN_LITERAL) -> DataFrame:
-    """documents -> (shape, template): masked lines whose template recurs."""
-    lines = _shape(_lines(docs), depth, min_tokens)
+def shapes(docs: DataFrame, depth: int = DEPTH, min_tokens: int = MIN_TOKENS) -> DataFrame:
+    """documents -> (text_key, pos, chars, n, leaf, shape): one narrow row per line that is long enough."""
+    masked = _exploded(docs).select("text_key", "pos", F.length("line").alias("chars"), _masked("line").alias("t"))
+    n = F.when(F.col("t") == "", 0).otherwise(F.length("t") - F.length(F.replace("t", F.lit(" "), F.lit(""))) + 1)
+    counted = masked.select("text_key", "pos", "chars", n.alias("n"), "t").filter(F.col("n") >= min_tokens)
+    return counted.select("text_key", "pos", "chars", "n", F.xxhash64("n", F.substring_index("t", " ", depth)).alias("leaf"), F.xxhash64("t").alias("shape"))
+
+
+def recurring_shapes(docs: DataFrame, lines: DataFrame, min_docs: int = MIN_DOCS, min_literal: float = MIN_LITERAL) -> DataFrame:
+    """(shape, template): masked lines whose template recurs; ``lines`` are the shapes of ``docs``."""
     seen = materialise(lines.select("text_key", "leaf", "shape").distinct(), "line-shapes")
     leaves = seen.select("leaf", "text_key").distinct().groupBy("leaf").count().filter(F.col("count") >= min_docs).select("leaf")
-    held = seen.join(leaves, "leaf", "left_semi").groupBy("leaf", "shape").agg(F.count("*").alias("docs"))
-    held = materialise(held, "line-held")
-    words = (lines.select("shape", "leaf", "n", "tokens").join(leaves, "leaf", "left_semi")
-             .dropDuplicates(["shape"]).join(held.select("shape", "docs"), "shape"))
-    words = materialise(words.select("shape", "leaf", "n", "docs", F.posexplode("tokens").alias("at", "token")), "line-words")
+    leaves = materialise(leaves, "line-leaves")
+    held = materialise(lines.join(leaves, "leaf", "left_semi").groupBy("leaf", "shape", "n").agg(
+        F.min(F.struct("text_key", "pos")).alias("at")).select("leaf", "shape", "n", "at.text_key", "at.pos"), "line-held")
+    support = seen.join(leaves, "leaf", "left_semi").groupBy("shape").agg(F.count("*").alias("docs"))
+    # one written line stands for each shape; only their texts are cut into tokens
+    texts = docs.filter("text is not null").withColumn("__key", F.xxhash64("text")).join(
+        held.select(F.col("text_key").alias("__key")).distinct(), "__key", "left_semi").select("text")
+    found = _exploded(texts).join(held, ["text_key", "pos"]).select("shape", "leaf", "n", F.split(_masked("line"), " ").alias("tokens"))
+    words = materialise(found.dropDuplicates(["shape"]).join(support, "shape").select(
+        "shape", "leaf", "n", "docs", F.posexplode("tokens").alias("at", "token")), "line-words")
     literal = (words.filter(F.col("token") != FIELD).groupBy("leaf", "at", "token").agg(F.sum("docs").alias("support"))
                .filter(F.col("support") >= min_docs).drop("support"))
     marked = words.join(literal.withColumn("literal", F.lit(True)), ["leaf", "at", "token"], "left")
@@ -70,39 +76,36 @@ def recurring_shapes(docs: DataFrame, min_docs: int = MIN_DOCS, depth: int = DEP
     return named.join(often, ["leaf", "template"]).select("shape", "template")
 
 
-def dropped_lines(docs: DataFrame, max_share: float = MAX_SHARE, **tree) -> DataFrame:
-    """documents -> (text_key, drop ARRAY<INT>, n_dropped, dropped_chars) of texts that lose lines."""
-    depth, min_tokens = tree.get("depth", DEPTH), tree.get("min_tokens", MIN_TOKENS)
-    shapes = materialise(recurring_shapes(docs, **tree).select("shape").distinct(), "line-recurring")
-    lines = _lines(docs)
-    hit = _shape(lines, depth, min_tokens).select("text_key", "pos", "chars", "shape").join(shapes, "shape", "left_semi")
-    lost = hit.select("text_key", "pos", "chars").distinct().groupBy("text_key").agg(
-        F.array_sort(F.collect_set("pos")).alias("drop"), F.count("*").alias("n_dropped"), F.sum("chars").alias("dropped_chars"))
-    size = docs.select(F.xxhash64("text").alias("text_key"), F.length(F.regexp_replace("text", "\n", "")).alias("all_chars")).distinct()
-    return lost.join(size, "text_key").filter(F.col("dropped_chars") <= F.col("all_chars") * F.lit(max_share)).drop("all_chars")
+def templates(docs: DataFrame, depth: int = DEPTH, min_tokens: int = MIN_TOKENS, **how) -> DataFrame:
+    """documents -> (template, shapes): the recurring templates with the number of masked lines each covers."""
+    lines = materialise(shapes(docs, depth, min_tokens), "line-rows")
+    return recurring_shapes(docs, lines, **how).groupBy("template").agg(F.count("*").alias("shapes"))
 
 
-def drop_recurring_lines(docs: DataFrame, max_share: float = MAX_SHARE, **tree) -> DataFrame:
+def drop_recurring_lines(docs: DataFrame, max_share: float = MAX_SHARE, min_docs: int = MIN_DOCS, depth: int = DEPTH,
+                         min_tokens: int = MIN_TOKENS, min_literal: float = MIN_LITERAL) -> DataFrame:
     """documents -> same rows and columns, plus n_lines, n_dropped; text without recurring lines.
 
     Lines are separated by a line feed.  A null text stays null with 0 lines; an empty text is
     one empty line; lines of fewer than ``min_tokens`` tokens are never templates.  Repeated
-    rows and equal texts are treated alike, extra columns are kept, an empty table gives none.
+    rows and equal texts are treated alike, extra columns are kept (one named like an output
+    is replaced), an empty table gives none.
     ``n_chars``, where the table has it, follows the new text.
     """
-    lost = materialise(dropped_lines(docs, max_share, **tree), "line-dropped").withColumnRenamed("text_key", "__key")
-    return _apply(docs, lost)
-
-
-def _apply(docs: DataFrame, lost: DataFrame) -> DataFrame:
+    lines = materialise(shapes(docs, depth, min_tokens), "line-rows")
+    bad = materialise(recurring_shapes(docs, lines, min_docs, min_literal).select("shape").distinct(), "line-recurring")
+    hit = lines.join(bad, "shape", "left_semi").select("text_key", "pos", "chars").distinct()
+    lost = hit.groupBy("text_key").agg(F.array_sort(F.collect_set("pos")).alias("__drop"), F.sum("chars").alias("__lost")).withColumnRenamed("text_key", "__key")
+    lost = materialise(lost, "line-dropped")
     both = docs.withColumn("__key", F.xxhash64("text")).join(lost, "__key", "left")
-    kept = F.filter(F.split("text", "\n"), lambda line, i: ~F.array_contains(F.col("drop"), i))
-    out = both.withColumn("__new", F.when(F.col("drop").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n")))
-    n_lines = F.when(F.col("text").isNull(), F.lit(0)).otherwise(F.size(F.split("text", "\n"))).cast("bigint")
+    carrier = F.col("__lost") <= F.length(F.replace("text", F.lit("\n"), F.lit(""))) * F.lit(max_share)
+    kept = F.filter(F.split("text", "\n"), lambda line, i: ~F.array_contains(F.col("__drop"), i))
+    out = both.withColumn("__cut", F.coalesce(carrier, F.lit(False))).withColumn("__new", F.when(F.col("__cut"), F.array_join(kept, "\n")).otherwise(F.col("text")))
+    n_lines = F.when(F.col("text").isNull(), F.lit(0)).otherwise(F.length("text") - F.length(F.replace("text", F.lit("\n"), F.lit(""))) + 1).cast("bigint")
     cols = [F.col("__new").alias("text") if c == "text"
             else F.length("__new").cast(docs.schema[c].dataType).alias(c) if c == "n_chars" else F.col(c)
-            for c in docs.columns]
-    return out.select(*cols, n_lines.alias("n_lines"), F.coalesce("n_dropped", F.lit(0)).cast("bigint").alias("n_dropped"))
+            for c in docs.columns if c not in ("n_lines", "n_dropped")]
+    return out.select(*cols, n_lines.alias("n_lines"), F.when(F.col("__cut"), F.size("__drop")).otherwise(0).cast("bigint").alias("n_dropped"))
 
 
 ORACLE = f"""
