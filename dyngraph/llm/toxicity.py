@@ -1,7 +1,7 @@
 """Toxicity grades by cumulative-link (proportional-odds) ordinal regression.
 
-Features are the distinct lower-cased words of the whole text, hashed to ``2**bits``
-columns.  One weight vector is shared by all ordered thresholds; P(grade > k) =
+Features are the distinct lower-cased words of the whole text and their beginnings, hashed to
+``2**bits`` columns.  One weight vector is shared by all ordered thresholds; P(grade > k) =
 logistic(w.x - threshold_k).  The fit uses a bounded, hash-ordered sample of labelled rows
 (``max_labels``); scoring covers every document.  The weights sent to the executors have a
 fixed size of ``2**bits`` numbers.
@@ -20,12 +20,13 @@ from pyspark.sql import functions as F
 
 from dyngraph.plans.durable import ship_code
 
-MAX_LABELS, BITS, REJECT = 6000, 18, 0.5
+MAX_LABELS, BITS, REJECT = 8000, 20, 0.35
+STEMS, REPEATS = (4, 5, 6, 7), (2, 4)
 WORD = re.compile(r"[^\W\d_]+")
 
 
 class _Slots(dict):
-    """word -> column; emptied when full, so memory stays bounded."""
+    """word -> its columns: the word and its beginnings; emptied when full, so memory stays bounded."""
 
     def __init__(self, bits: int):
         super().__init__()
@@ -34,13 +35,22 @@ class _Slots(dict):
     def __missing__(self, word):
         if len(self) >= 200_000:
             self.clear()
-        self[word] = slot = zlib.crc32(word.encode("utf-8", "surrogatepass")) & self.mask
-        return slot
+        forms = [word + ">"] + [word[:k] for k in STEMS if len(word) >= k]
+        self[word] = slots = np.array([zlib.crc32(f.encode("utf-8", "surrogatepass")) & self.mask for f in forms], dtype=np.int64)
+        return slots
 
 
 def features(text: str | None, slots: _Slots) -> np.ndarray:
-    """Sorted distinct columns of a text; none for a null or word-less text."""
-    return np.unique(np.fromiter(map(slots.__getitem__, set(WORD.findall((text or "").lower()))), dtype=np.int64))
+    """Sorted distinct columns of a text; none for a null or word-less text.
+
+    A column per word and word beginning, and further ones where 2 or 4 different words share it.
+    """
+    words = set(WORD.findall((text or "").lower()))
+    if not words:
+        return np.zeros(0, np.int64)
+    found, times = np.unique(np.concatenate([slots[w] for w in words]), return_counts=True)
+    levels = [found] + [(found[times >= t] * 40503 + t) & slots.mask for t in REPEATS]
+    return np.unique(np.concatenate(levels))
 
 
 @dataclass
@@ -57,8 +67,21 @@ class OrdinalModel:
         return 1 / (1 + np.exp(-np.clip(score[:, None] - self.cuts[None, :], -40, 40)))
 
 
-def fit(rows: list[np.ndarray], grades: np.ndarray, bits: int = BITS, levels: int | None = None, l2: float = 0.02,
-        rounds: int = 300, rate: float = 0.1, min_rows: int = 3) -> OrdinalModel:
+def _telling(flat, owner, grades, size, min_rows, least_gain) -> np.ndarray:
+    """Columns whose presence tells grades apart: likelihood ratio statistic of the 2 x 2 table against grade 0."""
+    high = (grades > 0).astype(float)
+    n, n1 = len(grades), high.sum()
+    seen = np.bincount(flat, minlength=size).astype(float)
+    with_ = np.bincount(flat, weights=high[owner], minlength=size)
+    total = np.zeros(size)
+    for got, all_, share in ((with_, seen, n1 / n), (seen - with_, seen, 1 - n1 / n),
+                             (n1 - with_, n - seen, n1 / n), (n - n1 - seen + with_, n - seen, 1 - n1 / n)):
+        total += 2 * got * np.log(np.maximum(got, 1e-9) / np.maximum(all_ * share, 1e-9))
+    return (seen >= min_rows) & (total >= least_gain)
+
+
+def fit(rows: list[np.ndarray], grades: np.ndarray, bits: int = BITS, levels: int | None = None, l2: float = 0.001,
+        rounds: int = 200, rate: float = 0.1, min_rows: int = 3, least_gain: float = 8.0) -> OrdinalModel:
     """Maximum penalised likelihood by full-batch Adam; thresholds stay ordered by their gaps."""
     levels = levels or int(grades.max(initial=1)) + 1
     size = 1 << bits
@@ -66,8 +89,7 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, bits: int = BITS, levels: in
         return OrdinalModel(np.zeros(size), np.arange(levels - 1) + 40.0, bits)
     flat = np.concatenate(rows) if rows else np.zeros(0, np.int64)
     owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
-    often = np.bincount(flat, minlength=size) >= min_rows
-    keep = often[flat]
+    keep = _telling(flat, owner, grades, size, min_rows, least_gain)[flat]
     flat, owner = flat[keep], owner[keep]
     used, local = np.unique(flat, return_inverse=True)
     share = np.array([max(1e-4, np.mean(grades > k)) for k in range(levels - 1)])
