@@ -30,7 +30,10 @@ FIELD = "<*>"
 
 def _masked(line: str) -> Column:
     """Line with single spaces, tokens that hold a digit replaced; regular expressions run only where needed."""
-    flat = F.trim(F.translate(line, "\t\r\f\x0b", "    "))
+    odd = F.lit(False)
+    for c in "\t\r\f\x0b":
+        odd = odd | F.contains(F.col(line), F.lit(c))
+    flat = F.trim(F.when(odd, F.translate(line, "\t\r\f\x0b", "    ")).otherwise(F.col(line)))
     single = F.when(F.contains(flat, F.lit("  ")), F.regexp_replace(flat, " +", " ")).otherwise(flat)
     return F.when(F.col(line).rlike("[0-9]"), F.regexp_replace(single, "(?<![^ ])[^ 0-9]*+[0-9][^ ]*", FIELD)).otherwise(single)
 
@@ -44,8 +47,10 @@ def shapes(docs: DataFrame, depth: int = DEPTH, min_tokens: int = MIN_TOKENS) ->
     """documents -> (text_key, pos, chars, n, leaf, shape): one narrow row per line that is long enough."""
     masked = _exploded(docs).select("text_key", "pos", F.length("line").alias("chars"), _masked("line").alias("t"))
     n = F.when(F.col("t") == "", 0).otherwise(F.length("t") - F.length(F.replace("t", F.lit(" "), F.lit(""))) + 1)
-    counted = masked.select("text_key", "pos", "chars", n.alias("n"), "t").filter(F.col("n") >= min_tokens)
-    return counted.select("text_key", "pos", "chars", "n", F.xxhash64("n", F.substring_index("t", " ", depth)).alias("leaf"), F.xxhash64("t").alias("shape"))
+    counted = masked.select("text_key", "pos", "chars", n.alias("n"), "t")
+    # short lines go after the write: a filter here would be pushed below and mask every line twice
+    rows = counted.select("text_key", "pos", "chars", "n", F.xxhash64("n", F.substring_index("t", " ", depth)).alias("leaf"), F.xxhash64("t").alias("shape"))
+    return materialise(rows, "line-rows").filter(F.col("n") >= min_tokens)
 
 
 def recurring_shapes(docs: DataFrame, lines: DataFrame, min_docs: int = MIN_DOCS, min_literal: float = MIN_LITERAL) -> DataFrame:
@@ -78,7 +83,7 @@ def recurring_shapes(docs: DataFrame, lines: DataFrame, min_docs: int = MIN_DOCS
 
 def templates(docs: DataFrame, depth: int = DEPTH, min_tokens: int = MIN_TOKENS, **how) -> DataFrame:
     """documents -> (template, shapes): the recurring templates with the number of masked lines each covers."""
-    lines = materialise(shapes(docs, depth, min_tokens), "line-rows")
+    lines = shapes(docs, depth, min_tokens)
     return recurring_shapes(docs, lines, **how).groupBy("template").agg(F.count("*").alias("shapes"))
 
 
@@ -92,12 +97,13 @@ def drop_recurring_lines(docs: DataFrame, max_share: float = MAX_SHARE, min_docs
     is replaced), an empty table gives none.
     ``n_chars``, where the table has it, follows the new text.
     """
-    lines = materialise(shapes(docs, depth, min_tokens), "line-rows")
+    lines = shapes(docs, depth, min_tokens)
     bad = materialise(recurring_shapes(docs, lines, min_docs, min_literal).select("shape").distinct(), "line-recurring")
     hit = lines.join(bad, "shape", "left_semi").select("text_key", "pos", "chars").distinct()
     lost = hit.groupBy("text_key").agg(F.array_sort(F.collect_set("pos")).alias("__drop"), F.sum("chars").alias("__lost")).withColumnRenamed("text_key", "__key")
     lost = materialise(lost, "line-dropped")
-    both = docs.withColumn("__key", F.xxhash64("text")).join(lost, "__key", "left")
+    # a merge join at every size: the table of texts that lose lines grows with the corpus
+    both = docs.withColumn("__key", F.xxhash64("text")).join(lost.hint("merge"), "__key", "left")
     carrier = F.col("__lost") <= F.length(F.replace("text", F.lit("\n"), F.lit(""))) * F.lit(max_share)
     kept = F.filter(F.split("text", "\n"), lambda line, i: ~F.array_contains(F.col("__drop"), i))
     out = both.withColumn("__cut", F.coalesce(carrier, F.lit(False))).withColumn("__new", F.when(F.col("__cut"), F.array_join(kept, "\n")).otherwise(F.col("text")))
