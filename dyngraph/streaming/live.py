@@ -100,7 +100,7 @@ def maintain(updates: DataFrame, lake: EdgeLake, checkpoint: str, after: Callabl
         log = batch.select("seq", "op", "src", "dst", "lam", "w")
         if before:
             log = lake.read(before[-1]).unionByName(log)
-        lake.publish(log, number + 1)
+        lake.publish(log, number + 1, label_bucket=86_400 * 30)  # labels are seconds: a folder a month
         if after:
             after(lake.read(number + 1), number)
 
