@@ -18,6 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from dyngraph.llm.memory import lean
 from dyngraph.plans.durable import ship_code
 from dyngraph.plans.ordering import bucket_of, buckets_for, cuts
 
@@ -201,5 +202,5 @@ def edited_fingerprints(docs: DataFrame, width: int = WIDTH, bins: int = BINS, l
     ordered = rows.repartition(shards, "bucket").sortWithinPartitions("bucket", "role", "doc_id", "text")
     kind = pa.int64() if field.simpleString() == "bigint" else pa.int32()
     return ordered.mapInArrow(
-        lambda it: _edit_batches(it, kind, width, bins, low),
+        lambda it: lean(_edit_batches(it, kind, width, bins, low)),
         f"doc_id {field.simpleString()}, n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double")

@@ -141,8 +141,12 @@ def mixed_documents(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: flo
     row_id = F.xxhash64(*docs.columns)
     done, _ = _decided(docs, row_id, weights, max_copies, seed)
     taken = done.groupBy("row_id").agg(F.sum("copies").cast("int").alias("__copies"), F.count("*").alias("__times")).filter("__copies > 0")
-    both = docs.withColumn("row_id__", row_id).join(taken, F.col("row_id__") == taken["row_id"])
-    rows = both.filter("__times = 1").unionByName(both.filter("__times > 1").dropDuplicates(["row_id__"]))
+    taken = materialise(taken, "mix-taken")
+    both = docs.withColumn("row_id__", row_id).join(taken.hint("merge"), F.col("row_id__") == taken["row_id"])
+    if taken.filter("__times > 1").isEmpty():
+        rows = both
+    else:
+        rows = both.filter("__times = 1").unionByName(both.filter("__times > 1").dropDuplicates(["row_id__"]))
     return rows.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*docs.columns)
 
 

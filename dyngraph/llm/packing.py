@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from dyngraph.llm.memory import lean
 from dyngraph.llm.tokens import encoder
 from dyngraph.plans.durable import materialise, ship_code
 
@@ -109,7 +110,7 @@ def pieces(docs: DataFrame, path: str, end_id: int = END_ID, max_tokens: int = M
     ship_code(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", "text").mapInArrow(
-        lambda it: _piece_batches(it, path, end_id, max_tokens),
+        lambda it: lean(_piece_batches(it, path, end_id, max_tokens)),
         f"doc_id {kind}, piece int, start bigint, length bigint, ids_crc32 bigint, part int, nth bigint")
 
 

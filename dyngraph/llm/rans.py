@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from dyngraph.llm.memory import lean
 from dyngraph.llm.tokens import encoder
 from dyngraph.plans.durable import materialise, scratch_path, ship_code
 from dyngraph.plans.ordering import bucket_of, buckets_for, cuts
@@ -200,7 +201,7 @@ def write_ids(docs: DataFrame, path: str, target: str, end_id: int = END_ID, blo
     spark = docs.sparkSession
     ship_code(spark)
     staged = materialise(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(
-        lambda it: _token_batches(it, path, end_id), "doc_id bigint, n_tokens bigint, width int, ids binary"), "rans-ids")
+        lambda it: lean(_token_batches(it, path, end_id)), "doc_id bigint, n_tokens bigint, width int, ids binary"), "rans-ids")
     size = max(encoder(path).library.get_vocab_size(), end_id + 1)
     counts = np.zeros(size, dtype=np.int64)
     for r in staged.select("width", "ids").mapInArrow(lambda it: _count_batches(it, size), "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).collect():
@@ -210,7 +211,7 @@ def write_ids(docs: DataFrame, path: str, target: str, end_id: int = END_ID, blo
     points = cuts(staged, "doc_id", buckets_for(staged))
     ordered = (staged.withColumn("bucket", bucket_of("doc_id", points)).repartitionByRange(len(points) + 1, "bucket")
                .sortWithinPartitions("bucket", F.col("doc_id").asc_nulls_first(), "n_tokens", "ids").select("bucket", "doc_id", "width", "ids"))
-    blocks = ordered.mapInArrow(lambda it: _block_batches(it, sent, block_ids),
+    blocks = ordered.mapInArrow(lambda it: lean(_block_batches(it, sent, block_ids)),
                                 "bucket int, block int, n_ids bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary")
     blocks.write.parquet(target)
     return table

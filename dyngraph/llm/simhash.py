@@ -28,6 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from dyngraph.llm.memory import lean
 from dyngraph.operators.components import components
 from dyngraph.plans.durable import forget, materialise, ship_code
 
@@ -35,7 +36,7 @@ MAX_BITS = 3
 MIN_BYTES = 8 - MAX_BITS
 QUADS = [q for q in combinations(range(8), 4) if q[0] ^ q[1] ^ q[2] ^ q[3] == 0]
 DENSE = 2048
-TABLES, NEAR_BITS, TOTAL_BITS, PAIRWISE = 4, 12, 40, 64
+TABLES, NEAR_BITS, TOTAL_BITS, PAIRWISE = 4, 12, 40, 16
 
 
 def fingerprint(text: str | None, width: int = 3) -> int:
@@ -66,7 +67,7 @@ def fingerprints(docs: DataFrame, width: int = 3) -> DataFrame:
     ship_code(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", "text").mapInArrow(
-        lambda it: _fingerprint_batches(it, width), f"doc_id {kind}, fp bigint")
+        lambda it: lean(_fingerprint_batches(it, width)), f"doc_id {kind}, fp bigint")
 
 
 def _forest(values: np.ndarray, max_bits: int) -> list[tuple[int, int]]:
@@ -249,7 +250,8 @@ def _candidate_batches(batches):
     """Rows sorted by (list, key) -> candidate pairs; at most ``PAIRWISE`` members compare with all.
 
     Later members of a long list are compared with its leaders: the first members and
-    those that matched none.  Each gives at most four pairs, so output is linear.
+    those that matched none.  Each gives one pair, to the nearest, so output is linear; lists are
+    ordered by a hash of their own, so a member meets other leaders in each of its lists.
     """
     names, now, leaders, marks = ["src", "dst"], None, [], np.zeros(0, np.uint64)
 
@@ -272,7 +274,7 @@ def _candidate_batches(batches):
             for i in range(a, e):
                 near = np.flatnonzero(np.bitwise_count(marks ^ fp[i]) <= NEAR_BITS)
                 if len(leaders) >= PAIRWISE and len(near):
-                    near = near[np.argsort(np.bitwise_count(marks[near] ^ fp[i]), kind="stable")[:4]]
+                    near = near[np.argsort(np.bitwise_count(marks[near] ^ fp[i]), kind="stable")[:1]]
                 else:
                     leaders.append(int(rid[i]))
                     marks = np.append(marks, fp[i])
@@ -320,7 +322,7 @@ def near_copy_classes(docs: DataFrame, width: int = 5, similarity: float = 0.8)
     reps = least.select(F.col("rep").alias("rid"))
     slim = docs.select(rid.alias("rid"), "text")
     fields = [f"f{k}" for k in range(TABLES)]
-    sketched = slim.mapInArrow(_sketch_batches, "rid bigint, " + ", ".join(f"{f} bigint" for f in fields))
+    sketched = slim.mapInArrow(lambda it: lean(_sketch_batches(it)), "rid bigint, " + ", ".join(f"{f} bigint" for f in fields))
     sketched = materialise(sketched.join(reps, "rid", "left_semi").dropDuplicates(["rid"]), "copies-sketch")
     posts = []
     for t, field in enumerate(fields):
@@ -330,7 +332,7 @@ def near_copy_classes(docs: DataFrame, width: int = 5, similarity: float = 0.8)
             posts.append(F.struct(F.lit(t * len(QUADS) + q).cast("smallint").alias("place"),
                                   F.col(field).bitwiseAND(F.lit(signed)).alias("key"), "rid", F.col(field).alias("fp")))
     shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    listed = sketched.select(F.inline(F.array(*posts))).repartition(shards, "place", "key").sortWithinPartitions("place", "key")
+    listed = sketched.select(F.inline(F.array(*posts))).repartition(shards, "place", "key").sortWithinPartitions("place", "key", F.xxhash64("rid", "place"))
     pairs = materialise(listed.mapInArrow(_candidate_batches, "src bigint, dst bigint").filter("src <> dst").select(
         F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct(), "copies-candidates")
     a = sketched.select(F.col("rid").alias("src"), *[F.col(f).alias("a" + f) for f in fields])
@@ -338,8 +340,8 @@ def near_copy_classes(docs: DataFrame, width: int = 5, similarity: float = 0.8)
     differ = sum(F.bit_count(F.col("a" + f).bitwiseXOR(F.col("b" + f))) for f in fields)
     near = materialise(pairs.join(a, "src").join(b, "dst").filter(differ <= TOTAL_BITS).select("src", "dst"), "copies-near")
     ends = near.select(F.col("src").alias("rid")).union(near.select("dst")).distinct()
-    sets = materialise(slim.join(ends, "rid", "left_semi").dropDuplicates(["rid"]).mapInArrow(
-        lambda it: _shingle_batches(it, width), "rid bigint, shingles binary"), "copies-shingles")
+    sets = materialise(slim.join(ends.hint("merge"), "rid", "left_semi").dropDuplicates(["rid"]).mapInArrow(
+        lambda it: lean(_shingle_batches(it, width)), "rid bigint, shingles binary"), "copies-shingles")
     both = near.join(sets.select(F.col("rid").alias("src"), F.col("shingles").alias("x")), "src").join(
         sets.select(F.col("rid").alias("dst"), F.col("shingles").alias("y")), "dst").select("src", "dst", "x", "y")
     linked = materialise(both.mapInArrow(lambda it: _verify_batches(it, similarity), "src bigint, dst bigint"), "copies-links")
@@ -362,7 +364,7 @@ def keep_one(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFr
     reps = ids.groupBy("text_key").agg(F.min("rid").alias("__rid"))
     lesser = classes.filter("component < vid").select(F.col("vid").alias("__rid"))
     keep = materialise(reps.select("__rid").join(lesser, "__rid", "left_anti"), "copies-kept")
-    held = docs.withColumn("__rid", rid).join(keep, "__rid", "left_semi")
+    held = docs.withColumn("__rid", rid).join(keep.hint("merge"), "__rid", "left_semi")
     if not ids.filter("n > 1").isEmpty():
         held = held.dropDuplicates(["__rid"])
     return held.select(*docs.columns)

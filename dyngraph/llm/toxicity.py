@@ -18,9 +18,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from dyngraph.llm.memory import lean
 from dyngraph.plans.durable import ship_code
 
-MAX_LABELS, BITS, REJECT = 8000, 20, 0.35
+MAX_LABELS, BITS, REJECT = 4000, 20, 0.35
 STEMS, REPEATS = (4, 5, 6, 7), (2, 4)
 WORD = re.compile(r"[^\W\d_]+")
 
@@ -88,7 +89,7 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, bits: int = BITS, levels: in
     if not len(rows):
         return OrdinalModel(np.zeros(size), np.arange(levels - 1) + 40.0, bits)
     flat = np.concatenate(rows) if rows else np.zeros(0, np.int64)
-    owner = np.repeat(np.arange(len(rows)), [len(r) for r in rows])
+    owner = np.repeat(np.arange(len(rows), dtype=np.int32), [len(r) for r in rows])
     keep = _telling(flat, owner, grades, size, min_rows, least_gain)[flat]
     flat, owner = flat[keep], owner[keep]
     used, local = np.unique(flat, return_inverse=True)
@@ -147,9 +148,11 @@ def train(docs: DataFrame, labels: DataFrame, max_labels: int = MAX_LABELS, bits
     """Fit on the bounded labelled sample; only its hashed features reach the driver."""
     ship_code(docs.sparkSession)
     sample = labelled(docs, labels, max_labels).select("grade", "text").mapInArrow(
-        lambda it: _feature_batches(it, bits), "grade int, columns binary").collect()
-    rows = [np.frombuffer(bytes(r.columns), dtype=np.int32).astype(np.int64) for r in sample]
-    return fit(rows, np.array([r.grade for r in sample], dtype=np.int64), bits, levels=3, **how)
+        lambda it: lean(_feature_batches(it, bits)), "grade int, columns binary").collect()
+    grades = np.array([r.grade for r in sample], dtype=np.int64)
+    rows = [np.frombuffer(bytes(r.columns), dtype=np.int32) for r in sample]
+    del sample
+    return fit(rows, grades, bits, levels=3, **how)
 
 
 def _score_batches(batches, model):
@@ -174,7 +177,7 @@ def grade_documents(docs: DataFrame, model: OrdinalModel, prefix: str = "") -> D
     plain = docs.drop(*names)
     inner = plain.withColumns({"__text": F.col("text")})
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in inner.schema)
-    out = inner.mapInArrow(lambda it: _score_batches(it, sent), f"{schema}, severity double, p_toxic double")
+    out = inner.mapInArrow(lambda it: lean(_score_batches(it, sent)), f"{schema}, severity double, p_toxic double")
     return out.select(*plain.columns, F.col("severity").alias(names[0]), F.col("p_toxic").alias(names[1]))
 
 
