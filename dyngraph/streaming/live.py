@@ -49,7 +49,6 @@ def two_steps(left: DataFrame, right: DataFrame, gap: str = "10 minutes") -> Dat
     """Stream-stream join: contact of an item by u, then by v within ``gap`` -> (item, u, v, at)."""
     a = contacts(left).select(F.col("dst").alias("item"), F.col("src").alias("u"), F.col("at").alias("a_at"), F.col("seq").alias("a_seq"))
     b = contacts(right).select(F.col("dst").alias("item_b"), F.col("src").alias("v"), F.col("at").alias("b_at"), F.col("seq").alias("b_seq"))
-    a, b = a.withWatermark("a_at", "2 days"), b.withWatermark("b_at", "2 days")
     near = F.expr(f"item = item_b and b_at > a_at and b_at <= a_at + interval {gap}")
     return a.join(b, near).select("item", "u", "v", F.col("b_at").alias("at"))
 
@@ -62,6 +61,7 @@ def adjacency(key, frames, state) -> "pd.DataFrame":
     """Stateful adjacency of one vertex: live neighbours oldest first, and its form by degree.
 
     Set up for ``applyInPandasWithState``: a delete (op -1) removes the oldest live instance.
+    Batches have to come in the order of ``seq``; where they may not, ``state_of`` is exact.
     """
     held = json.loads(state.get[0]) if state.exists else []
     moved = 0
