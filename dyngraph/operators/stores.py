@@ -16,7 +16,7 @@ from dataclasses import dataclass, replace
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dyngraph.operators.updates import live_counts, micro_batches, replay, semisort
+from dyngraph.operators.updates import live_counts, mark_oldest_first, micro_batches, semisort
 from dyngraph.plans.durable import materialise
 from dyngraph.plans.ordering import rank_within, running_start
 from dyngraph.sources.rmat import lehmer
@@ -49,14 +49,10 @@ class Store:
         if self.log is not None:
             old = self.log.filter("live").select("seq", F.lit(1).cast("tinyint").alias("op"), "src", "dst", "lam", "w")
             batch = old.unionByName(batch)  # seq runs on over batches
-        left = replay(batch, "fifo")
-        if self.keeps_dead:
-            dead = batch.filter("op = 1").join(left.select(F.col("seq").alias("s")), F.col("seq") == F.col("s"), "left")
-            log = dead.select("src", "dst", "lam", "w", "seq", F.col("s").isNotNull().alias("live"))
-            if self.log is not None:
-                log = log.unionByName(self.log.filter("not live"))
-        else:
-            log = left.select("src", "dst", "lam", "w", "seq", F.lit(True).alias("live"))
+        marked = mark_oldest_first(batch).select("src", "dst", "lam", "w", "seq", "live")
+        log = marked if self.keeps_dead else marked.filter("live")
+        if self.log is not None and self.keeps_dead:
+            log = log.unionByName(self.log.filter("not live").select(*log.columns))
         return replace(self, log=log)
 
     def compact(self) -> "Store":

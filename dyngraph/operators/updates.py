@@ -54,7 +54,7 @@ def semisort(updates: DataFrame, parts: int | None = None) -> DataFrame:
     return dealt.sortWithinPartitions("src", "seq")
 
 
-def _level(keys, upto="currentRow"):
+def _level(keys):
     return Window.partitionBy(*keys).orderBy("seq").rowsBetween(Window.unboundedPreceding, Window.currentRow)
 
 
@@ -67,6 +67,18 @@ def live_counts(updates: DataFrame, keys: list[str] = PAIR) -> DataFrame:
     return run.withColumn("alive", F.col("__s") - F.least(F.lit(0), F.min("__s").over(_level(keys)))).drop("__s")
 
 
+def mark_oldest_first(updates: DataFrame, keys: list[str] = PAIR) -> DataFrame:
+    """All inserts with ``live``: as many of a key's newest inserts as are alive at the end.
+
+    One exchange and one sort by (key, seq) serve every window.
+    """
+    whole = Window.partitionBy(*keys).orderBy("seq").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    insert = (F.col("op") == 1).cast("bigint")
+    counted = live_counts(updates, keys).withColumn("__end", F.last("alive").over(whole)).withColumn(
+        "__later", F.sum(insert).over(whole) - F.sum(insert).over(_level(keys)))
+    return counted.filter("op = 1").withColumn("live", F.col("__later") < F.col("__end")).drop("alive", "__end", "__later")
+
+
 def replay(updates: DataFrame, semantics: str = "fifo", match: str = "pair") -> DataFrame:
     """Surviving inserts (seq, src, dst, lam, w).
 
@@ -78,12 +90,9 @@ def replay(updates: DataFrame, semantics: str = "fifo", match: str = "pair") ->
     if semantics == "set":
         last = updates.groupBy(*keys).agg(F.max_by(F.struct("op", *[c for c in cols if c not in keys]), "seq").alias("u"))
         return last.filter("u.op = 1").select(*[F.col(c) if c in keys else F.col(f"u.{c}").alias(c) for c in cols])
-    counted = live_counts(updates, keys)
     if semantics == "fifo":
-        whole = Window.partitionBy(*keys).orderBy("seq").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-        final = counted.withColumn("__end", F.last("alive").over(whole)).filter("op = 1")
-        newest = F.row_number().over(Window.partitionBy(*keys).orderBy(F.col("seq").desc()))
-        return final.withColumn("__r", newest).filter("__r <= __end").select(*cols)
+        return mark_oldest_first(updates, keys).filter("live").select(*cols)
+    counted = live_counts(updates, keys)
     if semantics == "lifo":
         later = Window.partitionBy(*keys).orderBy("seq").rowsBetween(1, Window.unboundedFollowing)
         return counted.withColumn("__low", F.min("alive").over(later)).filter(
