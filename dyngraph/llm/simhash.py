@@ -36,7 +36,7 @@ MAX_BITS = 3
 MIN_BYTES = 8 - MAX_BITS
 QUADS = [q for q in combinations(range(8), 4) if q[0] ^ q[1] ^ q[2] ^ q[3] == 0]
 DENSE = 2048
-TABLES, NEAR_BITS, TOTAL_BITS, PAIRWISE = 4, 12, 40, 16
+TABLES, NEAR_BITS, TOTAL_BITS, PAIRWISE, HELD = 4, 12, 40, 8, 4096
 
 
 def fingerprint(text: str | None, width: int = 3) -> int:
@@ -246,19 +246,59 @@ def _sketch_batches(batches):
                                          names=["rid", *(f"f{k}" for k in range(TABLES))])
 
 
+def _settle(rids: np.ndarray, fps: np.ndarray) -> tuple[list[tuple[int, int]], list[int]]:
+    """Pairs of one posting list, and its leaders where it is long.
+
+    Up to ``PAIRWISE`` members are compared with each other.  In a longer list the member nearest to
+    the bitwise majority leads, which of copies of one text is the text itself; all near it
+    pair with it, and the rest is settled the same way.
+    """
+    if len(rids) <= PAIRWISE:
+        near = np.argwhere(np.triu(np.bitwise_count(fps[:, None] ^ fps[None, :]) <= NEAR_BITS, 1))
+        return [(int(rids[i]), int(rids[j])) for i, j in near], []
+    left, pairs, leaders = np.arange(len(rids)), [], []
+    while len(left):
+        bits = np.unpackbits(fps[left].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+        middle = np.packbits(bits.sum(axis=0, dtype=np.int64) * 2 > len(left), bitorder="little").view(np.uint64)[0]
+        lead = left[np.lexsort((rids[left], np.bitwise_count(fps[left] ^ middle)))[0]]
+        near = np.bitwise_count(fps[left] ^ fps[lead]) <= NEAR_BITS
+        pairs += [(int(rids[lead]), int(r)) for r in rids[left[near]] if r != rids[lead]]
+        leaders.append(int(lead))
+        left = left[~near]
+    return pairs, leaders
+
+
 def _candidate_batches(batches):
-    """Rows sorted by (list, key) -> candidate pairs; at most ``PAIRWISE`` members compare with all.
+    """Rows sorted by (list, key) -> candidate pairs, linear in the length of a list.
 
-    Later members of a long list are compared with its leaders: the first members and
-    those that matched none.  Each gives one pair, to the nearest, so output is linear; lists are
-    ordered by a hash of their own, so a member meets other leaders in each of its lists.
+    ``HELD`` members of a list are settled together; later ones are compared with its leaders, and
+    one that is near none becomes a leader.
     """
-    names, now, leaders, marks = ["src", "dst"], None, [], np.zeros(0, np.uint64)
+    names, now, held, leaders = ["src", "dst"], None, [], None
 
     def batch_of(pairs):
         table = np.array(pairs, dtype=np.int64).reshape(-1, 2)
         return pa.RecordBatch.from_arrays([pa.array(table[:, 0].copy()), pa.array(table[:, 1].copy())], names=names)
 
+    def close():
+        nonlocal held, leaders
+        if not held:
+            return []
+        rids, fps = (np.concatenate(x) for x in zip(*held))
+        if leaders is None:
+            pairs, at = _settle(rids, fps)
+            leaders = (rids[at], fps[at]) if at else None
+        else:
+            pairs = []
+            for i in range(len(rids)):
+                apart = np.bitwise_count(leaders[1] ^ fps[i])
+                if apart.min() <= NEAR_BITS:
+                    pairs.append((int(leaders[0][apart.argmin()]), int(rids[i])))
+                else:
+                    leaders = tuple(np.append(x, y[i]) for x, y in zip(leaders, (rids, fps)))
+        held = []
+        return pairs
+
     for b in batches:
         if not b.num_rows:
             continue
@@ -270,17 +310,16 @@ def _candidate_batches(batches):
         many[0] = many[-1] = True
         for a, e in zip(starts[many].tolist(), ends[many].tolist()):
             if now != (place[a], key[a]):
-                now, leaders, marks = (place[a], key[a]), [], np.zeros(0, np.uint64)
-            for i in range(a, e):
-                near = np.flatnonzero(np.bitwise_count(marks ^ fp[i]) <= NEAR_BITS)
-                if len(leaders) >= PAIRWISE and len(near):
-                    near = near[np.argsort(np.bitwise_count(marks[near] ^ fp[i]), kind="stable")[:1]]
-                else:
-                    leaders.append(int(rid[i]))
-                    marks = np.append(marks, fp[i])
-                pairs.extend((leaders[j], int(rid[i])) for j in near)
+                pairs += close()
+                now, leaders = (place[a], key[a]), None
+            for at in range(a, e, HELD):
+                held.append((rid[at: min(e, at + HELD)].copy(), fp[at: min(e, at + HELD)].copy()))
+                if sum(len(h[0]) for h in held) >= HELD:
+                    pairs += close()
         if pairs:
             yield batch_of(pairs)
+    if pairs := close():
+        yield batch_of(pairs)
 
 
 def _shingle_set(text: str, width: int) -> np.ndarray:
