@@ -1,7 +1,7 @@
 """Token ids as range-asymmetric-numeral-system blocks.
 
 File format (a Parquet table, one row per block, written in ascending doc_id order):
-``part, block`` give the order, ``start`` the number of ids in all blocks before, ``doc_ids``
+``bucket, block`` give the order, ``start`` the number of ids before in the bucket, ``doc_ids``
 and ``doc_tokens`` the whole documents inside, and ``data`` a self-contained block::
 
     magic "RIB1", u32 ids, u32 lanes, u32 precision bits, u32 checkpoint interval,
@@ -168,13 +168,12 @@ def _count_batches(batches, size):
 
 def _block_batches(batches, table, block_ids):
     """Documents of a bucket in order -> blocks of whole documents."""
-    from pyspark import TaskContext
-    part, block, held, ids, total = TaskContext.get().partitionId(), 0, [], [], 0
-    schema = pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("n_ids", pa.int64()), ("doc_ids", pa.list_(pa.int64())),
+    block, held, ids, total, before = 0, [], [], 0, 0
+    schema = pa.schema([("bucket", pa.int32()), ("block", pa.int32()), ("n_ids", pa.int64()), ("start", pa.int64()), ("doc_ids", pa.list_(pa.int64())),
                         ("doc_tokens", pa.list_(pa.int64())), ("data", pa.binary())])
 
     def flush(bucket):
-        row = [[bucket], [block], [total], [[d for d, _ in held]], [[n for _, n in held]], [encode_block(np.concatenate(ids), table.value)]]
+        row = [[bucket], [block], [total], [before], [[d for d, _ in held]], [[n for _, n in held]], [encode_block(np.concatenate(ids), table.value)]]
         return pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(row, schema)], schema=schema)
 
     current = None
@@ -182,7 +181,9 @@ def _block_batches(batches, table, block_ids):
         for bucket, doc, width, data in zip(*(b.column(i).to_pylist() for i in range(4))):
             if held and (bucket != current or total >= block_ids):
                 yield flush(current)
-                block, held, ids, total = block + 1, [], [], 0
+                block, held, ids, total, before = block + 1, [], [], 0, before + total
+            if bucket != current:
+                block, before = 0, 0
             current = bucket
             found = _ids(data, width)
             held.append((doc, len(found)))
@@ -212,7 +213,7 @@ def write_ids(docs: DataFrame, path: str, target: str, end_id: int = END_ID, blo
     ordered = (staged.withColumn("bucket", bucket_of("doc_id", points)).repartitionByRange(len(points) + 1, "bucket")
                .sortWithinPartitions("bucket", F.col("doc_id").asc_nulls_first(), "n_tokens", "ids").select("bucket", "doc_id", "width", "ids"))
     blocks = ordered.mapInArrow(lambda it: lean(_block_batches(it, sent, block_ids)),
-                                "bucket int, block int, n_ids bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary")
+                                "bucket int, block int, n_ids bigint, start bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary")
     blocks.write.parquet(target)
     return table
 
@@ -232,15 +233,11 @@ def _read_batches(batches, table):
 def read_ids(spark, target: str, table: Table) -> DataFrame:
     """Block files -> (doc_id, start, n_tokens, ids_crc32) of the decoded ids."""
     ship_code(spark)
-    blocks = spark.read.schema("bucket int, block int, n_ids bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary").parquet(target)
-    sizes = blocks.select("bucket", "block", "n_ids")
-    per_bucket = sizes.groupBy("bucket").agg(F.sum("n_ids").alias("n"))
-    base = per_bucket.select("bucket", (F.sum("n").over(Window.orderBy("bucket")) - F.col("n")).alias("base"))
-    inside = Window.partitionBy("bucket").orderBy("block")
-    starts = sizes.withColumn("at", F.sum("n_ids").over(inside) - F.col("n_ids")).join(F.broadcast(base), "bucket").select(
-        "bucket", "block", (F.col("base") + F.col("at")).alias("start"))
+    blocks = spark.read.schema("bucket int, block int, n_ids bigint, start bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary").parquet(target)
+    per_bucket = blocks.groupBy("bucket").agg(F.sum("n_ids").alias("n"))
+    base = per_bucket.select("bucket", (F.sum("n").over(Window.orderBy("bucket")) - F.col("n")).alias("base"))  # a row per range
     sent = spark.sparkContext.broadcast(table)
-    return blocks.join(starts, ["bucket", "block"]).select("start", "doc_ids", "doc_tokens", "data").mapInArrow(
+    return blocks.join(F.broadcast(base), "bucket").select((F.col("base") + F.col("start")).alias("start"), "doc_ids", "doc_tokens", "data").mapInArrow(
         lambda it: _read_batches(it, sent), "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
 
 
