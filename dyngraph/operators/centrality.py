@@ -154,6 +154,15 @@ def triangles(arcs: DataFrame) -> DataFrame:
         F.array_sort(F.array("u", "p", "q")).alias("t")).select(F.col("t")[0].alias("a"), F.col("t")[1].alias("b"), F.col("t")[2].alias("c"))
 
 
+def profile(arcs: DataFrame) -> DataFrame:
+    """(vertices, pairs, max_degree, wedges, triangles, clustering): small-world figures in one row."""
+    und = arcs.filter("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
+    deg = und.select(F.explode(F.array("a", "b")).alias("v")).groupBy("v").agg(F.count("*").alias("d"))
+    row = deg.agg(F.count("*").alias("vertices"), F.expr("sum(d) div 2").alias("pairs"), F.max("d").alias("max_degree"), F.expr("sum(d * (d - 1)) div 2").alias("wedges"))
+    found = triangles(arcs).agg(F.count("*").alias("triangles"))
+    return row.crossJoin(found).withColumn("clustering", F.when(F.col("wedges") > 0, 3 * F.col("triangles") / F.col("wedges")))
+
+
 def diameter_estimate(arcs: DataFrame, vertices: DataFrame, k: int = 16, seed: int = 7) -> DataFrame:
     """(sources, reached, levels): greatest level of k sampled searches."""
     found = bfs(arcs, sample_sources(vertices, k, seed), symmetric=True, name="diameter")

@@ -203,6 +203,14 @@ def triangles(spark, sf):
     return C.triangles(views.handoff(spark, sf)).agg(F.count("*").alias("triangles"))
 
 
+@area.add("""WITH e AS (SELECT *, CAST(json_extract(props, '$.k') AS BIGINT) AS k FROM events), h AS (SELECT lag(user_id) OVER (PARTITION BY k ORDER BY ts, event_id) * 4 AS a, user_id * 4 AS b FROM e),
+u AS (SELECT DISTINCT least(a, b) AS a, greatest(a, b) AS b FROM h WHERE a IS NOT NULL AND a <> b), d AS (SELECT v, count(*) AS d FROM (SELECT a AS v FROM u UNION ALL SELECT b FROM u) GROUP BY v),
+t AS (SELECT count(*) AS n FROM u x JOIN u y ON x.b = y.a JOIN u z ON z.a = x.a AND z.b = y.b), s AS (SELECT count(*) AS vertices, CAST(sum(d) // 2 AS BIGINT) AS pairs, max(d) AS max_degree, CAST(sum(d * (d - 1)) // 2 AS BIGINT) AS wedges FROM d)
+SELECT s.*, t.n AS triangles, round(3 * t.n / wedges, 6) AS clustering FROM s, t""")
+def small_world_profile(spark, sf):
+    return C.profile(views.handoff(spark, sf)).withColumn("clustering", F.round("clustering", 6))
+
+
 @area.add(f"""WITH RECURSIVE {MONTH}, c AS (SELECT vid FROM mv ORDER BY {HASH}, vid LIMIT 16), arc AS (SELECT DISTINCT src, dst FROM marc),
 reach(s, t, level) AS (SELECT vid, vid, 0 FROM c UNION SELECT r.s, a.dst, r.level + 1 FROM reach r JOIN arc a ON a.src = r.t WHERE r.level < 30),
 l AS (SELECT s, t, min(level) AS level FROM reach GROUP BY s, t) SELECT count(DISTINCT s) AS sources, count(*) AS reached, CAST(max(level) AS BIGINT) AS levels FROM l""")

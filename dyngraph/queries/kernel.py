@@ -8,6 +8,7 @@ from dyngraph.operators import subgraph as SG
 from dyngraph.operators import traverse as TR
 from dyngraph.operators.centrality import degree
 from dyngraph.operators.components import components
+from dyngraph.operators.spanning import minimum_spanning_forest
 from dyngraph.plans.durable import materialise
 from dyngraph.queries.base import MIX, MONTH, TRADE, WEEK, Area
 from dyngraph.queries.graph import HIERARCHY, WEB
@@ -252,4 +253,13 @@ def forest_maintain(spark, sf):
     return after.join(least, "root").select("vid", "component")
 
 
+@area.add(f"""WITH RECURSIVE {WEEK}, e AS (SELECT src, dst, min(w) AS w FROM (SELECT least(src, dst) AS src, greatest(src, dst) AS dst, w FROM week) GROUP BY src, dst),
+n AS (SELECT *, row_number() OVER (ORDER BY w, src, dst) AS k FROM e), arc AS (SELECT src, dst, k FROM n UNION ALL SELECT dst, src, k FROM n),
+reach(k, vid) AS (SELECT k, src FROM n UNION SELECT r.k, a.dst FROM reach r JOIN arc a ON a.src = r.vid AND a.k < r.k)
+SELECT src, dst, w FROM n WHERE NOT EXISTS (SELECT 1 FROM reach r WHERE r.k = n.k AND r.vid = n.dst)""")
+def spanning_forest_weight(spark, sf):
+    """An edge belongs to the forest when no path of lesser edges joins its ends."""
+    return minimum_spanning_forest(week(spark, sf).edges)
+
+
 QUERIES, ORACLE = area.queries, area.oracle

@@ -4,7 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from dyngraph.model import TemporalGraph, validate, violations
-from dyngraph.operators import centrality, forest, subgraph, temporal, traverse
+from dyngraph.operators import centrality, forest, spanning, subgraph, temporal, traverse
 from dyngraph.operators.components import components
 from tests.helpers import both, temporal_scores
 
@@ -163,6 +163,31 @@ def test_exact_scores_are_refused_above_the_limit(spark):
         centrality.temporal_betweenness(g.arcs(), g.vertex_ids(), max_exact=2)
 
 
+def test_spanning_forest_equals_kruskal(spark):
+    rng = random.Random(9)
+    edges = [(rng.randrange(30), rng.randrange(30), rng.randrange(1, 9)) for _ in range(90)]
+    root = list(range(30))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+    want = set()
+    for w, a, b in sorted((w, min(a, b), max(a, b)) for a, b, w in edges if a != b):
+        x, y = find(a), find(b)
+        if x != y:
+            root[x] = y
+            want.add((a, b, w))
+    got = spanning.minimum_spanning_forest(spark.createDataFrame(edges, "src bigint, dst bigint, w bigint"))
+    assert {tuple(r) for r in got.collect()} == want
+
+
+def test_small_world_profile_of_a_clique(spark):
+    g = graph(spark, [(a, b, 0) for a in range(5) for b in range(a)])
+    row = centrality.profile(g.arcs()).first()
+    assert (row.vertices, row.pairs, row.max_degree, row.triangles, row.clustering) == (5, 10, 4, 10, 1.0)
+
+
 def test_graph_checks(spark):
     g = graph(spark, [(0, 1, -3), (1, 2, 1)])
     assert violations(validate(g)).count() == 1
