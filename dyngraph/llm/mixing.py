@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 
 from dyngraph.plans.durable import materialise, ship_code
 
-MAX_COPIES, CHUNK, FAN_IN = 3.0, 20_000, 512
+MAX_COPIES, CHUNK, FAN_IN = 3.0, 2_000, 512
 
 
 def word_count(text: str = "text") -> Column:
