@@ -37,7 +37,7 @@ class Encoder:
     the batch at hand.
     """
 
-    def __init__(self, path: str, room: int = 1_000_000):
+    def __init__(self, path: str, room: int = 1_500_000):
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel unit
@@ -103,7 +103,7 @@ class Encoder:
         counts[rows], starts[rows] = more, len(ids) + np.cumsum(more) - more
         return _gather(np.concatenate((ids, flat)), starts, counts), counts
 
-    def encode_batch(self, texts: pa.Array | list, at_once: int = 12_000_000) -> list[np.ndarray]:
+    def encode_batch(self, texts: pa.Array | list, at_once: int = 20_000_000) -> list[np.ndarray]:
         """uint32 ids of each text, worked off in slices of about ``at_once`` bytes."""
         texts = texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string())
         size = np.cumsum(pc.fill_null(pc.binary_length(texts.cast(pa.string())), 0).to_numpy(zero_copy_only=False).astype(np.int64))
