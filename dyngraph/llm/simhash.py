@@ -19,7 +19,6 @@ is bounded by 2,325 probes per member; no pair is capped or dropped.
 
 from __future__ import annotations
 
-import hashlib
 from itertools import combinations
 
 import numpy as np
@@ -36,7 +35,6 @@ MAX_BITS = 3
 MIN_BYTES = 8 - MAX_BITS
 QUADS = [q for q in combinations(range(8), 4) if q[0] ^ q[1] ^ q[2] ^ q[3] == 0]
 DENSE = 2048
-TABLES, NEAR_BITS, TOTAL_BITS, PAIRWISE, HELD = 4, 12, 40, 8, 4096
 
 
 def fingerprint(text: str | None, width: int = 3) -> int:
@@ -195,10 +193,9 @@ def links(prints: DataFrame, max_bits: int = MAX_BITS) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, width: int = 3, max_bits: int = MAX_BITS) -> DataFrame:
-    """documents -> (doc_id, fingerprint, component_id, n_links).
+    """documents -> (doc_id, fingerprint, component_id).
 
-    One row per input row; component_id is the smallest doc_id reachable over links, and
-    n_links the linked fingerprints kept in the spanning forest beside one's own.  Equal
+    One row per input row; component_id is the smallest doc_id reachable over links.  Equal
     fingerprints are linked; null and word-less texts have fingerprint zero and are linked
     to each other and to near fingerprints like any other.  Repeated rows keep their
     multiplicity; a null doc_id gets the component of its fingerprint.  An empty table
@@ -216,194 +213,3 @@ def near_duplicates(docs: DataFrame, width: int = 3, max_bits: int = MAX_BITS) -
     forget(edges)
     return marked.join(named, "fp").select(
         "doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
-
-
-class _WordBits(dict):
-    """word -> ``TABLES`` times 64 hash bits as bytes; emptied when full, so memory stays bounded."""
-
-    def __missing__(self, word):
-        if len(self) >= 300_000:
-            self.clear()
-        self[word] = value = hashlib.blake2b(word, digest_size=8 * TABLES).digest()
-        return value
-
-
-def word_fingerprints(text: str | None, bits: _WordBits) -> np.ndarray:
-    """``TABLES`` independent SimHashes of the distinct words of a text, as signed longs."""
-    words = set((text or "").encode("utf-8", "surrogatepass").lower().split())
-    if not words:
-        return np.zeros(TABLES, dtype="<i8")
-    rows = np.frombuffer(b"".join(map(bits.__getitem__, words)), np.uint8).reshape(len(words), -1)
-    ones = np.unpackbits(rows, axis=1, bitorder="little").sum(axis=0, dtype=np.int32)
-    return np.packbits(ones * 2 > len(words), bitorder="little").view("<i8")
-
-
-def _sketch_batches(batches):
-    bits = _WordBits()
-    for b in batches:
-        marks = np.array([word_fingerprints(t, bits) for t in b.column(1).to_pylist()], dtype="<i8").reshape(-1, TABLES)
-        yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(marks[:, k].copy()) for k in range(TABLES))],
-                                         names=["rid", *(f"f{k}" for k in range(TABLES))])
-
-
-def _settle(rids: np.ndarray, fps: np.ndarray) -> tuple[list[tuple[int, int]], list[int]]:
-    """Pairs of one posting list, and its leaders where it is long.
-
-    Up to ``PAIRWISE`` members are compared with each other.  In a longer list the member nearest to
-    the bitwise majority leads, which of copies of one text is the text itself; all near it
-    pair with it, and the rest is settled the same way.
-    """
-    if len(rids) <= PAIRWISE:
-        near = np.argwhere(np.triu(np.bitwise_count(fps[:, None] ^ fps[None, :]) <= NEAR_BITS, 1))
-        return [(int(rids[i]), int(rids[j])) for i, j in near], []
-    left, pairs, leaders = np.arange(len(rids)), [], []
-    while len(left):
-        bits = np.unpackbits(fps[left].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        middle = np.packbits(bits.sum(axis=0, dtype=np.int64) * 2 > len(left), bitorder="little").view(np.uint64)[0]
-        lead = left[np.lexsort((rids[left], np.bitwise_count(fps[left] ^ middle)))[0]]
-        near = np.bitwise_count(fps[left] ^ fps[lead]) <= NEAR_BITS
-        pairs += [(int(rids[lead]), int(r)) for r in rids[left[near]] if r != rids[lead]]
-        leaders.append(int(lead))
-        left = left[~near]
-    return pairs, leaders
-
-
-def _candidate_batches(batches):
-    """Rows sorted by (list, key) -> candidate pairs, linear in the length of a list.
-
-    ``HELD`` members of a list are settled together; later ones are compared with its leaders, and
-    one that is near none becomes a leader.
-    """
-    names, now, held, leaders = ["src", "dst"], None, [], None
-
-    def batch_of(pairs):
-        table = np.array(pairs, dtype=np.int64).reshape(-1, 2)
-        return pa.RecordBatch.from_arrays([pa.array(table[:, 0].copy()), pa.array(table[:, 1].copy())], names=names)
-
-    def close():
-        nonlocal held, leaders
-        if not held:
-            return []
-        rids, fps = (np.concatenate(x) for x in zip(*held))
-        if leaders is None:
-            pairs, at = _settle(rids, fps)
-            leaders = (rids[at], fps[at]) if at else None
-        else:
-            pairs = []
-            for i in range(len(rids)):
-                apart = np.bitwise_count(leaders[1] ^ fps[i])
-                if apart.min() <= NEAR_BITS:
-                    pairs.append((int(leaders[0][apart.argmin()]), int(rids[i])))
-                else:
-                    leaders = tuple(np.append(x, y[i]) for x, y in zip(leaders, (rids, fps)))
-        held = []
-        return pairs
-
-    for b in batches:
-        if not b.num_rows:
-            continue
-        place, key, rid, fp = (b.column(i).to_numpy(zero_copy_only=False) for i in range(4))
-        fp = fp.view(np.uint64)
-        cut = np.flatnonzero((np.diff(key) != 0) | (np.diff(place) != 0)) + 1
-        starts, ends = np.concatenate(([0], cut)), np.concatenate((cut, [len(key)]))
-        pairs, many = [], ends - starts > 1
-        many[0] = many[-1] = True
-        for a, e in zip(starts[many].tolist(), ends[many].tolist()):
-            if now != (place[a], key[a]):
-                pairs += close()
-                now, leaders = (place[a], key[a]), None
-            for at in range(a, e, HELD):
-                held.append((rid[at: min(e, at + HELD)].copy(), fp[at: min(e, at + HELD)].copy()))
-                if sum(len(h[0]) for h in held) >= HELD:
-                    pairs += close()
-        if pairs:
-            yield batch_of(pairs)
-    if pairs := close():
-        yield batch_of(pairs)
-
-
-def _shingle_set(text: str, width: int) -> np.ndarray:
-    words = text.encode("utf-8", "surrogatepass").lower().split()
-    shingles = [b" ".join(words)] if len(words) <= width else map(b" ".join, zip(*(words[i:] for i in range(width))))
-    digest = xxhash.xxh64_intdigest
-    return np.array(sorted({digest(s) for s in shingles}), dtype=np.uint64)
-
-
-def _shingle_batches(batches, width):
-    for b in batches:
-        sets = [_shingle_set(t or "", width).tobytes() for t in b.column(1).to_pylist()]
-        yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.binary())], names=["rid", "shingles"])
-
-
-def _verify_batches(batches, similarity):
-    for b in batches:
-        keep = []
-        for x, y in zip(b.column(2).to_pylist(), b.column(3).to_pylist()):
-            x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            keep.append(both >= similarity * (len(x) + len(y) - both))
-        yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["src", "dst"]).filter(pa.array(keep, pa.bool_()))
-
-
-def near_copy_classes(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> tuple[DataFrame, DataFrame]:
-    """(rid -> representative of its equal text, classes of representatives as (vid, component)).
-
-    rid is the doc_id, or a hash of the text where that is null.  Candidates come from
-    the byte-position index over ``TABLES`` SimHashes of the distinct words; a pair is verified
-    by the Jaccard similarity of whole texts' word shingles.
-    """
-    spark = docs.sparkSession
-    ship_code(spark)
-    rid = F.coalesce(F.col("doc_id").cast("bigint"), F.xxhash64("text"))
-    text_key = F.when(F.coalesce("text", F.lit("")).rlike(r"[^\x20\x09-\x0D]"), F.md5("text")).otherwise(F.lit(""))
-    same = materialise(docs.select(rid.alias("rid"), text_key.alias("text_key")).distinct(), "copies-keys")
-    least = materialise(same.groupBy("text_key").agg(F.min("rid").alias("rep")), "copies-texts")
-    reps = least.select(F.col("rep").alias("rid"))
-    slim = docs.select(rid.alias("rid"), "text")
-    fields = [f"f{k}" for k in range(TABLES)]
-    sketched = slim.mapInArrow(lambda it: lean(_sketch_batches(it)), "rid bigint, " + ", ".join(f"{f} bigint" for f in fields))
-    sketched = materialise(sketched.join(reps, "rid", "left_semi").dropDuplicates(["rid"]), "copies-sketch")
-    posts = []
-    for t, field in enumerate(fields):
-        for q, quad in enumerate(QUADS):
-            mask = sum(0xFF << 8 * p for p in quad)
-            signed = mask - (1 << 64) if mask >> 63 else mask
-            posts.append(F.struct(F.lit(t * len(QUADS) + q).cast("smallint").alias("place"),
-                                  F.col(field).bitwiseAND(F.lit(signed)).alias("key"), "rid", F.col(field).alias("fp")))
-    shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    listed = sketched.select(F.inline(F.array(*posts))).repartition(shards, "place", "key").sortWithinPartitions("place", "key", F.xxhash64("rid", "place"))
-    pairs = materialise(listed.mapInArrow(_candidate_batches, "src bigint, dst bigint").filter("src <> dst").select(
-        F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct(), "copies-candidates")
-    a = sketched.select(F.col("rid").alias("src"), *[F.col(f).alias("a" + f) for f in fields])
-    b = sketched.select(F.col("rid").alias("dst"), *[F.col(f).alias("b" + f) for f in fields])
-    differ = sum(F.bit_count(F.col("a" + f).bitwiseXOR(F.col("b" + f))) for f in fields)
-    near = materialise(pairs.join(a, "src").join(b, "dst").filter(differ <= TOTAL_BITS).select("src", "dst"), "copies-near")
-    ends = near.select(F.col("src").alias("rid")).union(near.select("dst")).distinct()
-    sets = materialise(slim.join(ends.hint("merge"), "rid", "left_semi").dropDuplicates(["rid"]).mapInArrow(
-        lambda it: lean(_shingle_batches(it, width)), "rid bigint, shingles binary"), "copies-shingles")
-    both = near.join(sets.select(F.col("rid").alias("src"), F.col("shingles").alias("x")), "src").join(
-        sets.select(F.col("rid").alias("dst"), F.col("shingles").alias("y")), "dst").select("src", "dst", "x", "y")
-    linked = materialise(both.mapInArrow(lambda it: _verify_batches(it, similarity), "src bigint, dst bigint"), "copies-links")
-    classes = components(linked, "copies-components")
-    return same.join(least, "text_key").select("rid", "rep"), classes
-
-
-def keep_one(docs: DataFrame, width: int = 5, similarity: float = 0.8) -> DataFrame:
-    """One document of each near-duplicate group stays, the one with the least doc_id; same columns.
-
-    Null, empty and word-less texts are one group.  Rows repeated with the same doc_id are
-    one document, of which one row stays.  A row without a doc_id is named by a hash of its
-    text.  Extra columns are kept; an empty table gives an empty result.
-    """
-    _, classes = near_copy_classes(docs, width, similarity)
-    rid = F.coalesce(F.col("doc_id").cast("bigint"), F.xxhash64("text"))
-    text_key = F.when(F.coalesce("text", F.lit("")).rlike(r"[^\x20\x09-\x0D]"), F.md5("text")).otherwise(F.lit(""))
-    ids = materialise(docs.select(rid.alias("rid"), text_key.alias("text_key")).groupBy("rid").agg(
-        F.min("text_key").alias("text_key"), F.count("*").alias("n")), "copies-ids")
-    reps = ids.groupBy("text_key").agg(F.min("rid").alias("__rid"))
-    lesser = classes.filter("component < vid").select(F.col("vid").alias("__rid"))
-    keep = materialise(reps.select("__rid").join(lesser, "__rid", "left_anti"), "copies-kept")
-    held = docs.withColumn("__rid", rid).join(keep.hint("merge"), "__rid", "left_semi")
-    if not ids.filter("n > 1").isEmpty():
-        held = held.dropDuplicates(["__rid"])
-    return held.select(*docs.columns)

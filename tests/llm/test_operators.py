@@ -13,7 +13,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from dyngraph.llm import gif, line_dedup, minhash, mixing, packing, queries, rans, secrets, simhash, tokens, toxicity, warc
+from dyngraph.llm import gif, line_dedup, minhash, mixing, near_copies, packing, queries, rans, secrets, simhash, tokens, toxicity, warc
 
 SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint, fp bigint, template string, size bigint"
 LONG = "word " * 4000 + "end"
@@ -119,13 +119,13 @@ def test_copy_stage_finds_near_copies_and_leaves_the_rest(spark):
             near = list(words)
             near[50], near[120] = "changed", "also"
             rows += [(10 * i + 1, " ".join(near)), (10 * i + 2, " ".join(words))]
-    got = simhash.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string"))
+    got = near_copies.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string"))
     assert {r.doc_id for r in got.collect()} == want
 
 
 def test_copy_stage_edges(odd, none):
-    kept = simhash.keep_one(odd)
-    assert kept.columns == odd.columns and simhash.keep_one(none).isEmpty()
+    kept = near_copies.keep_one(odd)
+    assert kept.columns == odd.columns and near_copies.keep_one(none).isEmpty()
     texts = [r.text for r in kept.collect()]
     assert sum(not (t or "").strip() for t in texts) == 1 and texts.count("a b c d e f g") == 1
 
