@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import _tokenizer_assets
 
-from dyngraph.llm import line_dedup, mixing, packing, simhash, toxicity
+from dyngraph.llm import line_dedup, mixing, near_copies, packing, toxicity
 from dyngraph.plans.durable import materialise
 
 
@@ -21,7 +21,7 @@ def drop_lines(spark, docs, sf_dir):
 
 def keep_one_of_copies(spark, docs, sf_dir):
     """One document of each group of near duplicates (five words, similarity 0.8) stays."""
-    return simhash.keep_one(docs)
+    return near_copies.keep_one(docs)
 
 
 def mix_sources(spark, docs, sf_dir):
