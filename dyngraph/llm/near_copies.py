@@ -7,12 +7,13 @@ word shingles reaches ``similarity``; one document of each connected group stays
    index of ``simhash``.  Members of a posting list are settled against leaders, so the
    work is linear in the list; pairs are verified on their shingles.  This joins nearly all copies
    into groups, whatever their number, but no bound on fingerprint bits can promise a similarity.
-2. *Exact completion.*  Two sets of similarity s share an element among the first
-   n - ceil(s n) + 1 of each, in any one order of all shingles.  The order is by how often a
-   shingle occurs (a table of ``BUCKETS`` counters over all texts), so that common passages come last.
-   Lists of one shingle whose members the first step has already joined are let go; in the others
-   every pair of different groups is tested by two bounds that never lose a link (set
-   sizes, and the parity of ``MARKS`` bits against the symmetric difference), then verified.
+2. *Exact completion.*  Two sets of similarity s share at least l elements among the first
+   n - ceil(s n) + l of each, in any one order of all shingles, with l = 1 + n // ``TALLY`` of the
+   smaller set.  The order is by how often a shingle occurs (a table of ``BUCKETS`` counters over all
+   texts), so that common passages come last.  Lists of one shingle whose members the first step has
+   already joined are let go; in the others every pair of different groups is tested by two bounds
+   that never lose a link (set sizes, and the parity of ``MARKS`` longs against the symmetric
+   difference), pairs are tallied over the lists, and those that reach l are verified.
    A list longer than ``BLOCK`` is dealt into pairs of blocks, so a task holds two blocks.
 
 Together they find every link between texts that are not yet connected, so the groups equal
@@ -36,7 +37,8 @@ from dyngraph.operators.components import components
 from dyngraph.plans.durable import forget, materialise, ship_code
 
 TABLES, NEAR_BITS, TOTAL_BITS, PAIRWISE, HELD = 4, 12, 40, 8, 4096
-BUCKETS, MARKS, BLOCK, SEEN = 1 << 18, 4, 4096, 200_000
+BUCKETS, MARKS, BLOCK, SEEN, TALLY = 1 << 16, 4, 4096, 200_000, 16
+HOT, SALT = 100_000, 64
 STEP, MIX = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xD6E8FEB86659FD93)
 WORDLESS = ""
 
@@ -97,6 +99,11 @@ def _needed(n: int, similarity: float) -> int:
     return math.ceil(similarity * n - 1e-9)
 
 
+def _tally(n):
+    """Shingles that two similar sets are bound to share in their prefixes, by the size of the smaller."""
+    return 1 + n // TALLY
+
+
 def _parity(own: np.ndarray) -> np.ndarray:
     """``MARKS`` longs: for every bit whether an odd number of shingles falls on it."""
     count = np.bincount((own % np.uint64(64 * MARKS)).astype(np.int64), minlength=64 * MARKS)
@@ -128,15 +135,16 @@ def _sketch_batches(batches, width):
         return pa.RecordBatch.from_arrays([pa.array(rids, pa.int64()), *(pa.array(table[:, k].copy()) for k in range(table.shape[1]))], names=names)
 
     for b in batches:
-        rids, rows = [], []
+        rids, rows, met = [], [], []
         for rid, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
             if new(rid):
                 words = words_of(text)
                 own = shingles(words, width, hashes)
-                np.add.at(counts, (own % np.uint64(BUCKETS)).astype(np.int64), 1)
+                met.append(own % np.uint64(BUCKETS))
                 rids.append(rid)
                 rows.append(np.concatenate((word_fingerprints(words, bits), [len(own)], _parity(own))))
         if rids:
+            counts += np.bincount(np.concatenate(met).astype(np.int64), minlength=BUCKETS)
             yield batch_of(rids, np.array(rows, dtype="<i8").reshape(len(rids), -1))
     used = np.flatnonzero(counts)
     table = np.zeros((len(used), TABLES + 1 + MARKS), dtype="<i8")
@@ -147,19 +155,42 @@ def _sketch_batches(batches, width):
 
 
 def _prefix_batches(batches, width, similarity, often):
-    """(rid, text) -> (shingle, rid) of the first shingles in the common order."""
-    hashes, new, rank = _hash_words(), _New(), often.value
+    """(rid, text) -> (shingle, rid, salt) of the first shingles in the common order; a frequent one is salted from 1 on."""
+    hashes, new, (rank, hot) = _hash_words(), _New(), often.value
     for b in batches:
-        found, owner = [], []
+        found, owner, salts = [], [], []
         for rid, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
             if new(rid):
                 own = shingles(words_of(text), width, hashes)
-                order = np.lexsort((own, rank[(own % np.uint64(BUCKETS)).astype(np.int64)]))
-                first = own[order[: len(own) - _needed(len(own), similarity) + 1]] if len(own) else own
-                found.append(first)
+                if not len(own):
+                    continue
+                at = (own % np.uint64(BUCKETS)).astype(np.int64)
+                first = np.argsort(rank[at], kind="stable")[: len(own) - _needed(len(own), similarity) + _tally(len(own))]
+                found.append(own[first])
                 owner.append(np.full(len(first), rid, dtype=np.int64))
+                salts.append(np.where(hot[at[first]], 1 + rid % SALT, 0).astype(np.int32))
         if found:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(owner))], names=["shingle", "rid"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64)), pa.array(np.concatenate(owner)), pa.array(np.concatenate(salts))],
+                                             names=["shingle", "rid", "salt"])
+
+
+def _shared_batches(batches):
+    """Rows sorted by (shingle, salt, rid) -> (shingle, rid) of shingles with at least two rids, and of all frequent ones; constant memory."""
+    none = (np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.int32))
+    wait, shared = none, None
+    for b in batches:
+        if not b.num_rows:
+            continue
+        s, r, salt = (np.concatenate((w, b.column(i).to_numpy(zero_copy_only=False))) for i, w in enumerate(wait))
+        fresh = np.concatenate(([True], (s[1:] != s[:-1]) | (r[1:] != r[:-1])))
+        s, r, salt = s[fresh], r[fresh], salt[fresh]
+        group = np.cumsum(np.concatenate(([True], s[1:] != s[:-1]))) - 1
+        keep = (salt > 0) | (np.bincount(group)[group] > 1)
+        if shared is not None:
+            keep |= s == shared
+        wait, shared = (none, s[-1]) if keep[-1] else ((s[-1:], r[-1:], salt[-1:]), None)
+        if keep.any():
+            yield pa.RecordBatch.from_arrays([pa.array(s[keep]), pa.array(r[keep])], names=["shingle", "rid"])
 
 
 def _settle(rids: np.ndarray, fps: np.ndarray) -> tuple[list[tuple[int, int]], list[int]]:
@@ -242,7 +273,7 @@ def _candidate_batches(batches, masks):
 
 
 def _cross_batches(batches, similarity):
-    """Rows (shingle, x, y, own, rid, grp, n, m0..) sorted by (shingle, x, y) -> pairs of different groups within the bounds.
+    """Rows (shingle, x, y, own, rid, grp, n, m0..) sorted by (shingle, x, y) -> (src, dst, need): pairs of different groups within the bounds.
 
     ``own`` is the row's block; of a pair of blocks x < y only pairs across are made.  Only the
     list part being read is held, two blocks at most.
@@ -269,9 +300,14 @@ def _cross_batches(batches, similarity):
             if len(at):
                 # |A ^ B| <= (1 - s) / (1 + s) * (|A| + |B|) wherever the similarity is at least s
                 apart = np.bitwise_count(bits[at] ^ bits[i]).sum(axis=1)
-                out += [(int(rid[i]), int(r)) for r in rid[at[apart <= (1 - similarity) / (1 + similarity) * (n[at] + n[i]) + 1e-9]]]
+                at = at[apart <= (1 - similarity) / (1 + similarity) * (n[at] + n[i]) + 1e-9]
+                out += [(int(rid[i]), int(r), int(_tally(n[i]))) for r in rid[at]]  # sorted by size: n[i] is the smaller
         return out
 
+    def batch_of(pairs):
+        table = np.array(pairs, dtype=np.int64).reshape(-1, 3)
+        return pa.RecordBatch.from_arrays([pa.array(table[:, k].copy()) for k in range(3)], names=["src", "dst", "need"])
+
     for b in batches:
         if not b.num_rows:
             continue
@@ -288,9 +324,9 @@ def _cross_batches(batches, similarity):
                 now, held = key, []
             held.append([c[a:e].copy() for c in cols[3:]])
         if pairs:
-            yield _pair_batch(pairs)
+            yield batch_of(pairs)
     if pairs := close():
-        yield _pair_batch(pairs)
+        yield batch_of(pairs)
 
 
 def _shingle_batches(batches, width):
@@ -343,13 +379,14 @@ def _by_simhash(sketched: DataFrame) -> DataFrame:
 
 
 def _by_prefix(slim: DataFrame, sketched: DataFrame, grouped: DataFrame, often: np.ndarray, width: int, similarity: float) -> DataFrame:
-    """Candidate pairs (src, dst) of different groups that share a shingle of their prefixes."""
+    """Candidate pairs (src, dst) of different groups that share as many shingles of their prefixes as they are bound to."""
     spark = slim.sparkSession
-    sent = spark.sparkContext.broadcast(often)
-    posts = materialise(slim.mapInArrow(lambda it: lean(_prefix_batches(it, width, similarity, sent)), "shingle bigint, rid bigint"), "copies-prefixes")
-    shared = posts.groupBy("shingle").agg(F.min("rid").alias("a"), F.max("rid").alias("z")).filter("a < z").select("shingle")
-    kept = materialise(posts.join(shared, "shingle", "left_semi").distinct(), "copies-shared")
-    forget(posts)
+    shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    # a frequent shingle is known to be shared: its list needs no test, so it is dealt over many tasks
+    sent = spark.sparkContext.broadcast((often, often > max(HOT, 2 * int(often.mean()))))
+    posts = slim.mapInArrow(lambda it: lean(_prefix_batches(it, width, similarity, sent)), "shingle bigint, rid bigint, salt int")
+    listed = posts.repartition(shards, "shingle", "salt").sortWithinPartitions("shingle", "salt", "rid")
+    kept = materialise(listed.mapInArrow(_shared_batches, "shingle bigint, rid bigint").distinct(), "copies-shared")
     about = sketched.select("rid", "n", *[f"m{k}" for k in range(MARKS)]).join(grouped.select(F.col("vid").alias("rid"), "component"), "rid", "left").withColumn(
         "grp", F.coalesce("component", "rid")).drop("component")
     rows = materialise(kept.join(about, "rid"), "copies-lists")
@@ -358,11 +395,11 @@ def _by_prefix(slim: DataFrame, sketched: DataFrame, grouped: DataFrame, often:
         "shingle", F.ceil(F.col("size") / BLOCK).cast("int").alias("blocks"))
     own = F.pmod(F.xxhash64("rid"), F.col("blocks")).cast("int")
     dealt = rows.join(mixed, "shingle").withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-    listed = dealt.select("shingle", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "rid", "grp", "n", *[f"m{k}" for k in range(MARKS)])
-    shards = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ordered = listed.repartition(shards, "shingle", "x", "y").sortWithinPartitions("shingle", "x", "y")
-    return ordered.mapInArrow(lambda it: _cross_batches(it, similarity), "src bigint, dst bigint").select(
-        F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
+    parts = dealt.select("shingle", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"), "own", "rid", "grp", "n", *[f"m{k}" for k in range(MARKS)])
+    ordered = parts.repartition(shards, "shingle", "x", "y").sortWithinPartitions("shingle", "x", "y")
+    met = ordered.mapInArrow(lambda it: _cross_batches(it, similarity), "src bigint, dst bigint, need bigint")
+    tallied = met.groupBy(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.count("*").alias("shared"), F.max("need").alias("need"))
+    return tallied.filter("shared >= need").select("src", "dst")
 
 
 def text_key() -> Column:

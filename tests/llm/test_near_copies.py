@@ -114,6 +114,42 @@ def test_classes_hold_every_link(spark):
             assert (group.get(a, a) == group.get(b, b)) == (want[at[a]] == want[at[b]])
 
 
+def test_frequent_shingles_are_salted(spark, monkeypatch):
+    monkeypatch.setattr(near_copies, "HOT", 0)
+    monkeypatch.setattr(near_copies, "TOTAL_BITS", -1)
+    rows = families(6, 3, 20, 120, 2)
+    got = {r.doc_id for r in keep_one(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got == set(brute_groups(rows).values())
+
+
+def test_prefixes_share_what_they_are_bound_to():
+    rng = np.random.default_rng(3)
+    for _ in range(300):
+        n = int(rng.integers(1, 400))
+        a = np.unique(rng.integers(0, 1 << 62, n, dtype=np.uint64))
+        keep = a[rng.random(len(a)) > 0.1]
+        b = np.unique(np.concatenate((keep, rng.integers(0, 1 << 62, int(rng.integers(0, len(a) // 8 + 1)), dtype=np.uint64))))
+        both = len(np.intersect1d(a, b))
+        if both < 0.8 * (len(a) + len(b) - both):
+            continue
+        cut = [x[: len(x) - near_copies._needed(len(x), 0.8) + near_copies._tally(len(x))] for x in (a, b)]
+        assert len(np.intersect1d(*cut)) >= near_copies._tally(min(len(a), len(b)))
+
+
+def test_sharing_across_batches():
+    import pyarrow as pa
+    rng = np.random.default_rng(1)
+    for size in (1, 2, 3, 7, 1000):
+        rows = sorted((int(s), int(s) % 5 == 0, int(r)) for s, r in zip(rng.integers(0, 60, 200), rng.integers(0, 30, 200)))
+        batches = [pa.RecordBatch.from_arrays([pa.array([x[0] for x in p], pa.int64()), pa.array([x[2] for x in p], pa.int64()), pa.array([int(x[1]) for x in p], pa.int32())],
+                                              names=["shingle", "rid", "salt"]) for p in (rows[i:i + size] for i in range(0, 200, size))]
+        got = {(s, r) for b in near_copies._shared_batches(batches) for s, r in zip(b.column(0).to_pylist(), b.column(1).to_pylist())}
+        rids = {}
+        for s, _, r in rows:
+            rids.setdefault(s, set()).add(r)
+        assert got == {(s, r) for s, hot, r in rows if hot or len(rids[s]) > 1}
+
+
 def test_parity_never_exceeds_the_difference():
     rng = np.random.default_rng(0)
     for _ in range(200):
