@@ -7,10 +7,11 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dyngraph.operators.stores import with_priority
-from dyngraph.plans.durable import ship_code
+from dyngraph.operators.updates import live_counts
+from dyngraph.plans.durable import materialise, ship_code
 from dyngraph.plans.ordering import rank_within
 
-SLOT_BYTES, TREE_NODE_BYTES = 16, 48  # key and label; the same with a priority, two links and a size
+SLOT_BYTES, TREE_NODE_BYTES, BALANCED_NODE_BYTES = 16, 48, 40  # key and label; the same with a priority, two links and a size; with two links and a colour or balance
 
 
 def mups(updates: int, seconds: float) -> float:
@@ -65,6 +66,79 @@ def delete_scans(inserts: DataFrame, deletes: DataFrame, number: str = "lam") ->
     return found.groupBy("src").agg(F.count("*").alias("deletes"), F.sum(F.col("at").isNull().cast("bigint")).alias("noops"), F.sum(read).alias("scanned"))
 
 
+def array_work(updates: DataFrame, number: str, start: int = 16, before: DataFrame | None = None) -> DataFrame:
+    """(src, updates, written, copied, scanned) of growable arrays under a batch; ``before`` are inserts held already.
+
+    An insert writes a slot; doubling copies what is held; a delete that takes effect stops at its
+    pair's oldest live slot, one of nothing reads the list as it is at the batch's end.
+    """
+    old = updates.limit(0) if before is None else before
+    every = old.withColumn("__old", F.lit(True)).unionByName(updates.withColumn("__old", F.lit(False)))
+    counted = live_counts(every)
+    was = F.lag("alive", 1, 0).over(Window.partitionBy("src", "dst").orderBy("seq"))
+    hits = counted.withColumn("hit", (F.col("op") == -1) & (was > 0)).filter("op = -1")
+    j = F.row_number().over(Window.partitionBy("src", "dst").orderBy("seq"))
+    placed = rank_within(every.filter("op = 1"), ["src"], ["seq"], "at", number).withColumn(
+        "j", F.row_number().over(Window.partitionBy("src", "dst").orderBy("at"))).select("src", "dst", "j", "at")
+    found = hits.filter("hit").withColumn("j", j).join(placed, ["src", "dst", "j"]).groupBy("src").agg(F.sum(F.col("at") + 1).alias("s1"))
+    missed = hits.filter("not hit").groupBy("src").agg(F.count("*").alias("missed"))
+    held = every.groupBy("src").agg(F.count_if((F.col("op") == 1) & F.col("__old")).alias("d0"), F.count_if(F.col("op") == 1).alias("d1"),
+                                    F.count_if(~F.col("__old")).alias("updates"), F.count_if((F.col("op") == 1) & ~F.col("__old")).alias("written"))
+    first = resizes(held.withColumnRenamed("d0", "deg"), F.lit(start)).select("src", "d1", "updates", "written", F.col("copied").alias("c0"))
+    both = resizes(first.withColumnRenamed("d1", "deg"), F.lit(start))
+    return both.join(found, "src", "left").join(missed, "src", "left").select(
+        "src", "updates", "written", (F.col("copied") - F.col("c0")).alias("copied"),
+        (F.coalesce("s1", F.lit(0)) + F.coalesce("missed", F.lit(0)) * F.col("deg")).cast("bigint").alias("scanned"))
+
+
+def store_work(inserts: DataFrame, deletes: DataFrame, number: str = "lam", threshold: int = 32) -> DataFrame:
+    """(phase, store, updates, touched) for array, pre-sized array, tree and hybrid: a build, then a batch of deletes.
+
+    Trees count the nodes their real updates visit; arrays count slots.
+    """
+    from dyngraph.operators.stores import HybridStore, TreeStore
+
+    ins, gone = materialise(inserts, "work-inserts"), materialise(deletes, "work-deletes")
+    build, drop = array_work(ins, number), array_work(gone, number, before=ins)
+    tree = TreeStore(order=number).build(ins).save("work-tree")
+    hybrid = HybridStore(order=number, degree_thresh=threshold).build(ins).save("work-hybrid")
+    trees, mixed = tree.apply(gone), hybrid.apply(gone).save("work-hybrid")
+    low = hybrid.routes().filter("form = 'array'").select(F.col("vid").alias("src"))
+    slots = F.col("written") + F.col("copied") + F.col("scanned")
+
+    def total(rows, phase, store, touched):
+        return rows.agg(F.sum("updates").alias("updates"), F.sum(touched).alias("touched")).select(
+            F.lit(phase).alias("phase"), F.lit(store).alias("store"), F.coalesce("updates", F.lit(0)).alias("updates"), F.coalesce("touched", F.lit(0)).alias("touched"))
+
+    def both(arrays, nodes, phase):
+        parts = arrays.select("updates", slots.alias("touched")).unionByName(nodes.select("updates", F.col("visits").alias("touched")))
+        return total(parts, phase, "hybrid", F.col("touched"))
+
+    out = [total(build, "insert", "array", slots), total(build, "insert", "presized", F.col("written")), total(tree.table, "insert", "tree", F.col("visits")),
+           both(build.join(low, "src", "left_semi"), hybrid.high, "insert"),
+           total(drop, "delete", "array", F.col("scanned")), total(drop, "delete", "presized", F.col("scanned")), total(trees.table, "delete", "tree", F.col("visits")),
+           both(drop.join(low, "src", "left_semi"), mixed.high, "delete")]
+    rows = out[0]
+    for more in out[1:]:
+        rows = rows.unionByName(more)
+    return rows
+
+
+def chunks(edges: DataFrame, sizes: list[int], start: int = 16) -> DataFrame:
+    """(chunk, chunks, spare): allocations of ``chunk`` slots at a time that hold all capacities."""
+    cap = resizes(degrees(edges), F.lit(start)).agg(F.sum("capacity").alias("cap"))
+    grid = F.explode(F.array(*[F.lit(s).cast("bigint") for s in sizes])).alias("chunk")
+    n = F.expr("(cap + chunk - 1) div chunk")
+    return cap.select("cap", grid).select("chunk", n.alias("chunks"), (n * F.col("chunk") - F.col("cap")).alias("spare"))
+
+
+def balanced(edges: DataFrame) -> DataFrame:
+    """(balanced_visits, balanced_height, array_scans): one search per edge in a height-balanced tree, and in an array."""
+    lg = (F.size(F.filter(F.sequence(F.lit(1), F.lit(40)), lambda r: F.pow(F.lit(2), r).cast("bigint") <= F.col("deg"))) + 1).cast("bigint")
+    d = degrees(edges).withColumn("lg", lg)
+    return d.agg(F.sum(F.col("deg") * F.col("lg")).alias("balanced_visits"), F.max("lg").alias("balanced_height"), F.sum(F.expr("deg * ((deg + 1) div 2)")).alias("array_scans"))
+
+
 def _depths(group: pa.Table) -> pa.Table:
     """Depth of every node of a treap from keys in order and priorities: one pass with a stack.
 
@@ -139,5 +213,6 @@ def footprint(edges: DataFrame, threshold: int = 32) -> DataFrame:
     rows = F.array(F.struct(F.lit("array").alias("store"), (F.col("cap") * SLOT_BYTES).alias("bytes")),
                    F.struct(F.lit("presized").alias("store"), (F.col("m") * SLOT_BYTES).alias("bytes")),
                    F.struct(F.lit("tree").alias("store"), (F.col("m") * TREE_NODE_BYTES).alias("bytes")),
+                   F.struct(F.lit("balanced").alias("store"), (F.col("m") * BALANCED_NODE_BYTES).alias("bytes")),
                    F.struct(F.lit("hybrid").alias("store"), (F.col("low") * SLOT_BYTES + F.col("high") * TREE_NODE_BYTES).alias("bytes")))
     return sums.select(F.inline(rows))

@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dyngraph.sources.rmat import PRIME, STEP
+from dyngraph.sources.rmat import PRIME, STEP, lehmer
 
 PAIR = ["src", "dst"]
 
@@ -30,9 +30,9 @@ def from_events(events: DataFrame) -> DataFrame:
 
 
 def make_mix(edges: DataFrame, insert_share: float, salt: int = 7) -> DataFrame:
-    """Inserts of all edges, and for a hashed share of them a later delete of the same pair."""
-    h = F.pmod(F.xxhash64("eid", F.lit(salt)), F.lit(10_000))
-    share = int(round((1 / insert_share - 1) * 10_000))
+    """Inserts of all edges (integer eid), and for a hashed share of them a later delete of the same pair."""
+    h = lehmer(F.col("eid"), salt) % 10_000
+    share = int((1 / insert_share - 1) * 10_000)
     inserts = edges.select(F.struct(F.lit(0).alias("phase"), "eid").alias("seq"), F.lit(1).cast("tinyint").alias("op"), "src", "dst", "lam", "w")
     deletes = edges.filter(h < share).select(F.struct(F.lit(1).alias("phase"), "eid").alias("seq"), F.lit(-1).cast("tinyint").alias("op"), "src", "dst", "lam", "w")
     return inserts.unionByName(deletes)

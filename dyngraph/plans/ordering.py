@@ -15,7 +15,7 @@ def cuts(df: DataFrame, key: str, buckets: int) -> list:
     if buckets < 2:
         return []
     at = [i / buckets for i in range(1, buckets)]
-    found = df.filter(F.col(key).isNotNull()).agg(F.percentile_approx(key, at, 1000).alias("q")).first()["q"]
+    found = df.filter(F.col(key).isNotNull()).agg(F.percentile_approx(key, at, max(1000, 20 * buckets)).alias("q")).first()["q"]
     return sorted(set(found or []))
 
 
@@ -59,14 +59,14 @@ def successor(ids: DataFrame, key: str) -> DataFrame:
             .select(key, F.coalesce("__lead", "__after").alias("next")))
 
 
-def rank_within(df: DataFrame, keys: list[str], order: list[str], out: str, number: str) -> DataFrame:
+def rank_within(df: DataFrame, keys: list[str], order: list[str], out: str, number: str, like: DataFrame | None = None) -> DataFrame:
     """Adds ``out``: 0-based position of a row among the rows of its keys, by ``order``.
 
     ``number`` is a numeric column that leads the order.  Rows are ranked inside buckets of it and
     the buckets' counts are summed up per key, so a key with a third of all rows is ranked by as
-    many tasks as there are buckets.
+    many tasks as there are buckets.  ``like`` is a cheaper table to take the cut points from.
     """
-    points = cuts(df, number, buckets_for(df))
+    points = cuts(df if like is None else like, number, buckets_for(df))
     placed = df.withColumn("__b", bucket_of(number, points))
     counts = placed.groupBy(*keys, "__b").agg(F.count("*").alias("__n"))
     before = Window.partitionBy(*keys).orderBy("__b").rowsBetween(Window.unboundedPreceding, -1)

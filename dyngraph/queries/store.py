@@ -4,10 +4,11 @@ from pyspark.sql import functions as F
 
 from dyngraph.operators import compress, cost, stores
 from dyngraph.operators.stores import STORES, inserts_of
+from dyngraph.plans.durable import materialise
 from dyngraph.queries.base import MIX, TRADE, Area
 from dyngraph.queries.update import mix
 from dyngraph.sources import views
-from dyngraph.sources.rmat import lehmer
+from dyngraph.sources.rmat import lehmer, rmat
 
 area = Area()
 NUMBERED = """t AS (SELECT *, row_number() OVER (PARTITION BY src, dst ORDER BY l_shipdate, l_orderkey, l_linenumber, l_partkey, l_suppkey) AS j,
@@ -17,9 +18,9 @@ LIVE = "live AS (SELECT *, j > (count(*) FILTER (hit) OVER (PARTITION BY src, ds
 
 
 def summary(store):
-    """Slots and live neighbours of every vertex, with a checksum of what is alive."""
+    """Slots and live neighbours of every vertex with a checksum of what is alive, read from the store's own lists."""
     alive = F.when(F.col("live"), F.col("dst") * 31 + F.col("lam") * 17 + F.col("w"))
-    return store.log.groupBy("src").agg(F.count("*").alias("slots"), F.count_if("live").alias("live"), F.coalesce(F.sum(alive), F.lit(0)).alias("checksum"))
+    return store.flat().groupBy("src").agg(F.count("*").alias("slots"), F.count_if("live").alias("live"), F.coalesce(F.sum(alive), F.lit(0)).alias("checksum"))
 
 
 def deletes_of(edges):
@@ -30,9 +31,18 @@ def deletes_of(edges):
     return edges.filter(drawn).select(last.alias("seq"), F.lit(-1).cast("tinyint").alias("op"), "src", "dst", "lam", "w")
 
 
+LADDER = "CASE " + " ".join(f"WHEN {{c}} * {1 << r} >= deg THEN {r}" for r in range(24)) + " END"
+DEG = "d AS (SELECT src, count(*) AS deg FROM trade GROUP BY src)"
 BUILD = f"WITH {TRADE} SELECT src, count(*) AS slots, count(*) AS live, CAST(sum(dst * 31 + lam * 17 + w) AS BIGINT) AS checksum FROM trade GROUP BY src"
-GONE = f"""WITH {TRADE}, {NUMBERED}, {LIVE} SELECT src, {{slots}} AS slots, count(*) FILTER (live) AS live,
-CAST(coalesce(sum(dst * 31 + lam * 17 + w) FILTER (live), 0) AS BIGINT) AS checksum FROM live GROUP BY src {{having}}"""
+SUMS = "count(*) FILTER (live) AS live, CAST(coalesce(sum(dst * 31 + lam * 17 + w) FILTER (live), 0) AS BIGINT) AS checksum"
+GONE = f"WITH {TRADE}, {NUMBERED}, {LIVE} SELECT src, {{slots}} AS slots, {SUMS} FROM live GROUP BY src {{having}}"
+TREE_SLOTS = dict(slots="count(*) FILTER (live)", having="HAVING count(*) FILTER (live) > 0")
+# a vertex above the threshold after the build is a tree, which keeps no dead slots
+HYBRID_SLOTS = dict(slots="CASE WHEN count(*) > 32 THEN count(*) FILTER (live) ELSE count(*) END", having="HAVING NOT (count(*) > 32 AND count(*) FILTER (live) = 0)")
+MIXED = f"""WITH {MIX}, q AS (SELECT src, dst, list(struct_pack(op := op, seq := seq) ORDER BY seq) AS ops FROM mix GROUP BY src, dst),
+sim AS (SELECT src, list_reduce(list_prepend(CAST([] AS BIGINT[]), list_transform(ops, lambda o: [CASE WHEN o.op = 1 THEN o.seq ELSE CAST(-1 AS BIGINT) END])),
+  lambda held, o: CASE WHEN o[1] >= 0 THEN list_append(held, o[1]) ELSE held[2:] END) AS held FROM q)
+SELECT src, CAST(sum(len(held)) AS BIGINT) AS live, CAST(sum(list_sum(held)) AS BIGINT) AS seqs FROM sim WHERE len(held) > 0 GROUP BY src"""
 
 
 def _register():
@@ -42,11 +52,21 @@ def _register():
 
         def delete(spark, sf, make=make):
             edges = views.trade(spark, sf)
-            return summary(make().build(inserts_of(edges).unionByName(deletes_of(edges))))
+            return summary(make().build(inserts_of(edges)).save("store").apply(deletes_of(edges)))
+
+        def mixed(spark, sf, make=make):
+            """The stream of three inserts to a delete in four batches, each on the store that the last one left."""
+            ops = materialise(mix(spark, sf), "mix")
+            last = ops.agg(F.max("seq")).first()[0]
+            store, cuts = make(order="seq"), [last * i // 4 for i in range(1, 4)]
+            for lo, hi in zip([-1, *cuts], [*cuts, last]):
+                store = store.apply(ops.filter(F.col("seq").between(lo + 1, hi))).save("store")
+            return store.edges().groupBy("src").agg(F.count("*").alias("live"), F.sum("seq").alias("seqs"))
 
         area.add(BUILD, f"store_{kind}_build")(build)
-        tree = kind == "tree"
-        area.add(GONE.format(slots="count(*) FILTER (live)" if tree else "count(*)", having="HAVING count(*) FILTER (live) > 0" if tree else ""), f"store_{kind}_delete")(delete)
+        form = {"tree": TREE_SLOTS, "hybrid": HYBRID_SLOTS}.get(kind, dict(slots="count(*)", having=""))
+        area.add(GONE.format(**form), f"store_{kind}_delete")(delete)
+        area.add(MIXED, f"store_{kind}_mix")(mixed)
 
 
 _register()
@@ -62,8 +82,41 @@ def store_array_layout(spark, sf):
 
 @area.add(f"WITH {TRADE} SELECT src, count(*) AS n, CAST(sum(dst) AS BIGINT) AS dsts FROM trade GROUP BY src")
 def store_edge_sharded_merge(spark, sf):
+    """Pieces of hubs put together again, by segments."""
     rows = stores.EdgeShardedStore().build(inserts_of(views.trade(spark, sf))).merge()
-    return rows.select("src", F.size("slots").cast("bigint").alias("n"), F.aggregate(F.transform("slots", lambda s: s["dst"]), F.lit(0).cast("bigint"), lambda a, b: a + b).alias("dsts"))
+    each = F.aggregate(F.transform("slots", lambda s: s["dst"]), F.lit(0).cast("bigint"), lambda a, b: a + b)
+    return rows.groupBy("src").agg(F.sum("used").cast("bigint").alias("n"), F.sum(each).alias("dsts"))
+
+
+@area.add(f"""WITH {TRADE}, d AS (SELECT src, count(*) AS n FROM trade GROUP BY src) SELECT src, coalesce(CAST(sum(n) OVER (ORDER BY src ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS BIGINT), 0) AS start, n AS size FROM d""")
+def store_presized_index(spark, sf):
+    """First address and size of every vertex in the slab, counted before anything is placed."""
+    return stores.PresizedStore().build(inserts_of(views.trade(spark, sf))).index.select("src", "start", "size")
+
+
+@area.add(f"""WITH {TRADE}, {DEG}, s AS (SELECT src, 2 * deg AS deg FROM d) SELECT src, deg, CASE WHEN deg > 32 THEN 'tree' ELSE 'array' END AS form FROM s""")
+def store_hybrid_regrown(spark, sf):
+    """Forms after every edge was inserted twice, in two batches: arrays that grew past the threshold are trees."""
+    edges = views.trade(spark, sf)
+    store = stores.HybridStore().build(inserts_of(edges)).save("store").apply(inserts_of(edges))
+    return store.routes().select(F.col("vid").alias("src"), "deg", "form")
+
+
+@area.add()
+def store_work(spark, sf):
+    """(graph, phase, store, updates, touched): slots written, copied and scanned, or nodes visited, by the inserts and then the deletes.
+
+    On the trade graph and on a recursive-matrix graph of 2**12 vertices with ten edges a vertex.
+    """
+    e = rmat(spark, 12, 10 << 12)
+    drawn = e.filter(lehmer(F.col("eid"), 3) % 1000 < 75).select((F.col("eid") + (1 << 40)).alias("seq"), F.lit(-1).cast("tinyint").alias("op"), "src", "dst", "lam", "w")
+    t = views.trade(spark, sf)
+    graphs = {"rmat": (inserts_of(e), drawn, "seq"), "trade": (inserts_of(t), deletes_of(t), "lam")}
+    out = None
+    for name, (ins, dels, order) in graphs.items():
+        rows = cost.store_work(ins, dels, order).select(F.lit(name).alias("graph"), "phase", "store", "updates", "touched")
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 @area.add(BUILD)
@@ -107,10 +160,6 @@ def store_csr(spark, sf):
     return stores.csr(views.trade(spark, sf)).select("vid", "start", "deg")
 
 
-LADDER = "CASE " + " ".join(f"WHEN {{c}} * {1 << r} >= deg THEN {r}" for r in range(24)) + " END"
-DEG = "d AS (SELECT src, count(*) AS deg FROM trade GROUP BY src)"
-
-
 def _ladder(policies):
     return f"""WITH {TRADE}, {DEG}, p(policy, cap0) AS (VALUES {policies}),
 r AS (SELECT policy, cap0, deg, {LADDER.format(c='cap0')} AS r FROM d, p)
@@ -165,6 +214,18 @@ def cost_hybrid_sweep(spark, sf):
     return cost.hybrid_cost(views.trade(spark, sf), [8, 16, 32, 64, 128])
 
 
+@area.add(f"""WITH {TRADE}, {DEG}, c AS (SELECT deg, 16 * (1 << {LADDER.format(c='16')}) AS cap FROM d)
+SELECT CAST(size AS BIGINT) AS chunk, CAST(ceil(sum(cap) / size) AS BIGINT) AS chunks, CAST(ceil(sum(cap) / size) * size - sum(cap) AS BIGINT) AS spare FROM c, (VALUES (1024), (4096), (16384)) s(size) GROUP BY size""")
+def cost_chunks(spark, sf):
+    return cost.chunks(views.trade(spark, sf), [1024, 4096, 16384])
+
+
+@area.add(f"""WITH {TRADE}, {DEG}, x AS (SELECT deg, CAST(length(bin(deg)) AS BIGINT) AS lg FROM d)
+SELECT CAST(sum(deg * lg) AS BIGINT) AS balanced_visits, max(lg) AS balanced_height, CAST(sum(deg * ((deg + 1) // 2)) AS BIGINT) AS array_scans FROM x""")
+def cost_balanced(spark, sf):
+    return cost.balanced(views.trade(spark, sf))
+
+
 @area.add(f"WITH {MIX}, c AS (SELECT count(*) AS k FROM mix) SELECT CAST(w AS BIGINT) AS workers, CAST(w * k AS BIGINT) AS reads FROM c, (VALUES (1), (2), (4), (8), (64)) p(w)")
 def cost_read_all(spark, sf):
     k = mix(spark, sf).agg(F.count("*").alias("k"))
@@ -179,7 +240,7 @@ def cost_imbalance(spark, sf):
 
 @area.add(f"""WITH {TRADE}, {DEG}, c AS (SELECT deg, 16 * (1 << {LADDER.format(c='16')}) AS cap FROM d)
 SELECT 'array' AS store, CAST(sum(cap) * 16 AS BIGINT) AS bytes FROM c UNION ALL SELECT 'presized', CAST(sum(deg) * 16 AS BIGINT) FROM c UNION ALL SELECT 'tree', CAST(sum(deg) * 48 AS BIGINT) FROM c
-UNION ALL SELECT 'hybrid', CAST(sum(CASE WHEN deg <= 32 THEN cap * 16 ELSE deg * 48 END) AS BIGINT) FROM c""")
+UNION ALL SELECT 'balanced', CAST(sum(deg) * 40 AS BIGINT) FROM c UNION ALL SELECT 'hybrid', CAST(sum(CASE WHEN deg <= 32 THEN cap * 16 ELSE deg * 48 END) AS BIGINT) FROM c""")
 def cost_footprint(spark, sf):
     return cost.footprint(views.trade(spark, sf))
 

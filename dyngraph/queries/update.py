@@ -78,4 +78,22 @@ def update_shuffle_invariance(spark, sf):
     return a.crossJoin(ArrayStore().build(U.shuffle_updates(plain, 8)).edges().agg(F.count("*").alias("shuffled")))
 
 
+@area.add(f"""WITH {TRADE}, v AS (SELECT src AS vid, min(lam) AS born FROM trade GROUP BY src), n AS (SELECT c_custkey * 4 AS vid, c_nationkey AS born FROM customer)
+SELECT coalesce(v.vid, n.vid) AS vid, CAST(least(coalesce(v.born, n.born), coalesce(n.born, v.born)) AS BIGINT) AS born FROM v FULL JOIN n ON v.vid = n.vid""")
+def update_vertex_insert(spark, sf):
+    """All customers join the vertices met in trade, each with its least moment."""
+    known = views.trade(spark, sf).groupBy(F.col("src").alias("vid")).agg(F.min("lam").alias("born"))
+    new = views.table(spark, sf, "customer").select((F.col("c_custkey") * 4).alias("vid"), F.col("c_nationkey").cast("bigint").alias("born"))
+    return U.apply_vertex_inserts(known, new)
+
+
+@area.add(f"""WITH {ENGAGE}, d AS (SELECT src, dst, count(*) AS n FROM engage GROUP BY ALL),
+h AS (SELECT src, dst, count(*) AS gone FROM engage WHERE (((eid * 2654435 + 7) % 2147483647) * 48271 % 2147483647) % 10000 < 3333 GROUP BY ALL)
+SELECT src, dst, n - coalesce(gone, 0) AS live FROM d LEFT JOIN h USING (src, dst) WHERE n > coalesce(gone, 0)""")
+def update_make_mix(spark, sf):
+    """Live edges after all events were inserted and a hashed third of them deleted: three inserts to a delete."""
+    left = U.replay(U.make_mix(views.engage(spark, sf), 0.75), "fifo")
+    return left.groupBy("src", "dst").agg(F.count("*").alias("live"))
+
+
 QUERIES, ORACLE = area.queries, area.oracle
