@@ -1 +1 @@
-"""See the package README section of the same name."""
+"""Update streams and the stores they maintain."""

@@ -12,16 +12,31 @@ from pyspark.sql import functions as F
 from dyngraph.model import vid
 from dyngraph.operators.updates import replay
 from dyngraph.plans.lake import EdgeLake
+from dyngraph.plans.ordering import bucket_of, cuts
 from dyngraph.sources.views import item_of
 
 EVENT_SCHEMA = "event_id BIGINT, ts TIMESTAMP_NTZ, user_id BIGINT, event_type STRING, value DOUBLE, props STRING"
 MIX_PRIME, MIX_STEP = 2147483647, 48271
 
 
-def events(spark: SparkSession, path: str, files_per_trigger: int = 1, watermark: str = "2 days") -> DataFrame:
-    """Event files as a stream with event time; repeated events within the watermark go."""
+def events(spark: SparkSession, path: str, files_per_trigger: int = 1, watermark: str | None = "2 days") -> DataFrame:
+    """Event files as a stream with event time; repeated events within the watermark go.
+
+    Rows later than the watermark are dropped by stateful operators.  ``watermark=None`` leaves every
+    row in: for logs that ``seq`` orders, and for ``split_late``, which keeps late rows aside.
+    """
     raw = spark.readStream.schema(EVENT_SCHEMA).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
-    return raw.withColumn("at", F.col("ts").cast("timestamp")).withWatermark("at", watermark).dropDuplicatesWithinWatermark(["event_id"])
+    timed = raw.withColumn("at", F.col("ts").cast("timestamp"))
+    return timed if watermark is None else timed.withWatermark("at", watermark).dropDuplicatesWithinWatermark(["event_id"])
+
+
+def lay_out(rows: DataFrame, path: str, order: str, files: int = 4) -> str:
+    """Writes a table as ``files`` files one after another, so that a file source, which goes by
+    modification time, reads them in ascending ``order``."""
+    points = cuts(rows, order, files)
+    for part in range(len(points) + 1):
+        rows.filter(bucket_of(order, points) == part).coalesce(1).sortWithinPartitions(order).write.mode("append").parquet(path)
+    return path
 
 
 def contacts(stream: DataFrame) -> DataFrame:
@@ -90,26 +105,57 @@ def op_of(stream: DataFrame) -> DataFrame:
                                    F.unix_seconds("at").alias("lam"), F.lit(1).cast("bigint").alias("w"))
 
 
+def split_late(stream: DataFrame, target: str, late: str, clocks: str, checkpoint: str, delay: str = "2 days") -> None:
+    """Late-data policy: rows within ``delay`` of the greatest time of earlier batches go to ``target``, others to ``late``.
+
+    Nothing is lost: the two tables together are the stream.  Folders are named by the batch, so a
+    batch that is tried again replaces its own; ``clocks`` keeps the greatest time met up to each batch.
+    """
+    def keep(batch: DataFrame, number: int) -> None:
+        spark = batch.sparkSession
+        before = spark.read.parquet(f"{clocks}/b={number - 1}").first()["clock"] if number else None
+        on_time = F.lit(True) if before is None else F.coalesce(F.col("at") >= F.lit(before) - F.expr(f"interval {delay}"), F.lit(False))
+        batch.filter(on_time).write.mode("overwrite").parquet(f"{target}/b={number}")
+        batch.filter(~on_time).write.mode("overwrite").parquet(f"{late}/b={number}")
+        now = batch.agg(F.greatest(F.max("at"), F.lit(before).cast("timestamp")).alias("clock"))
+        now.coalesce(1).write.mode("overwrite").parquet(f"{clocks}/b={number}")
+
+    stream.writeStream.foreachBatch(keep).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def upsert(stream: DataFrame, target: str, checkpoint: str) -> None:
+    """Update-mode rows of a stream as one folder a batch; ``latest`` reads the newest row of every key."""
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.withColumn("batch", F.lit(number)).write.mode("overwrite").parquet(f"{target}/b={number}")
+
+    stream.writeStream.outputMode("update").foreachBatch(keep).option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+
+
+def latest(spark: SparkSession, target: str, keys: list[str]) -> DataFrame:
+    """Newest row of every key of an upserted table."""
+    rows = spark.read.option("recursiveFileLookup", "true").parquet(target)
+    rest = [c for c in rows.columns if c not in keys and c != "batch"]
+    return rows.groupBy(*keys).agg(F.max_by(F.struct(*rest), "batch").alias("r")).select(*keys, "r.*")
+
+
 def maintain(updates: DataFrame, lake: EdgeLake, checkpoint: str, after: Callable[[DataFrame, int], None] | None = None):
-    """foreachBatch: adds a micro-batch to the update log and publishes the live edges as a version.
+    """foreachBatch: appends a micro-batch to the update log as a delta and compacts now and then.
 
-    Batch n only reads version n - 1, so a batch that is tried again gives the same version.
+    The log is ordered by ``seq``, so late and repeated rows do no harm and no watermark is set.  Delta n
+    is the batch n, so a batch that is tried again gives the same log.
     """
     def apply(batch: DataFrame, number: int) -> None:
-        before = [v for v in lake.versions() if v <= number]
-        log = batch.select("seq", "op", "src", "dst", "lam", "w")
-        if before:
-            log = lake.read(before[-1]).unionByName(log)
-        lake.publish(log, number + 1, label_bucket=86_400 * 30)  # labels are seconds: a folder a month
+        lake.append(batch.select("seq", "op", "src", "dst", "lam", "w"), number)
+        lake.compact(label_bucket=86_400 * 30)  # labels are seconds: a folder a month
         if after:
-            after(lake.read(number + 1), number)
+            after(lake.log(), number)
 
     return updates.writeStream.foreachBatch(apply).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
 def state_of(lake: EdgeLake) -> DataFrame:
-    """Live edges from the latest log version; ``seq`` makes late and split batches harmless."""
-    return replay(lake.read().dropDuplicates(["seq"]), "fifo")
+    """Live edges from the log; ``seq`` makes late, repeated and split batches harmless."""
+    return replay(lake.log().dropDuplicates(["seq"]), "fifo")
 
 
 def drain(stream: DataFrame, target: str, checkpoint: str, mode: str = "append") -> None:
