@@ -1 +1 @@
-"""See the package README section of the same name."""
+"""Graph methods: updates, stores, cost counters, subgraphs, traversal, forest, temporal paths, centrality."""

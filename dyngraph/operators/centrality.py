@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dyngraph.operators.temporal import states, summary
+from dyngraph.operators.temporal import contacts_by_source, states, summary
 from dyngraph.operators.traverse import bfs, union_all
-from dyngraph.plans.durable import materialise
+from dyngraph.plans.durable import counted, materialise, partitioned, tidy
+from dyngraph.plans.ordering import running_start
 from dyngraph.sources.rmat import lehmer
 
 
@@ -16,6 +17,14 @@ def sample_sources(vertices: DataFrame, k: int, seed: int = 7) -> DataFrame:
     return vertices.select("vid").distinct().orderBy(lehmer(F.col("vid"), seed), "vid").limit(k)
 
 
+def _bounded(vertices: DataFrame, max_exact: int) -> int:
+    """Number of vertices; exact scores of all pairs are refused above ``max_exact``."""
+    n = vertices.select("vid").distinct().count()
+    if n > max_exact:
+        raise ValueError(f"exact scores of {n} vertices; sample sources or raise max_exact")
+    return n
+
+
 def _backward(levels: list[DataFrame], hops: DataFrame, steps: DataFrame, follows: str, stress: bool, name: str) -> list[DataFrame]:
     """Credits per state, from the last level to the first.
 
@@ -50,6 +59,7 @@ def _full(score: DataFrame, vertices: DataFrame) -> DataFrame:
     return vertices.select("vid").distinct().join(score, "vid", "left").select("vid", F.coalesce("score", F.lit(0.0)).alias("score"))
 
 
+@tidy
 def temporal_betweenness(arcs: DataFrame, vertices: DataFrame, sources: int | None = None, seed: int = 7, stress: bool = False,
                          source_batch: int | None = None, max_exact: int = 100_000, name: str = "tbc") -> DataFrame:
     """(vid, score): exact from all vertices, or from ``sources`` sampled ones, scaled by n / k.
@@ -57,17 +67,15 @@ def temporal_betweenness(arcs: DataFrame, vertices: DataFrame, sources: int | No
     ``source_batch`` bounds how many roots share a round.  Exact runs above ``max_exact`` vertices
     are refused: states grow with the number of roots.
     """
-    n = vertices.select("vid").distinct().count()
-    if sources is None and n > max_exact:
-        raise ValueError(f"exact scores of {n} vertices; sample sources or raise max_exact")
+    n = _bounded(vertices, max_exact) if sources is None else vertices.select("vid").distinct().count()
     roots = materialise(vertices.select("vid").distinct() if sources is None else sample_sources(vertices, sources, seed), f"{name}-roots")
     used = n if sources is None else min(sources, n)
-    steps = materialise(arcs.filter("src <> dst").groupBy("src", "dst", F.col("lam").alias("next")).agg(F.count("*").cast("double").alias("times")).repartition("src"), f"{name}-arcs")
+    steps = contacts_by_source(arcs, name)
     parts = -(-used // source_batch) if source_batch else 1
     scores = []
     for part in range(parts):
         own = roots if parts == 1 else roots.filter(F.pmod(lehmer(F.col("vid"), 99), F.lit(parts)) == part)
-        levels = states(arcs, own, name=name)
+        levels = states(arcs, own, steps=steps, name=name)
         hops = materialise(summary(levels), f"{name}-hops")
         scores.append(_score(_backward(levels, hops, steps, "next > lam", stress, name), n / max(1, used)))
     total = union_all(scores).groupBy("vid").agg(F.sum("score").alias("score"))
@@ -75,44 +83,48 @@ def temporal_betweenness(arcs: DataFrame, vertices: DataFrame, sources: int | No
 
 
 def _static_levels(arcs: DataFrame, roots: DataFrame, name: str) -> tuple[list[DataFrame], DataFrame]:
-    steps = materialise(arcs.filter("src <> dst").select("src", "dst").distinct().repartition("src"), f"{name}-arcs")
-    front = materialise(roots.select(F.col("vid").alias("root"), "vid").distinct().select(
+    steps = partitioned(arcs.filter("src <> dst").select("src", "dst").distinct().select(
+        "src", "dst", F.lit(0).cast("bigint").alias("next"), F.lit(1.0).alias("times")), "src", f"{name}-arcs")
+    front, size = counted(roots.select(F.col("vid").alias("root"), "vid").distinct().select(
         "root", "vid", F.lit(0).cast("bigint").alias("lam"), F.lit(0).alias("level"), F.lit(1.0).alias("sigma")), f"{name}-0")
     out, level = [front], 0
-    while True:
+    while size:
         level += 1
         seen = union_all(out).select("root", "vid")
         met = front.join(steps, front["vid"] == steps["src"]).groupBy("root", F.col("dst").alias("vid")).agg(F.sum("sigma").alias("sigma"))
-        new = materialise(met.join(seen, ["root", "vid"], "left_anti").select(
+        front, size = counted(met.join(seen, ["root", "vid"], "left_anti").select(
             "root", "vid", F.lit(0).cast("bigint").alias("lam"), F.lit(level).alias("level"), "sigma"), f"{name}-{level}")
-        if new.isEmpty():
-            return out, steps
-        out.append(new)
-        front = new
+        if size:
+            out.append(front)
+    return out, steps
 
 
-def betweenness(arcs: DataFrame, vertices: DataFrame, sources: int | None = None, seed: int = 7, stress: bool = False, name: str = "bc") -> DataFrame:
+@tidy
+def betweenness(arcs: DataFrame, vertices: DataFrame, sources: int | None = None, seed: int = 7, stress: bool = False,
+                max_exact: int = 100_000, name: str = "bc") -> DataFrame:
     """(vid, score): labels are ignored; ordered pairs; parallel edges count once."""
-    n = vertices.select("vid").distinct().count()
+    n = _bounded(vertices, max_exact) if sources is None else vertices.select("vid").distinct().count()
     roots = vertices if sources is None else sample_sources(vertices, sources, seed)
     levels, steps = _static_levels(arcs, roots, name)
     hops = materialise(summary(levels), f"{name}-hops")
-    s = steps.select("src", "dst", F.lit(0).cast("bigint").alias("next"), F.lit(1.0).alias("times"))
-    credits = _backward(levels, hops, s, "true", stress, name)
+    credits = _backward(levels, hops, steps, "true", stress, name)
     return _full(_score(credits, n / max(1, min(sources or n, n))), vertices)
 
 
-def edge_betweenness(arcs: DataFrame, vertices: DataFrame, name: str = "ebc") -> DataFrame:
+@tidy
+def edge_betweenness(arcs: DataFrame, vertices: DataFrame, max_exact: int = 100_000, name: str = "ebc") -> DataFrame:
     """(src, dst, score): share of ordered pairs' shortest paths that use an arc."""
+    _bounded(vertices, max_exact)
     levels, steps = _static_levels(arcs, vertices, name)
     hops = materialise(summary(levels), f"{name}-hops")
-    s = steps.select("src", "dst", F.lit(0).cast("bigint").alias("next"), F.lit(1.0).alias("times"))
-    credits = list(reversed(_backward(levels, hops, s, "true", False, name)))
+    credits = list(reversed(_backward(levels, hops, steps, "true", False, name)))
     parts = []
     for here, there in zip(credits, credits[1:]):
         nxt = there.select("root", F.col("vid").alias("dst"), (F.col("here") + F.col("on")).alias("c"))
         left = here.select("root", "vid", "sigma")
         parts.append(left.join(steps, left["vid"] == steps["src"]).join(nxt, ["root", "dst"]).select("src", "dst", (F.col("sigma") * F.col("c")).alias("score")))
+    if not parts:
+        return steps.select("src", "dst", F.lit(0.0).alias("score")).limit(0)
     return union_all(parts).groupBy("src", "dst").agg(F.sum("score").alias("score"))
 
 
@@ -120,8 +132,10 @@ def stress(arcs: DataFrame, vertices: DataFrame, temporal: bool = False) -> Data
     return temporal_betweenness(arcs, vertices, stress=True, name="tstress") if temporal else betweenness(arcs, vertices, stress=True, name="stress")
 
 
-def closeness(arcs: DataFrame, vertices: DataFrame, temporal: bool = False) -> DataFrame:
+@tidy
+def closeness(arcs: DataFrame, vertices: DataFrame, temporal: bool = False, max_exact: int = 100_000) -> DataFrame:
     """(vid, reached, total, score): 1 / sum of distances to what a vertex reaches."""
+    _bounded(vertices, max_exact)
     if temporal:
         d = summary(states(arcs, vertices, name="tclose")).select(F.col("s").alias("vid"), "hops")
     else:
@@ -169,12 +183,18 @@ def diameter_estimate(arcs: DataFrame, vertices: DataFrame, k: int = 16, seed: i
     return found.agg(F.countDistinct("root").alias("sources"), F.count("*").alias("reached"), F.max("level").cast("bigint").alias("levels"))
 
 
+def ranks(scores: DataFrame, score: str, out: str) -> DataFrame:
+    """Adds ``out``: 1 + the number of rows with a greater score; ranges of scores are counted, no task sees all rows."""
+    held = scores.groupBy(F.col(score).alias("__v")).agg(F.count("*").alias("__n")).withColumn("__down", -F.col("__v"))
+    placed = running_start(held, "__down", "__n", "__before").select("__v", (F.col("__before") + 1).alias(out))
+    return scores.join(placed, F.col(score) == F.col("__v")).drop("__v")
+
+
 def compare(approx: DataFrame, exact: DataFrame, top: int = 10) -> DataFrame:
     """(rmse, max_error, overlap, rank_correlation) of two score tables (vid, score)."""
-    from pyspark.sql import Window
-    both = exact.select("vid", F.col("score").alias("x")).join(approx.select("vid", F.col("score").alias("y")), "vid", "left").fillna(0.0)
-    tops = lambda df: df.orderBy(F.col("score").desc(), "vid").limit(top).select("vid")
-    shared = tops(exact).join(tops(approx), "vid", "left_semi").agg(F.count("*").alias("overlap"))
-    ranked = both.withColumn("rx", F.rank().over(Window.orderBy(F.col("x").desc()))).withColumn("ry", F.rank().over(Window.orderBy(F.col("y").desc())))
+    both = materialise(exact.select("vid", F.col("score").alias("x")).join(approx.select("vid", F.col("score").alias("y")), "vid", "left").fillna(0.0), "compare")
+    tops = lambda column: both.orderBy(F.col(column).desc(), "vid").limit(top).select("vid")
+    shared = tops("x").join(tops("y"), "vid", "left_semi").agg(F.count("*").alias("overlap"))
+    ranked = ranks(ranks(both, "x", "rx"), "y", "ry")
     errors = ranked.agg(F.sqrt(F.avg(F.pow(F.col("x") - F.col("y"), 2))).alias("rmse"), F.max(F.abs(F.col("x") - F.col("y"))).alias("max_error"), F.corr("rx", "ry").alias("rank_correlation"))
     return errors.crossJoin(shared)

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dyngraph.operators.traverse import union_all
-from dyngraph.plans.durable import forget, materialise
+from dyngraph.plans.durable import counted, materialise, partitioned, tidy
 
 
 def _next(rule: str, max_gap: int | None) -> str:
@@ -26,21 +26,27 @@ def _next(rule: str, max_gap: int | None) -> str:
     raise ValueError("rule is 'increasing', 'nondecreasing' or 'window'")
 
 
+def contacts_by_source(arcs: DataFrame, name: str, count: str = "double") -> DataFrame:
+    """(src, dst, next, times): distinct labels of arcs with their number, written in buckets of src."""
+    return partitioned(arcs.filter("src <> dst").groupBy("src", "dst", F.col("lam").alias("next")).agg(F.count("*").cast(count).alias("times")), "src", f"{name}-arcs")
+
+
 def states(arcs: DataFrame, sources: DataFrame, rule: str = "increasing", max_gap: int | None = None, exact_counts: bool = False,
-           name: str = "states") -> list[DataFrame]:
+           steps: DataFrame | None = None, name: str = "states") -> list[DataFrame]:
     """Forward phase: one table (root, vid, lam, level, sigma) per level.
 
     Under ``window`` (bounded waiting) an earlier arrival does not open everything a later one
     does, so only equal states are dropped.  Counts are DOUBLE, or DECIMAL(38,0) if exact.
+    ``steps`` may hand in the arcs of ``contacts_by_source``.
     """
     step_rule = _next(rule, max_gap)
     count = "decimal(38,0)" if exact_counts else "double"
-    steps = materialise(arcs.filter("src <> dst").groupBy("src", "dst", F.col("lam").alias("next")).agg(F.count("*").cast(count).alias("times")).repartition("src"), f"{name}-arcs")
-    front = materialise(sources.select(F.col("vid").alias("root"), "vid").distinct().select(
+    steps = contacts_by_source(arcs, name, count) if steps is None else steps
+    front, size = counted(sources.select(F.col("vid").alias("root"), "vid").distinct().select(
         "root", "vid", F.lit(-1).cast("bigint").alias("lam"), F.lit(0).alias("level"), F.lit(1).cast(count).alias("sigma")), f"{name}-0")
     best = front.select("root", "vid", F.col("lam").alias("least"))
     out, level = [front], 0
-    while True:
+    while size:
         level += 1
         met = front.join(steps, front["vid"] == steps["src"]).filter(step_rule).groupBy("root", F.col("dst").alias("vid"), F.col("next").alias("lam")).agg(
             F.sum(F.col("sigma") * F.col("times")).cast(count).alias("sigma"))
@@ -49,15 +55,14 @@ def states(arcs: DataFrame, sources: DataFrame, rule: str = "increasing", max_ga
             kept = met.join(old, ["root", "vid", "lam"], "left_anti").filter("root <> vid")
         else:
             kept = met.join(best, ["root", "vid"], "left").filter("least is null or lam < least")
-        new = materialise(kept.select("root", "vid", "lam", F.lit(level).alias("level"), "sigma"), f"{name}-{level}")
-        if new.isEmpty():
-            forget(new)
-            return out
+        front, size = counted(kept.select("root", "vid", "lam", F.lit(level).alias("level"), "sigma"), f"{name}-{level}")
+        if not size:
+            break
         if rule != "window":
-            gain = new.groupBy("root", "vid").agg(F.min("lam").alias("new"))
+            gain = front.groupBy("root", "vid").agg(F.min("lam").alias("new"))
             best = materialise(best.join(gain, ["root", "vid"], "full_outer").select("root", "vid", F.least("least", "new").alias("least")), f"{name}-best")
-        out.append(new)
-        front = new
+        out.append(front)
+    return out
 
 
 def summary(levels: list[DataFrame]) -> DataFrame:
@@ -68,8 +73,14 @@ def summary(levels: list[DataFrame]) -> DataFrame:
         F.col("root").alias("s"), F.col("vid").alias("t"), F.col("x.level").cast("bigint").alias("hops"), F.col("x.sigma").alias("sigma"))
 
 
-def temporal_sssp(arcs: DataFrame, sources: DataFrame, method: str = "state", keep: str = "min", **rules) -> DataFrame:
-    """(s, t, hops, sigma); ``method='vertex'`` keeps one label per vertex (cheaper, may miss paths)."""
+@tidy
+def temporal_sssp(arcs: DataFrame, sources: DataFrame, method: str = "state", keep: str = "min", max_sources: int = 100_000, **rules) -> DataFrame:
+    """(s, t, hops, sigma); ``method='vertex'`` keeps one label per vertex (cheaper, may miss paths).
+
+    A row per reached pair is the result, so more than ``max_sources`` sources are refused.
+    """
+    if len(sources.limit(max_sources + 1).select("vid").take(max_sources + 1)) > max_sources:
+        raise ValueError(f"more than {max_sources} sources; take fewer or raise max_sources")
     if method == "state":
         return summary(states(arcs, sources, **rules))
     if method != "vertex":
@@ -80,21 +91,20 @@ def temporal_sssp(arcs: DataFrame, sources: DataFrame, method: str = "state", ke
 def vertex_rule(arcs: DataFrame, sources: DataFrame, keep: str = "min", name: str = "vertex") -> list[DataFrame]:
     """Level-synchronous search that gives a newly met vertex one label, its least or greatest."""
     pick = F.min("lam") if keep == "min" else F.max("lam")
-    steps = materialise(arcs.filter("src <> dst").groupBy("src", "dst", F.col("lam").alias("next")).agg(F.count("*").cast("double").alias("times")).repartition("src"), f"{name}-arcs")
-    front = materialise(sources.select(F.col("vid").alias("root"), "vid").distinct().select(
+    steps = contacts_by_source(arcs, name)
+    front, size = counted(sources.select(F.col("vid").alias("root"), "vid").distinct().select(
         "root", "vid", F.lit(-1).cast("bigint").alias("lam"), F.lit(0).alias("level"), F.lit(1.0).alias("sigma")), f"{name}-0")
     out, level = [front], 0
-    while True:
+    while size:
         level += 1
         seen = union_all(out).select("root", "vid").distinct()
         met = front.join(steps, front["vid"] == steps["src"]).filter("next > lam").select(
             "root", F.col("dst").alias("vid"), F.col("next").alias("lam"), (F.col("sigma") * F.col("times")).alias("sigma"))
-        new = materialise(met.join(seen, ["root", "vid"], "left_anti").groupBy("root", "vid").agg(pick.alias("lam"), F.sum("sigma").alias("sigma")).select(
+        front, size = counted(met.join(seen, ["root", "vid"], "left_anti").groupBy("root", "vid").agg(pick.alias("lam"), F.sum("sigma").alias("sigma")).select(
             "root", "vid", "lam", F.lit(level).alias("level"), "sigma"), f"{name}-{level}")
-        if new.isEmpty():
-            return out
-        out.append(new)
-        front = new
+        if size:
+            out.append(front)
+    return out
 
 
 def range_paths(arcs: DataFrame, sources: DataFrame, lo, hi) -> DataFrame:

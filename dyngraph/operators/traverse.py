@@ -1,7 +1,8 @@
 """Level-synchronous traversal (K11, K12, K13) as one join and one aggregation a level.
 
-Only the frontier moves: arcs are exchanged on their source once, written, and read by every
-level; the frontier is deduplicated before it meets what was visited.
+Only the frontier moves: arcs are exchanged on their source once and written in buckets of it, so
+that the join of a level exchanges the frontier alone; the frontier is deduplicated before it
+meets what was visited.
 """
 
 from __future__ import annotations
@@ -9,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dyngraph.plans.durable import forget, materialise
+from dyngraph.plans.durable import counted, materialise, partitioned, tidy
 
 
 def union_all(parts: list[DataFrame]) -> DataFrame:
@@ -36,33 +37,52 @@ def salted_step(frontier: DataFrame, arcs: DataFrame, hub_threshold: int, salt:
     return high.unionByName(low)
 
 
+@tidy
 def bfs(arcs: DataFrame, sources: DataFrame, max_level: int | None = None, where: str | None = None,
-        hub_threshold: int | None = None, salt: int = 16, symmetric: bool = False, name: str = "bfs") -> DataFrame:
+        hub_threshold: int | None = None, salt: int = 16, symmetric: bool = False, direction: str = "push", name: str = "bfs") -> DataFrame:
     """arcs (src, dst, ...), sources (vid) -> (root, vid, level, parent).
 
     All sources share the rounds.  ``where`` is tested on arcs while they are traversed (no copy of
-    the graph).  With ``symmetric`` arcs only the last two levels can be met again.  The parent is the least neighbour on the previous level; sources have none.
+    the graph).  With ``symmetric`` arcs only the last two levels can be met again.  The parent is the
+    least neighbour on the previous level; sources have none.  ``direction='pull'`` lets the
+    vertices that are not yet met look for a neighbour on the frontier, ``'auto'`` does so while the
+    frontier is more than half of what is left; both need symmetric arcs and a single source.
     """
-    steps = (arcs.filter(where) if where else arcs).select("src", "dst").distinct()
-    steps = materialise(steps.repartition("src"), f"{name}-arcs")
-    front = materialise(sources.select(F.col("vid").alias("root"), "vid").distinct().select(
+    if direction not in ("push", "pull", "auto"):
+        raise ValueError("direction is 'push', 'pull' or 'auto'")
+    if direction != "push" and not symmetric:
+        raise ValueError("pulling reads arcs backwards, so they must be symmetric")
+    steps = partitioned((arcs.filter(where) if where else arcs).select("src", "dst").distinct(), "src", f"{name}-arcs")
+    front, size = counted(sources.select(F.col("vid").alias("root"), "vid").distinct().select(
         "root", "vid", F.lit(0).alias("level"), F.lit(None).cast("bigint").alias("parent")), f"{name}-0")
+    if direction != "push" and size > 1:
+        raise ValueError("pulling serves one source")
+    left = None
+    if direction != "push":
+        every = materialise(steps.select(F.col("src").alias("vid")).distinct().join(front.select("vid"), "vid", "left_anti"), f"{name}-left")
+        left = every.count()
     levels, level = [front], 0
-    while max_level is None or level < max_level:
+    while size and (max_level is None or level < max_level):
         level += 1
         spot = front.select("root", "vid")
-        if hub_threshold:
-            met = salted_step(spot, steps, hub_threshold, salt)
+        if direction == "pull" or direction == "auto" and 2 * size > left:
+            # vertices not met yet keep their arcs in place; the frontier answers who is on it
+            waiting = steps.join(every, steps["src"] == every["vid"], "left_semi")
+            found = waiting.join(spot.select("root", F.col("vid").alias("on")), waiting["dst"] == F.col("on")).groupBy(
+                "root", F.col("src").alias("to")).agg(F.min("on").alias("parent"))
         else:
-            met = spot.join(steps, spot["vid"] == steps["src"]).select("root", "vid", "dst")
-        found = met.groupBy("root", F.col("dst").alias("to")).agg(F.min("vid").alias("parent"))
+            if hub_threshold:
+                met = salted_step(spot, steps, hub_threshold, salt)
+            else:
+                met = spot.join(steps, spot["vid"] == steps["src"]).select("root", "vid", "dst")
+            found = met.groupBy("root", F.col("dst").alias("to")).agg(F.min("vid").alias("parent"))
         seen = union_all(levels[-2:] if symmetric else levels).select("root", F.col("vid").alias("to"))
-        front = materialise(found.join(seen, ["root", "to"], "left_anti").select(
+        front, size = counted(found.join(seen, ["root", "to"], "left_anti").select(
             "root", F.col("to").alias("vid"), F.lit(level).alias("level"), "parent"), f"{name}-{level}")
-        if front.isEmpty():
-            forget(front)
-            break
-        levels.append(front)
+        if size:
+            levels.append(front)
+        if left is not None:
+            every, left = counted(every.join(front.select("vid"), "vid", "left_anti"), f"{name}-left")
     return union_all(levels)
 
 
@@ -72,54 +92,54 @@ def level_profile(levels: DataFrame, arcs: DataFrame) -> DataFrame:
     return levels.join(deg, "vid", "left").groupBy("level").agg(F.count("*").alias("vertices"), F.coalesce(F.sum("d"), F.lit(0)).alias("arcs"))
 
 
+@tidy
 def reachable_bfs(arcs: DataFrame, pairs: DataFrame, name: str = "reach") -> DataFrame:
     """(qid, s, t) -> plus connected, by traversal: a source stops when all its targets are met."""
-    steps = materialise(arcs.select("src", "dst").distinct().repartition("src"), f"{name}-arcs")
+    steps = partitioned(arcs.select("src", "dst").distinct(), "src", f"{name}-arcs")
     wanted = materialise(pairs.select(F.col("s").alias("root"), F.col("t").alias("to")).distinct(), f"{name}-wanted")
-    front = materialise(wanted.select("root").distinct().select("root", F.col("root").alias("vid")), f"{name}-0")
+    front, size = counted(wanted.select("root").distinct().select("root", F.col("root").alias("vid")), f"{name}-0")
     seen, met = [front], [wanted.filter("root = to")]
     open_ = wanted.filter("root <> to")
-    while True:
+    while size:
         step = front.join(steps, front["vid"] == steps["src"]).select("root", F.col("dst").alias("vid")).distinct()
-        new = materialise(step.join(union_all(seen), ["root", "vid"], "left_anti"), f"{name}-step")
-        if new.isEmpty():
+        new, size = counted(step.join(union_all(seen), ["root", "vid"], "left_anti"), f"{name}-step")
+        if not size:
             break
         seen.append(new)
         met.append(open_.join(new.select("root", F.col("vid").alias("to")), ["root", "to"], "left_semi"))
         open_ = materialise(open_.join(new.select("root", F.col("vid").alias("to")), ["root", "to"], "left_anti"), f"{name}-open")
-        front = materialise(new.join(open_.select("root").distinct(), "root", "left_semi"), f"{name}-front")
-        if front.isEmpty():
-            break
+        front, size = counted(new.join(open_.select("root").distinct(), "root", "left_semi"), f"{name}-front")
     good = union_all(met).select(F.col("root").alias("s"), F.col("to").alias("t"), F.lit(True).alias("connected"))
     return pairs.join(good, ["s", "t"], "left").withColumn("connected", F.coalesce("connected", F.lit(False)))
 
 
+@tidy
 def sssp(arcs: DataFrame, sources: DataFrame, name: str = "sssp") -> DataFrame:
     """Weighted distances (root, vid, dist): only improved vertices are expanded again."""
-    steps = materialise(arcs.groupBy("src", "dst").agg(F.min("w").alias("w")).repartition("src"), f"{name}-arcs")
-    best = materialise(sources.select(F.col("vid").alias("root"), "vid").distinct().withColumn("dist", F.lit(0).cast("bigint")), name)
+    steps = partitioned(arcs.groupBy("src", "dst").agg(F.min("w").alias("w")), "src", f"{name}-arcs")
+    best, size = counted(sources.select(F.col("vid").alias("root"), "vid").distinct().withColumn("dist", F.lit(0).cast("bigint")), name)
     front = best
-    while True:
+    while size:
         step = front.join(steps, front["vid"] == steps["src"]).groupBy("root", F.col("dst").alias("vid")).agg(F.min(F.col("dist") + F.col("w")).alias("new"))
-        both = materialise(best.join(step, ["root", "vid"], "full_outer"), f"{name}-step")
-        better = F.col("new").isNotNull() & (F.col("dist").isNull() | (F.col("new") < F.col("dist")))
-        front = both.filter(better).select("root", "vid", F.col("new").alias("dist"))
-        best = both.select("root", "vid", F.least("dist", "new").alias("dist"))
-        if front.isEmpty():
-            return best
+        best, front, size = _improved(best, step, "dist", f"{name}-step")
+    return best
+
+
+def _improved(best: DataFrame, step: DataFrame, value: str, name: str) -> tuple[DataFrame, DataFrame, int]:
+    """(least value per (root, vid), the rows that got less, how many)."""
+    better = F.col("new").isNotNull() & (F.col(value).isNull() | (F.col("new") < F.col(value)))
+    both = materialise(best.join(step, ["root", "vid"], "full_outer").select("root", "vid", F.least(value, "new").alias(value), better.alias("moved")), name)
+    front = both.filter("moved").select("root", "vid", value)
+    return both.select("root", "vid", value), front, 0 if front.isEmpty() else 1
 
 
+@tidy
 def earliest_arrival(arcs: DataFrame, sources: DataFrame, name: str = "earliest") -> DataFrame:
     """(root, vid, lam): least label by which a path of increasing labels can arrive; the root itself is left out."""
-    steps = materialise(arcs.select("src", "dst", "lam").distinct().repartition("src"), f"{name}-arcs")
-    best = materialise(sources.select(F.col("vid").alias("root"), "vid").distinct().withColumn("lam", F.lit(-1).cast("bigint")), name)
+    steps = partitioned(arcs.select("src", "dst", F.col("lam").alias("next")).distinct(), "src", f"{name}-arcs")
+    best, size = counted(sources.select(F.col("vid").alias("root"), "vid").distinct().withColumn("lam", F.lit(-1).cast("bigint")), name)
     front = best
-    while True:
-        a = steps.withColumnRenamed("lam", "next")
-        step = front.join(a, (front["vid"] == a["src"]) & (a["next"] > front["lam"])).groupBy("root", F.col("dst").alias("vid")).agg(F.min("next").alias("new"))
-        both = materialise(best.join(step, ["root", "vid"], "full_outer"), f"{name}-step")
-        better = F.col("new").isNotNull() & (F.col("lam").isNull() | (F.col("new") < F.col("lam")))
-        front = both.filter(better).select("root", "vid", F.col("new").alias("lam"))
-        best = both.select("root", "vid", F.least("lam", "new").alias("lam"))
-        if front.isEmpty():
-            return best.filter("vid <> root")
+    while size:
+        step = front.join(steps, (front["vid"] == steps["src"]) & (steps["next"] > front["lam"])).groupBy("root", F.col("dst").alias("vid")).agg(F.min("next").alias("new"))
+        best, front, size = _improved(best, step, "lam", f"{name}-step")
+    return best.filter("vid <> root")

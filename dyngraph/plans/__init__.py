@@ -1 +1 @@
-"""See the package README section of the same name."""
+"""How tables are kept, ordered and spread: durable tables, range order, salting, versioned lake."""
