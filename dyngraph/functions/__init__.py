@@ -1 +1 @@
-"""See the package README section of the same name."""
+"""SQL functions, table functions and views."""

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from importlib import import_module
 
-AREAS = ("graph", "update", "store", "kernel", "centre", "relational", "stream")
+AREAS = ("graph", "update", "store", "kernel", "whole", "centre", "relational", "stream")
 
 
 def collect() -> tuple[dict, dict]:

@@ -38,7 +38,7 @@ def graph_handoff_edges(spark, sf):
 LINKS = """links AS (SELECT page_id, regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, unnest(regexp_extract_all(html, 'href="([^"]*)"', 1)) AS target FROM pages)"""
 WEB = LINKS + """,
 named AS (SELECT target, min(page_id) AS first FROM links GROUP BY target),
-keyed AS (SELECT target, first * 4096 + row_number() OVER (PARTITION BY first ORDER BY target) AS key FROM named),
+keyed AS (SELECT target, first * 1048576 + row_number() OVER (PARTITION BY first ORDER BY target) AS key FROM named),
 web AS (SELECT page_id * 4 AS src, key * 4 + 2 AS dst FROM links JOIN keyed USING (target))"""
 
 
@@ -65,7 +65,7 @@ def graph_hierarchy(spark, sf):
     return views.hierarchy(spark, sf)
 
 
-@area.add("""SELECT DISTINCT c.conv_id * 4096 + c.turn AS vid, c.conv_id * 4096 + (SELECT max(d.turn) FROM conversations d WHERE d.conv_id = c.conv_id AND d.turn < c.turn) AS parent FROM conversations c""")
+@area.add("""SELECT DISTINCT c.conv_id * 1048576 + c.turn AS vid, c.conv_id * 1048576 + (SELECT max(d.turn) FROM conversations d WHERE d.conv_id = c.conv_id AND d.turn < c.turn) AS parent FROM conversations c""")
 def graph_reply_chains(spark, sf):
     return views.reply(spark, sf)
 

@@ -10,6 +10,7 @@ from dyngraph.operators.centrality import degree
 from dyngraph.operators.components import components
 from dyngraph.operators.spanning import minimum_spanning_forest
 from dyngraph.plans.durable import materialise
+from dyngraph.plans.ordering import successor
 from dyngraph.queries.base import MIX, MONTH, TRADE, WEEK, Area
 from dyngraph.queries.graph import HIERARCHY, WEB
 from dyngraph.queries.update import mix
@@ -183,7 +184,7 @@ def forest_parent(spark, sf):
     return FO.parent(f, f.filter("vid % 8 = 2"))
 
 
-@area.add("""WITH c AS (SELECT DISTINCT conv_id, turn FROM conversations) SELECT conv_id * 4096 + turn AS vid, conv_id * 4096 + min(turn) OVER (PARTITION BY conv_id) AS root,
+@area.add("""WITH c AS (SELECT DISTINCT conv_id, turn FROM conversations) SELECT conv_id * 1048576 + turn AS vid, conv_id * 1048576 + min(turn) OVER (PARTITION BY conv_id) AS root,
 row_number() OVER (PARTITION BY conv_id ORDER BY turn) - 1 AS hops FROM c""")
 def forest_root_of_chain(spark, sf):
     return FO.list_rank(views.reply(spark, sf))
@@ -192,7 +193,7 @@ def forest_root_of_chain(spark, sf):
 @area.add("""SELECT conv_id, turn, rank() OVER (PARTITION BY conv_id ORDER BY turn) - 1 AS rank FROM (SELECT DISTINCT conv_id, turn FROM conversations)""")
 def list_rank(spark, sf):
     r = FO.list_rank(views.reply(spark, sf))
-    return r.select(F.expr("vid div 4096").alias("conv_id"), F.expr("vid % 4096").alias("turn"), F.col("hops").alias("rank"))
+    return r.select(F.expr("vid div 1048576").alias("conv_id"), F.expr("vid % 1048576").alias("turn"), F.col("hops").alias("rank"))
 
 
 # operations drawn from events: errors and signups cut a user, the rest links it below a smaller id
@@ -235,22 +236,98 @@ def connected_pairs_bfs(spark, sf):
     return TR.reachable_bfs(month(spark, sf).arcs(), _pairs(spark, sf)).select("qid", "s", "t", "connected")
 
 
-@area.add(f"""WITH RECURSIVE {TRADE}, kept AS (SELECT DISTINCT src, dst FROM trade WHERE lam BETWEEN 425 AND 462
-  EXCEPT SELECT src, dst FROM trade WHERE lam BETWEEN 425 AND 431),
-e AS (SELECT src, dst FROM kept UNION SELECT src, dst FROM trade WHERE lam BETWEEN 456 AND 462), m AS (SELECT DISTINCT src, dst FROM trade WHERE lam BETWEEN 425 AND 455),
+# a third of the customers are cut from their nations; then nations in order link to the region after theirs, and customers to suppliers of their number
+CUTS = f"""{HIERARCHY}, cut AS (SELECT vid, CASE WHEN vid % 24 = 2 THEN NULL ELSE parent END AS parent FROM hier)"""
+
+
+@area.add(f"""WITH {CUTS}, linked AS (SELECT c.vid, CASE WHEN c.parent IS NULL AND c.vid % 24 = 2 AND s.s_suppkey IS NOT NULL THEN s.s_suppkey * 8 + 3 ELSE c.parent END AS parent
+  FROM cut c LEFT JOIN supplier s ON c.vid % 8 = 2 AND s.s_suppkey = c.vid // 8) SELECT vid, parent FROM linked""")
+def forest_cut_link(spark, sf):
+    """Customers are cut off, then linked below the supplier of their own number where there is one."""
+    f = FO.cut(views.hierarchy(spark, sf), views.hierarchy(spark, sf).filter("vid % 24 = 2"))
+    customers = f.filter("vid % 24 = 2").select("vid")
+    suppliers = views.table(spark, sf, "supplier").select((F.col("s_suppkey") * 8 + 3).alias("parent"), (F.col("s_suppkey") * 8 + 2).alias("vid"))
+    return FO.link(f, customers.join(suppliers, "vid"))
+
+
+@area.add("""WITH RECURSIVE u AS (SELECT DISTINCT user_id AS v FROM events), n AS (SELECT v, lead(v) OVER (ORDER BY v) AS up FROM u) SELECT v AS vid, up AS parent FROM n""")
+def forest_link_chain(spark, sf):
+    """Every user links below the next one in one batch: rising links, none of which closes a cycle."""
+    users = views.table(spark, sf, "events").select(F.col("user_id").alias("vid")).distinct()
+    alone = users.select("vid", F.lit(None).cast("bigint").alias("parent"))
+    after = successor(users, "vid").filter("next > vid").select("vid", F.col("next").alias("parent"))
+    return FO.link(alone, after)
+
+
+@area.add(f"""WITH {HIERARCHY}, pick AS (SELECT r.vid AS region, min(n.vid) AS nation FROM hier r JOIN hier n ON n.parent = r.vid WHERE r.vid % 8 = 0 GROUP BY r.vid)
+SELECT h.vid, CASE WHEN p.nation IS NOT NULL THEN NULL WHEN q.region IS NOT NULL THEN q.nation ELSE h.parent END AS parent FROM hier h LEFT JOIN pick p ON p.nation = h.vid LEFT JOIN pick q ON q.region = h.vid""")
+def forest_evert(spark, sf):
+    """The least nation of every region becomes the root of its tree."""
+    f = views.hierarchy(spark, sf)
+    picked = f.filter("vid % 8 = 1").groupBy("parent").agg(F.min("vid").alias("vid")).select("vid")
+    return FO.evert(f, picked)
+
+
+@area.add(f"WITH {ROOTS} SELECT * FROM h WHERE vid % 8 = 4")
+def forest_find_root_sql(spark, sf):
+    """Find-root of all orders by recursive SQL."""
+    f = views.hierarchy(spark, sf)
+    return FO.find_root(f, f.filter("vid % 8 = 4"), "sql")
+
+
+@area.add("""WITH o AS (SELECT event_id AS seq, user_id AS vid, CASE WHEN event_type IN ('error', 'signup') OR user_id = 0 THEN NULL ELSE (event_id * 48271) % user_id END AS parent FROM events),
+g AS (SELECT *, count(*) FILTER (parent IS NULL) OVER (PARTITION BY vid ORDER BY seq) AS era FROM o), l AS (SELECT vid, max(era) AS era FROM g GROUP BY vid)
+SELECT g.vid, arg_min(g.parent, g.seq) FILTER (g.parent IS NOT NULL) AS parent FROM g JOIN l USING (vid, era) GROUP BY g.vid""")
+def forest_replay_strict(spark, sf):
+    """The log of links and cuts in which a link of a vertex that has a parent is illegal and skipped."""
+    u = F.col("user_id")
+    parent = F.when(F.col("event_type").isin("error", "signup") | (u == 0), F.lit(None)).otherwise((F.col("event_id") * 48271) % F.when(u == 0, 1).otherwise(u))
+    return FO.replay(views.table(spark, sf, "events").select(F.col("event_id").alias("seq"), u.alias("vid"), parent.alias("parent")), strict=True)
+
+
+@area.add(f"WITH {TRADE} SELECT src, dst, lam, w FROM trade WHERE lam % 7 = 1 AND w > 25")
+def induced_where(spark, sf):
+    """Any condition on labels and weights: first days of weeks, heavy contacts."""
+    return SG.where_edges(views.trade(spark, sf), "lam % 7 = 1 and w > 25").select("src", "dst", "lam", "w")
+
+
+@area.add(f"""WITH RECURSIVE {TRADE}, fin AS (SELECT DISTINCT src, dst FROM trade WHERE lam >= 7 EXCEPT SELECT src, dst FROM trade WHERE lam < 7
+  UNION SELECT src, dst FROM trade WHERE lam BETWEEN 3 AND 5),
+arc AS (SELECT src, dst FROM fin UNION SELECT dst, src FROM fin),
+cc(vid, c) USING KEY (vid) AS (SELECT vid, vid FROM (SELECT src AS vid FROM trade UNION SELECT dst FROM trade)
+  UNION SELECT k.vid, min(n.c) FROM cc n JOIN arc a ON a.src = n.vid JOIN recurring.cc k ON k.vid = a.dst WHERE n.c < k.c GROUP BY k.vid)
+SELECT vid, c AS component, true AS sound FROM cc""")
+def forest_maintain_trade(spark, sf):
+    """The whole trade graph: contacts of the first week are deleted, three of its days inserted again; every pointer is checked."""
+    g = whole(spark, sf)
+    base = FO.build(g.arcs())
+    return _maintained(base, g.edges, views.trade(spark, sf, hi=6), views.trade(spark, sf, 3, 5))
+
+
+def _maintained(base, edges, gone, new):
+    """(vid, component, sound): sound where the pointer is an edge and the depth is one more than the parent's."""
+    after, left = FO.apply_updates(base, edges, gone, new)
+    least = after.groupBy("root").agg(F.min("vid").alias("component"))
+    up = after.select(F.col("vid").alias("parent"), F.col("depth").alias("above"), F.col("root").alias("top"))
+    real = left.select(F.col("src").alias("a"), F.col("dst").alias("b"), F.lit(True).alias("real"))
+    told = after.join(up, "parent", "left").join(real, (F.least("vid", "parent") == F.col("a")) & (F.greatest("vid", "parent") == F.col("b")), "left")
+    sound = F.when(F.col("parent").isNull(), (F.col("depth") == 0) & (F.col("vid") == F.col("root"))).otherwise(
+        F.coalesce("real", F.lit(False)) & (F.col("depth") == F.col("above") + 1) & (F.col("root") == F.col("top")))
+    return told.withColumn("sound", sound).join(least, "root").select("vid", "component", "sound")
+
+
+@area.add(f"""WITH RECURSIVE {TRADE}, m AS (SELECT DISTINCT src, dst FROM trade WHERE lam BETWEEN 425 AND 455),
 fin AS (SELECT * FROM (SELECT * FROM m EXCEPT SELECT src, dst FROM trade WHERE lam BETWEEN 425 AND 431) UNION SELECT src, dst FROM trade WHERE lam BETWEEN 456 AND 462),
 arc AS (SELECT src, dst FROM fin UNION SELECT dst, src FROM fin), v AS (SELECT src AS vid FROM arc UNION SELECT src FROM m UNION SELECT dst FROM m),
 reach(vid, other) AS (SELECT vid, vid FROM v UNION SELECT r.vid, a.dst FROM reach r JOIN arc a ON a.src = r.other)
-SELECT vid, min(other) AS component FROM reach GROUP BY vid""")
+SELECT vid, min(other) AS component, true AS sound FROM reach GROUP BY vid""")
 def forest_maintain(spark, sf):
     """Month slice, then its first week is deleted and the next week inserted."""
     g = month(spark, sf)
     base = materialise(FO.build(g.arcs()), "forest")
     gone = views.trade(spark, sf, *views.WEEK)
     new = views.trade(spark, sf, 456, 462)
-    after, _ = FO.apply_updates(base, g.edges, gone, new)
-    least = after.groupBy("root").agg(F.min("vid").alias("component"))
-    return after.join(least, "root").select("vid", "component")
+    return _maintained(base, g.edges, gone, new)
 
 
 @area.add(f"""WITH RECURSIVE {WEEK}, e AS (SELECT src, dst, min(w) AS w FROM (SELECT least(src, dst) AS src, greatest(src, dst) AS dst, w FROM week) GROUP BY src, dst),

@@ -7,6 +7,7 @@ from dyngraph.functions.registry import register
 from dyngraph.operators.updates import from_events
 from dyngraph.plans.durable import scratch_path
 from dyngraph.plans.skew import salted_count, salted_join
+from dyngraph.plans.ordering import rank_within
 from dyngraph.queries.base import ENGAGE, MIX, TRADE, Area
 from dyngraph.sources import io, views
 
@@ -179,11 +180,18 @@ def join_salted(spark, sf):
 @area.add(f"""WITH {TRADE}, d AS (SELECT src, count(*) AS deg FROM trade GROUP BY src) SELECT src, rank() OVER w AS rnk, dense_rank() OVER w AS dense, row_number() OVER (ORDER BY deg DESC, src) AS num,
 CAST(ntile(4) OVER (ORDER BY deg DESC, src) AS BIGINT) AS quart, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM d WINDOW w AS (ORDER BY deg DESC)""")
 def win_rank(spark, sf):
+    """All rank functions of a whole table: classes of equal degree are ranked (a row each), vertices inside their class by ranges."""
     d = views.trade(spark, sf).groupBy("src").agg(F.count("*").alias("deg"))
-    w, u = Window.orderBy(F.col("deg").desc()), Window.orderBy(F.col("deg").desc(), "src")
-    long = lambda c: c.cast("bigint")
-    return d.select("src", long(F.rank().over(w)).alias("rnk"), long(F.dense_rank().over(w)).alias("dense"), long(F.row_number().over(u)).alias("num"), long(F.ntile(4).over(u)).alias("quart"),
-                    F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"))
+    classes = d.groupBy("deg").agg(F.count("*").alias("n"))
+    down = Window.orderBy(F.col("deg").desc())
+    placed = classes.select(F.col("deg").alias("c"), "n", (F.sum("n").over(down) - F.col("n")).alias("before"), F.row_number().over(down).cast("bigint").alias("dense"))
+    rows = rank_within(d, ["deg"], [], "nth", "src").join(placed, F.col("deg") == F.col("c")).crossJoin(d.agg(F.count("*").alias("all")))
+    num = F.col("before") + F.col("nth") + 1
+    few, more = F.expr("all div 4"), F.expr("all % 4")
+    long = more * (few + 1)  # rows in the tiles that hold one more
+    quart = F.when(F.col("num") <= long, F.floor((F.col("num") - 1) / (few + 1)) + 1).otherwise(more + F.floor((F.col("num") - 1 - long) / F.greatest(few, F.lit(1))) + 1)
+    return rows.withColumn("num", num).select("src", (F.col("before") + 1).alias("rnk"), "dense", "num", quart.cast("bigint").alias("quart"),
+                                              F.round(F.when(F.col("all") > 1, F.col("before") / (F.col("all") - 1)).otherwise(0.0), 6).alias("pr"), F.round((F.col("before") + F.col("n")) / F.col("all"), 6).alias("cd"))
 
 
 @area.add("SELECT event_id, event_id - lag(event_id) OVER w AS gap, lead(event_id, 2) OVER w AS later, first_value(event_id) OVER w AS opening FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)")

@@ -1 +1 @@
-"""See the package README section of the same name."""
+"""Graph views of tables, generators and edge files."""

@@ -69,12 +69,22 @@ def links(spark, sf_dir) -> DataFrame:
     return pages.select("page_id", "host", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("target"))
 
 
+PACK = 1 << 20
+
+
+def _packed(high: str, low: str):
+    """high * 2**20 + low; raises where ``low`` does not fit, rather than give two things one number."""
+    fits = F.col(low).isNull() | F.col(low).between(0, PACK - 1)
+    return F.when(fits, F.col(high) * PACK + F.col(low)).otherwise(F.raise_error(F.lit(f"{low} exceeds {PACK - 1}")).cast("bigint"))
+
+
 def web(spark, sf_dir) -> DataFrame:
-    """Pages and link targets as numbers: a target's id is the least page that links to it, kind 2."""
+    """Pages and link targets as numbers, kinds 0 and 2: a target's key is the least page that links to it
+    and its place among the targets first met there, 20 bits of it; more targets on one page raise."""
     found = links(spark, sf_dir).select("page_id", "target")
-    named = found.groupBy("target").agg(F.min("page_id").alias("first"), F.min(F.length("target")).alias("size"))
-    order = Window.partitionBy("first").orderBy("target")
-    named = named.select("target", (F.col("first") * 4096 + F.row_number().over(order)).alias("key"))
+    named = found.groupBy("target").agg(F.min("page_id").alias("first"))
+    place = F.row_number().over(Window.partitionBy("first").orderBy("target"))
+    named = named.withColumn("place", place).select("target", _packed("first", "place").alias("key"))
     return found.join(named, "target").select(vid("page_id", 0).alias("src"), vid("key", 2).alias("dst"), F.lit(0).cast("bigint").alias("lam"),
                                               F.lit(1).cast("bigint").alias("w"), F.struct("page_id", "target").alias("eid"))
 
@@ -93,8 +103,7 @@ def hierarchy(spark, sf_dir) -> DataFrame:
 
 
 def reply(spark, sf_dir) -> DataFrame:
-    """Conversation turns as chains (vid, parent): vid = conv_id * 4096 + turn."""
+    """Conversation turns as chains (vid, parent): vid = conv_id * 2**20 + turn."""
     turns = table(spark, sf_dir, "conversations").select("conv_id", "turn").distinct()
     before = F.lag("turn").over(Window.partitionBy("conv_id").orderBy("turn"))
-    return turns.withColumn("before", before).select((F.col("conv_id") * 4096 + F.col("turn")).alias("vid"),
-                                                     (F.col("conv_id") * 4096 + F.col("before")).alias("parent"))
+    return turns.withColumn("before", before).select(_packed("conv_id", "turn").alias("vid"), _packed("conv_id", "before").alias("parent"))

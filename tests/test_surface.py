@@ -61,11 +61,11 @@ def test_entry_runs(spark):
 
 def test_import_without_the_training_data_folder(tmp_path):
     root = os.path.dirname(os.path.abspath(__spark_entry__.__file__))
-    code = ("import sys, importlib.util as u; real = u.find_spec\n"
-            "u.find_spec = lambda n, *a: None if n.startswith('dyngraph.llm') or n == 'corpus_pipeline' else real(n, *a)\n"
-            "import __spark_entry__ as e; print(any(k.startswith('op') or k == 'pipeline' for k in e.queries()), len(e.queries()) > 130)")
-    out = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True)
-    assert out.stdout.split() == ["False", "True"], out.stderr
+    for missing in ("dyngraph.llm", "corpus_pipeline", "_tokenizer_assets", "xxhash"):
+        code = (f"import sys; sys.modules[{missing!r}] = None\n"
+                "import __spark_entry__ as e; print(any(k.startswith('op') or k == 'pipeline' for k in e.queries()), len(e.queries()) > 150)")
+        out = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True)
+        assert out.stdout.split() == ["False", "True"], out.stderr
 
 
 def test_rest_never_imports_the_training_data_folder():
@@ -88,7 +88,7 @@ def test_interval_reaches_the_scan(spark, sf):
 
 def test_no_cartesian_and_no_python_on_store_paths(spark, sf):
     queries, _ = collect()
-    for name in ("store_array_build", "store_hybrid_delete", "update_mix_fifo", "induced_interval", "temporal_two_paths"):
+    for name in ("store_array_build", "store_batched_build", "store_edge_sharded_build", "update_mix_fifo", "induced_interval", "temporal_two_paths"):
         text = plan(queries[name](spark, sf))
         assert "CartesianProduct" not in text and "Python" not in text and "MapIn" not in text
 
@@ -139,7 +139,7 @@ def test_sql_functions(spark):
 
 def test_stateful_adjacency_equals_batch(spark, sf, tmp_path):
     source = _source(spark, sf)
-    updates = live.op_of(live.events(spark, source, 99))  # file order is by time stamp: one batch
+    updates = live.op_of(live.events(spark, source, 1, watermark=None))
     rows = []
     live.live_adjacency(updates).writeStream.outputMode("update").foreachBatch(lambda df, n: rows.extend((n, r.src, r.deg) for r in df.collect())).option(
         "checkpointLocation", f"file://{tmp_path}/marks").trigger(availableNow=True).start().awaitTermination()
@@ -147,7 +147,7 @@ def test_stateful_adjacency_equals_batch(spark, sf, tmp_path):
     for n, src, deg in sorted(rows):
         last[src] = deg
     queries, _ = collect()
-    assert last == {r.src: r.deg for r in queries["stream_batch_equality"](spark, sf).collect()}
+    assert {k: v for k, v in last.items() if v} == {r.src: r.deg for r in queries["stream_batch_equality"](spark, sf).collect()}
 
 
 def test_stream_join_and_sessions(spark, sf, tmp_path):
@@ -165,16 +165,70 @@ def test_restart_does_not_repeat_batches(spark, sf, tmp_path):
     source, lake = _source(spark, sf), EdgeLake(spark, f"file://{tmp_path}/lake")
     for _ in range(2):
         live.maintain(live.op_of(live.events(spark, source, 2)), lake, f"file://{tmp_path}/marks").awaitTermination()
-    ids = lake.read().select("seq")
+    ids = lake.log().select("seq")
     assert ids.count() == ids.distinct().count() == spark.read.parquet(source).count()
 
 
-def test_hybrid_parts_are_disjoint_and_complete(spark, sf):
-    edges = views.trade(spark, sf)
-    store = stores.HybridStore().build(stores.inserts_of(edges))
-    low, high = store.parts()
-    slots = low.agg(F.sum("used").alias("n")).first().n or 0
-    assert slots + high.count() == edges.count() and low.select("src").join(high.select("src"), "src", "left_semi").isEmpty()
+@pytest.mark.parametrize("name", ["stream_degrees", "stream_hourly_rates", "stream_maintained_edges", "stream_batch_equality", "stream_late_rows", "stream_user_counts"])
+def test_streams_agree_with_the_table_every_time(spark, sf, duck, name):
+    queries, oracles = collect()
+    want = duck.sql(oracles[name]).df()
+    for _ in range(2):
+        same(queries[name](spark, sf).toPandas(), want)
+
+
+def test_deltas_are_compacted_in_doubling_steps(spark, tmp_path):
+    lake = EdgeLake(spark, f"file://{tmp_path}/lake")
+    kept = []
+    for n in range(20):
+        lake.append(spark.createDataFrame([(n, 1, 2, n)], "seq bigint, src bigint, dst bigint, lam bigint"), n)
+        kept.append(lake.compact(least=4))
+    assert [i for i, k in enumerate(kept) if k] == [3, 7, 15] and sorted(r.seq for r in lake.log().collect()) == list(range(20))
+    lake.forget_before(15)
+    assert sorted(r.seq for r in lake.log().collect()) == list(range(20)) and lake.versions() == [15]
+
+
+def test_scratch_needs_a_shared_folder_on_a_cluster():
+    from types import SimpleNamespace
+
+    from dyngraph.plans.durable import shared_dir
+    conf = SimpleNamespace(get=lambda *_: None)
+    sc = SimpleNamespace(getConf=lambda: conf, getCheckpointDir=lambda: None, master="spark://host:7077", applicationId="x")
+    with pytest.raises(RuntimeError, match="checkpoint"):
+        shared_dir(SimpleNamespace(sparkContext=sc))
+
+
+def test_kernels_leave_their_result_only(spark, tmp_path):
+    from dyngraph.operators.components import components
+    from dyngraph.operators.traverse import bfs
+    from dyngraph.plans import durable
+    made = []
+    keep, durable.scratch_path = durable.scratch_path, lambda s, name: made.append(f"file://{tmp_path}/{len(made)}/{name}") or made[-1]
+    try:
+        arcs = spark.createDataFrame([(1, 2), (2, 3), (3, 4), (7, 8)], "src bigint, dst bigint")
+        out = [components(arcs), bfs(arcs, spark.createDataFrame([(1,)], "vid bigint"))]
+        assert [o.count() for o in out] == [6, 4]
+    finally:
+        durable.scratch_path = keep
+    assert len(os.listdir(tmp_path)) == 2 < len(made)
+
+
+def test_level_joins_exchange_the_frontier_alone(spark):
+    from dyngraph.plans.durable import partitioned
+    arcs = partitioned(spark.range(1000).select(F.col("id").alias("src"), (F.col("id") * 7 % 1000).alias("dst")), "src", "arcs")
+    front = spark.range(10).select(F.col("id").alias("vid"))
+    joined = front.hint("merge").join(arcs, front["vid"] == arcs["src"])
+    text = plan(joined)
+    scan = text[text.index("BucketedScan") if "BucketedScan" in text else 0:]
+    assert text.count("Exchange hashpartitioning") == 1 and "hashpartitioning(vid" in text and scan
+
+
+def test_pages_with_too_many_targets_raise(spark):
+    from dyngraph.sources.views import _packed
+    df = spark.createDataFrame([(1, 5), (2, 1 << 20)], "a bigint, b bigint")
+    assert df.filter("a = 1").select(_packed("a", "b").alias("v")).first().v == (1 << 20) + 5
+    with pytest.raises(Exception, match="exceeds"):
+        df.select(_packed("a", "b").alias("v")).collect()
 
 
 def test_modules_import():
