@@ -83,11 +83,11 @@ def plan_bins(histogram: dict[int, int], max_tokens: int = MAX_TOKENS, max_docs:
     return plan, bins
 
 
-def _piece_batches(batches, path, end_id, max_tokens):
+def _piece_batches(batches, path, end_id, max_tokens, special):
     seen: dict[int, int] = defaultdict(int)
     from pyspark import TaskContext
     part = TaskContext.get().partitionId()
-    encode = encoder(path)
+    encode = encoder(path, special)
     for b in batches:
         cols = [[] for _ in range(6)]
         rows = []
@@ -105,12 +105,12 @@ def _piece_batches(batches, path, end_id, max_tokens):
             names=["doc_id", "piece", "start", "length", "ids_crc32", "part", "nth"])
 
 
-def pieces(docs: DataFrame, path: str, end_id: int = END_ID, max_tokens: int = MAX_TOKENS) -> DataFrame:
+def pieces(docs: DataFrame, path: str, end_id: int = END_ID, max_tokens: int = MAX_TOKENS, special: bool = True) -> DataFrame:
     """documents -> one row per piece; ``nth`` counts pieces of its length within ``part``."""
     ship_code(docs.sparkSession)
     kind = docs.schema["doc_id"].dataType.simpleString()
     return docs.select("doc_id", "text").mapInArrow(
-        lambda it: lean(_piece_batches(it, path, end_id, max_tokens)),
+        lambda it: lean(_piece_batches(it, path, end_id, max_tokens, special)),
         f"doc_id {kind}, piece int, start bigint, length bigint, ids_crc32 bigint, part int, nth bigint")
 
 
@@ -124,16 +124,16 @@ def _place_batches(batches, sent):
             names=[*b.schema.names[:-1], "sequence_id", "offset"])
 
 
-def pack(docs: DataFrame, path: str, max_tokens: int = MAX_TOKENS, end_id: int = END_ID, **limits) -> DataFrame:
+def pack(docs: DataFrame, path: str, max_tokens: int = MAX_TOKENS, end_id: int = END_ID, special: bool = True, **limits) -> DataFrame:
     """documents -> (doc_id, piece, start, ids_crc32, length, sequence_id, offset).
 
     Every document ends with ``end_id``, so a null or empty text is one piece of one id.  Only
     documents longer than ``max_tokens`` are cut.  Repeated rows are packed as often as they
-    occur; extra columns are not read; an empty table gives an empty result.  ``limits``:
-    max_docs, max_attention, rule and weights of ``plan_bins``.
+    occur; extra columns are not read; an empty table gives an empty result.  ``special``: as in
+    ``tokens.Encoder``.  ``limits``: max_docs, max_attention, rule and weights of ``plan_bins``.
     """
     spark = docs.sparkSession
-    cut = materialise(pieces(docs, path, end_id, max_tokens), "pack-pieces")
+    cut = materialise(pieces(docs, path, end_id, max_tokens, special), "pack-pieces")
     held = materialise(cut.groupBy("length", "part").agg(F.count("*").alias("n")), "pack-counts")
     histogram = {r["length"]: r["n"] for r in held.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     plan, _ = plan_bins(histogram, max_tokens, **limits)
@@ -143,7 +143,7 @@ def pack(docs: DataFrame, path: str, max_tokens: int = MAX_TOKENS, end_id: int =
     before = Window.partitionBy("length").orderBy("part").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     base = held.select("length", "part", (F.sum("n").over(before) - F.col("n")).alias("base"))
     kind = docs.schema["doc_id"].dataType.simpleString()
-    ranked = cut.join(base, ["length", "part"]).select(
+    ranked = cut.join(base.hint("merge"), ["length", "part"]).select(
         "doc_id", "piece", "start", "ids_crc32", "length", (F.col("base") + F.col("nth")).alias("rank"))
     return ranked.mapInArrow(lambda it: _place_batches(it, sent),
                              f"doc_id {kind}, piece int, start bigint, ids_crc32 bigint, length bigint, sequence_id bigint, offset bigint")

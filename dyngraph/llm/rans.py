@@ -1,7 +1,8 @@
 """Token ids as range-asymmetric-numeral-system blocks.
 
-File format (a Parquet table, one row per block, written in ascending doc_id order):
-``bucket, block`` give the order, ``start`` the number of ids before in the bucket, ``doc_ids``
+File format: ``target/table`` is a Parquet row (bits, freq, crc32) with the shared frequency table,
+one little-endian u32 per vocabulary id, and the crc32 of those bytes; ``target/blocks`` is a Parquet
+table, one row per block, written in ascending doc_id order: ``bucket, block`` give the order, ``start`` the number of ids before in the bucket, ``doc_ids``
 and ``doc_tokens`` the whole documents inside, and ``data`` a self-contained block::
 
     magic "RIB1", u32 ids, u32 lanes, u32 precision bits, u32 checkpoint interval,
@@ -32,6 +33,7 @@ from dyngraph.plans.ordering import bucket_of, buckets_for, cuts
 MAGIC, HEAD = b"RIB1", struct.Struct("<4s7I")
 LANES, BITS, EVERY, BLOCK_IDS, END_ID = 1024, 20, 256, 1 << 18, 2
 LOW = np.uint64(1 << 31)
+_BLOCKS = "bucket int, block int, n_ids bigint, start bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary"
 
 
 class Table:
@@ -53,6 +55,15 @@ class Table:
     def __getstate__(self):
         return {"bits": self.bits, "freq": self.freq, "base": self.base, "_symbol": None}
 
+    def to_bytes(self) -> bytes:
+        return self.freq.astype("<u4").tobytes()
+
+    @classmethod
+    def from_bytes(cls, data: bytes, bits: int, crc: int) -> "Table":
+        if zlib.crc32(data) != crc:
+            raise ValueError("damaged frequency table")
+        return cls(np.frombuffer(data, "<u4"), bits)
+
     @classmethod
     def from_counts(cls, counts: np.ndarray, bits: int = BITS) -> "Table":
         size = len(counts)
@@ -140,8 +151,8 @@ def decode_block(data: bytes, table: Table) -> np.ndarray:
     return ids
 
 
-def _token_batches(batches, path, end_id):
-    encode = encoder(path)
+def _token_batches(batches, path, end_id, special):
+    encode = encoder(path, special)
     for b in batches:
         ids = encode.encode_batch(b.column(1))
         wide = max(end_id, encode.library.get_vocab_size() - 1) > 0xFFFF
@@ -193,29 +204,33 @@ def _block_batches(batches, table, block_ids):
         yield flush(current)
 
 
-def write_ids(docs: DataFrame, path: str, target: str, end_id: int = END_ID, block_ids: int = BLOCK_IDS) -> Table:
-    """Encode documents to block files at ``target``; returns the shared table.
+def write_ids(docs: DataFrame, path: str, target: str, end_id: int = END_ID, block_ids: int = BLOCK_IDS, special: bool = True,
+              task_bytes: int = 64 << 20) -> None:
+    """Encode documents to files at ``target``: the frequency table and the blocks.
 
     Each document ends with ``end_id``; a null text is empty.  Equal doc_ids follow one
     another in order of their ids' length and content; rows without a doc_id come first.
+    ``special``: as in ``tokens.Encoder``.  Ranges of doc_id are cut so that a task gets about
+    ``task_bytes`` of ids.
     """
     spark = docs.sparkSession
     ship_code(spark)
     staged = materialise(docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text").mapInArrow(
-        lambda it: lean(_token_batches(it, path, end_id)), "doc_id bigint, n_tokens bigint, width int, ids binary"), "rans-ids")
-    size = max(encoder(path).library.get_vocab_size(), end_id + 1)
+        lambda it: lean(_token_batches(it, path, end_id, special)), "doc_id bigint, n_tokens bigint, width int, ids binary"), "rans-ids")
+    size = max(encoder(path, special).library.get_vocab_size(), end_id + 1)
     counts = np.zeros(size, dtype=np.int64)
     for r in staged.select("width", "ids").mapInArrow(lambda it: _count_batches(it, size), "id bigint, n bigint").groupBy("id").agg(F.sum("n").alias("n")).collect():
         counts[r["id"]] = r["n"]  # at most one row per vocabulary entry
     table = Table.from_counts(counts)
+    data = table.to_bytes()
+    spark.createDataFrame([(table.bits, data, zlib.crc32(data))], "bits int, freq binary, crc32 bigint").coalesce(1).write.parquet(f"{target}/table")
     sent = spark.sparkContext.broadcast(table)
-    points = cuts(staged, "doc_id", buckets_for(staged))
+    held = staged.agg(F.sum(F.col("n_tokens") * F.col("width")).alias("bytes")).first()["bytes"] or 0
+    points = cuts(staged, "doc_id", max(buckets_for(staged), -(-held // task_bytes)))
     ordered = (staged.withColumn("bucket", bucket_of("doc_id", points)).repartitionByRange(len(points) + 1, "bucket")
                .sortWithinPartitions("bucket", F.col("doc_id").asc_nulls_first(), "n_tokens", "ids").select("bucket", "doc_id", "width", "ids"))
-    blocks = ordered.mapInArrow(lambda it: lean(_block_batches(it, sent, block_ids)),
-                                "bucket int, block int, n_ids bigint, start bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary")
-    blocks.write.parquet(target)
-    return table
+    blocks = ordered.mapInArrow(lambda it: lean(_block_batches(it, sent, block_ids)), _BLOCKS)
+    blocks.write.parquet(f"{target}/blocks")
 
 
 def _read_batches(batches, table):
@@ -230,19 +245,25 @@ def _read_batches(batches, table):
         yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
 
-def read_ids(spark, target: str, table: Table) -> DataFrame:
-    """Block files -> (doc_id, start, n_tokens, ids_crc32) of the decoded ids."""
+def read_table(spark, target: str) -> Table:
+    """The frequency table of files written by any session."""
+    row = spark.read.schema("bits int, freq binary, crc32 bigint").parquet(f"{target}/table").first()
+    return Table.from_bytes(bytes(row["freq"]), row["bits"], row["crc32"])
+
+
+def read_ids(spark, target: str) -> DataFrame:
+    """Files -> (doc_id, start, n_tokens, ids_crc32) of the decoded ids; nothing but ``target`` is needed."""
     ship_code(spark)
-    blocks = spark.read.schema("bucket int, block int, n_ids bigint, start bigint, doc_ids array<bigint>, doc_tokens array<bigint>, data binary").parquet(target)
+    blocks = spark.read.schema(_BLOCKS).parquet(f"{target}/blocks")
     per_bucket = blocks.groupBy("bucket").agg(F.sum("n_ids").alias("n"))
     base = per_bucket.select("bucket", (F.sum("n").over(Window.orderBy("bucket")) - F.col("n")).alias("base"))  # a row per range
-    sent = spark.sparkContext.broadcast(table)
+    sent = spark.sparkContext.broadcast(read_table(spark, target))
     return blocks.join(F.broadcast(base), "bucket").select((F.col("base") + F.col("start")).alias("start"), "doc_ids", "doc_tokens", "data").mapInArrow(
         lambda it: _read_batches(it, sent), "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint")
 
 
-def round_trip(docs: DataFrame, path: str, end_id: int = END_ID) -> DataFrame:
+def round_trip(docs: DataFrame, path: str, end_id: int = END_ID, special: bool = True) -> DataFrame:
     """documents -> files -> one row per document from the files; empty in, empty out."""
-    target = scratch_path(docs.sparkSession, "rans-blocks")
-    table = write_ids(docs, path, target, end_id)
-    return read_ids(docs.sparkSession, target, table)
+    target = scratch_path(docs.sparkSession, "rans")
+    write_ids(docs, path, target, end_id, special=special)
+    return read_ids(docs.sparkSession, target)

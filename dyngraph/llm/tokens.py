@@ -4,12 +4,14 @@ Both public vocabularies split a text at white space before anything else, so th
 text are the ids of its space-delimited pieces in order.  A batch is cut into pieces and
 dictionary-encoded by Arrow; distinct pieces are looked up in a bounded pool, and only new
 ones reach the tokenizers library.  Texts in which definitions of white space could matter
-(runs, tabs, control characters) go to the library whole.
+(runs, tabs, control characters), and texts that hold the string of a special token, go to the
+library whole.
 """
 
 from __future__ import annotations
 
 import os
+import re
 from itertools import chain
 
 import numpy as np
@@ -33,17 +35,20 @@ def _gather(flat: np.ndarray, starts: np.ndarray, sizes: np.ndarray) -> np.ndarr
 class Encoder:
     """texts -> ids, equal to ``encode(text, add_special_tokens=False).ids`` of the vocabulary.
 
-    The pool keeps at most ``room`` pieces as compact arrays; when full it starts again from
+    As in the library, the string of a special token in a text becomes that token; with
+    ``special=False`` it is ordinary text.  The pool keeps at most ``room`` pieces as compact arrays; when full it starts again from
     the batch at hand.
     """
 
-    def __init__(self, path: str, room: int = 1_500_000):
+    def __init__(self, path: str, room: int = 1_500_000, special: bool = True):
         from tokenizers import Tokenizer
 
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")  # tasks are the parallel unit
         self.library = Tokenizer.from_file(path)
-        self.library.encode_special_tokens = True
+        self.library.encode_special_tokens = not special
         self.byte_level = self.library.normalizer is None
+        marks = [re.escape(t.content) for t in self.library.get_added_tokens_decoder().values()]
+        self.irregular = "|".join([_BYTE_IRREGULAR if self.byte_level else _WORD_IRREGULAR, *marks])
         self.room = room
         self._reset()
 
@@ -81,7 +86,7 @@ class Encoder:
     def encode_arrow(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """(ids of all texts one after another, number of ids per text); a null text has none."""
         texts = pc.fill_null(texts.cast(pa.string()), "")
-        odd = pc.match_substring_regex(texts, _BYTE_IRREGULAR if self.byte_level else _WORD_IRREGULAR).to_numpy(zero_copy_only=False)
+        odd = pc.match_substring_regex(texts, self.irregular).to_numpy(zero_copy_only=False)
         plain = pc.if_else(pa.array(~odd), texts, "")
         if self.byte_level:
             cut = pc.replace_substring(pc.replace_substring(plain, "\n", "\0\n\0"), " ", "\0 ")
@@ -117,11 +122,11 @@ class Encoder:
         return out
 
 
-_encoders: dict[str, Encoder] = {}
+_encoders: dict[tuple[str, bool], Encoder] = {}
 
 
-def encoder(path: str) -> Encoder:
-    """One encoder per worker process and vocabulary."""
-    if path not in _encoders:
-        _encoders[path] = Encoder(path)
-    return _encoders[path]
+def encoder(path: str, special: bool = True) -> Encoder:
+    """One encoder per worker process, vocabulary and handling of special tokens."""
+    if (path, special) not in _encoders:
+        _encoders[path, special] = Encoder(path, special=special)
+    return _encoders[path, special]

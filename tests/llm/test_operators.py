@@ -12,9 +12,11 @@ import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
+from tokenizers import Tokenizer
 
 from dyngraph.llm import gif, line_dedup, minhash, mixing, near_copies, packing, queries, rans, secrets, simhash, tokens, toxicity, warc
 
+SPECIAL = ["<|endoftext|>", "a<|endoftext|>b", "x <|endoftext|> y", " <|startoftext|>z ", "<|ENDOFTEXT|> q", "<|endoftext|><|endoftext|> w", "<|endoftext", "l\n<|endoftext|>\nm"]
 SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint, fp bigint, template string, size bigint"
 LONG = "word " * 4000 + "end"
 TEXTS = [None, "", " ", "one", "one", "a b c d e f g", "a b c d e f g", LONG, LONG + " more", "tab\tand\x0bvt\x0cff\r\nline", "é" * 70, "x\n\n\ny", "日本 語 🙂", "A a b"]
@@ -219,7 +221,7 @@ def test_packing_is_near_the_lower_bound():
 def test_pieces_hold_all_ids(odd, none):
     path = _tokenizer_assets.path("word_bpe_49k.json")
     rows = packing.pack(odd, path).collect()
-    library = tokens.Encoder(path).library
+    library = Tokenizer.from_file(path)
     for i, t in enumerate(TEXTS):
         if i in (3, 5):
             continue
@@ -338,7 +340,7 @@ def test_blocks_round_trip_and_checksums_hold():
 
 def test_ids_from_files(odd, none):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
-    library, start = tokens.Encoder(path).library, 0
+    library, start = Tokenizer.from_file(path), 0
     order = sorted([(-1 if i == 3 else i, t) for i, t in enumerate(TEXTS)] + [(5, TEXTS[5])], key=lambda r: r[0])
     got = sorted((r.start, -1 if r.doc_id is None else r.doc_id, r.n_tokens, r.ids_crc32) for r in rans.round_trip(odd, path).collect())
     for (i, t), row in zip(order, got):
@@ -348,12 +350,52 @@ def test_ids_from_files(odd, none):
     assert rans.round_trip(none, path).isEmpty()
 
 
+def test_files_are_enough_to_decode(odd, tmp_path):
+    """Another Python process with a session of its own reads the folder and nothing else."""
+    import subprocess
+    import sys
+    target = f"file://{tmp_path}/ids"
+    rans.write_ids(odd, _tokenizer_assets.path("byte_bpe_50k.json"), target)
+    want = sorted(map(tuple, rans.read_ids(odd.sparkSession, target).collect()), key=str)
+    code = f"""
+from pyspark.sql import SparkSession
+from dyngraph.llm import rans
+s = SparkSession.builder.master('local[1]').config('spark.ui.enabled', 'false').getOrCreate()
+print('ROWS', sorted(map(tuple, rans.read_ids(s, {target!r}).collect()), key=str))
+"""
+    root = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
+    said = subprocess.run([sys.executable, "-c", code], cwd=root, capture_output=True, text=True, timeout=300)
+    assert f"ROWS {want}" in said.stdout
+    with pytest.raises(ValueError, match="damaged"):
+        rans.Table.from_bytes(b"\0" * 8, 20, 1)
+
+
+@pytest.mark.parametrize("limits,binds", [(dict(max_docs=2), "docs"), (dict(max_attention=40_000), "attention"), (dict(max_docs=3, max_attention=300_000), "both")])
+def test_each_capacity_binds(spark, limits, binds):
+    """With limits the sequences keep all of them, and need more room than tokens alone would."""
+    rng = random.Random(8)
+    rows = [(i, " ".join(f"w{rng.randrange(99)}" for _ in range(rng.randrange(1, 200)))) for i in range(120)]
+    docs, path = spark.createDataFrame(rows, "doc_id bigint, text string"), _tokenizer_assets.path("word_bpe_49k.json")
+    free = packing.pack(docs, path, max_tokens=1024).toPandas()
+    held = packing.pack(docs, path, max_tokens=1024, **limits).toPandas()
+    by = held.groupby("sequence_id").agg(docs=("length", "size"), tokens=("length", "sum"), cost=("length", lambda n: (n * n).sum()))
+    assert len(held) == len(free) and (by.tokens <= 1024).all() and by.docs.max() <= limits.get("max_docs", 10 ** 9)
+    assert (by.cost[by.docs > 1] <= limits.get("max_attention", 10 ** 12)).all()
+    assert held.sequence_id.nunique() > free.sequence_id.nunique()
+    if binds != "attention":
+        assert by.docs.max() == limits["max_docs"]
+
+
 @pytest.mark.parametrize("name", ["word_bpe_49k.json", "byte_bpe_50k.json"])
 def test_encoder_equals_the_library(name, docs):
-    e = tokens.Encoder(_tokenizer_assets.path(name), room=500)
-    texts = TEXTS + ["a  b", " lead", "tail ", "don't I'LL", "İΣΑΣ", "<|endoftext|> x", "!\x1c!", "a\x00b", "q\nw", "a ́b", "ab　c"] + [r.text for r in docs.select("text").collect()]
+    e, library = tokens.Encoder(_tokenizer_assets.path(name), room=500), Tokenizer.from_file(_tokenizer_assets.path(name))
+    texts = TEXTS + SPECIAL + ["a  b", " lead", "tail ", "don't I'LL", "İΣΑΣ", "<|endoftext|> x", "!\x1c!", "a\x00b", "q\nw", "a ́b", "ab　c"] + [r.text for r in docs.select("text").collect()]
     for t, ids in zip(texts, e.encode_batch(pa.array(texts, pa.string()))):
-        assert list(ids) == e.library.encode(t or "", add_special_tokens=False).ids
+        assert list(ids) == library.encode(t or "", add_special_tokens=False).ids
+    plain = tokens.Encoder(_tokenizer_assets.path(name), special=False)
+    library.encode_special_tokens = True
+    for t, ids in zip(SPECIAL, plain.encode_batch(pa.array(SPECIAL, pa.string()))):
+        assert list(ids) == library.encode(t, add_special_tokens=False).ids
 
 
 # 8 secrets
@@ -384,6 +426,14 @@ def test_gif_round_trip(kind):
         assert b"".join(f.indices.tobytes() for f in gif.read_gif(gif.encode_gif(data))[3]) == data
 
 
+def test_truncated_gif_is_seen():
+    import struct
+    stream = gif.lzw_encode(bytes(10), 2)
+    data = b"GIF89a" + struct.pack("<HHBBB", 4, 4, 0x81, 0, 0) + bytes(12) + b"," + struct.pack("<HHHHB", 0, 0, 4, 4, 0) + b"\x02" + bytes((len(stream),)) + stream + b"\x00;"
+    with pytest.raises(ValueError, match="ends early"):
+        list(gif.read_gif(data)[3])
+
+
 def test_deferred_clear_and_small_code_sizes():
     rng = random.Random(1)
     for size in (2, 3, 4, 8):
