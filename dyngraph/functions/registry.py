@@ -27,8 +27,21 @@ class EdgesFromHtml:
             yield target, i
 
 
+@F.udtf(returnType="step int, vid bigint")
+class WalkToRoot:
+    """The way from a vertex to its root over a map of parent pointers; for single queries on small forests."""
+
+    def eval(self, vid: int, parents: dict):
+        step, seen = 0, set()
+        while vid is not None and vid not in seen:
+            seen.add(vid)
+            yield step, vid
+            vid, step = parents.get(vid), step + 1
+
+
 def register_table_functions(spark: SparkSession) -> None:
     spark.udtf.register("edges_from_html", EdgesFromHtml)
+    spark.udtf.register("walk_to_root", WalkToRoot)
 
 
 def varint_bytes(column: str):
@@ -37,14 +50,8 @@ def varint_bytes(column: str):
     return F.size(F.filter(F.sequence(F.lit(1), F.lit(8)), lambda b: F.pow(F.lit(128), b).cast("bigint") <= c)) + 1
 
 
-def treap_height(depths: DataFrame) -> DataFrame:
-    """(src, height) from node depths: greatest depth + 1."""
-    return depths.groupBy("src").agg((F.max("depth") + 1).alias("height"))
-
-
 def betweenness_view(spark: SparkSession, name: str, arcs: DataFrame, vertices: DataFrame, **how) -> None:
     """Makes scores available to SQL as a temporary view."""
     from dyngraph.operators.centrality import temporal_betweenness
-    from dyngraph.plans.durable import materialise
 
-    materialise(temporal_betweenness(arcs, vertices, **how), name).createOrReplaceTempView(name)
+    temporal_betweenness(arcs, vertices, **how).createOrReplaceTempView(name)

@@ -45,7 +45,19 @@ def temporal_hops(spark, sf):
     return T.temporal_sssp(g.arcs(), g.vertex_ids(), exact_counts=True).withColumn("sigma", F.col("sigma").cast("bigint"))
 
 
-@area.add()
+def _one_label(name, pick):
+    """Level-synchronous search in which a newly met vertex keeps one label."""
+    return f"""{name}(root, vid, lam, level) USING KEY (root, vid) AS (SELECT vid, vid, CAST(-1 AS BIGINT), 0 FROM mv
+  UNION SELECT v.root, a.dst, {pick}(a.lam), min(v.level) + 1 FROM {name} v JOIN marc a ON a.src = v.vid AND a.src <> a.dst AND a.lam > v.lam
+  WHERE NOT EXISTS (SELECT 1 FROM recurring.{name} k WHERE k.root = v.root AND k.vid = a.dst) GROUP BY v.root, a.dst)"""
+
+
+def _lost(keep, name):
+    return f"""SELECT '{keep}' AS keep, count(*) FILTER (x.level IS NULL) AS missing, count(*) FILTER (x.level > s.hops) AS longer, count(*) AS pairs
+FROM sig s LEFT JOIN {name} x ON x.root = s.root AND x.vid = s.vid WHERE s.root <> s.vid"""
+
+
+@area.add(f"WITH {PATHS}, {_one_label('low', 'min')}, {_one_label('high', 'max')} {_lost('min', 'low')} UNION ALL {_lost('max', 'high')}")
 def temporal_hops_vertex_rule(spark, sf):
     """(keep, missing, longer, pairs): how often one label per vertex loses or lengthens a shortest path."""
     g = month(spark, sf)
@@ -92,13 +104,13 @@ def bc_temporal_exact(spark, sf):
     return _rounded(C.temporal_betweenness(g.arcs(), g.vertex_ids()))
 
 
-SAMPLE = f"chosen AS (SELECT vid FROM mv ORDER BY {HASH}, vid LIMIT 64)"
+SAMPLE = f"chosen AS (SELECT vid FROM mv ORDER BY {HASH}, vid LIMIT 256)"
 
 
 @area.add(f"WITH {PATHS}, {SAMPLE}, {_scores('AND b.root IN (SELECT vid FROM chosen)', '(SELECT count(*) FROM mv) / (SELECT count(*) FROM chosen)')} SELECT vid, round(score, 6) AS score FROM bc")
 def bc_temporal_sampled(spark, sf):
     g = month(spark, sf)
-    return _rounded(C.temporal_betweenness(g.arcs(), g.vertex_ids(), sources=64))
+    return _rounded(C.temporal_betweenness(g.arcs(), g.vertex_ids(), sources=256))
 
 
 STATIC = f"""RECURSIVE {WEEK}, lv0(root, vid, level) AS (SELECT vid, vid, 0 FROM wv UNION SELECT l.root, a.dst, l.level + 1 FROM lv0 l JOIN warc a ON a.src = l.vid WHERE l.level < 24),
@@ -155,33 +167,55 @@ b AS (SELECT bc.vid, bc.score AS x, coalesce(ap.score, 0) AS y FROM bc LEFT JOIN
 tx AS (SELECT vid FROM b ORDER BY round(x, 6) DESC, vid LIMIT 10), ty AS (SELECT vid FROM b ORDER BY round(y, 6) DESC, vid LIMIT 10)
 SELECT round(sqrt(avg((x - y) * (x - y))), 4) AS rmse, round(max(abs(x - y)), 4) AS max_error, (SELECT count(*) FROM tx JOIN ty USING (vid)) AS overlap FROM b""")
 def bc_error(spark, sf):
-    """Error of 64 sampled sources against all sources."""
+    """Error of 256 sampled sources against all sources."""
     g = month(spark, sf)
     exact = materialise(_rounded(C.temporal_betweenness(g.arcs(), g.vertex_ids())), "exact")
-    some = materialise(_rounded(C.temporal_betweenness(g.arcs(), g.vertex_ids(), sources=64)), "some")
+    some = materialise(_rounded(C.temporal_betweenness(g.arcs(), g.vertex_ids(), sources=256)), "some")
     row = C.compare(some, exact)
     return row.select(F.round("rmse", 4).alias("rmse"), F.round("max_error", 4).alias("max_error"), "overlap")
 
 
-@area.add()
+AGREEMENT = """tx AS (SELECT k, vid FROM (SELECT k, vid, row_number() OVER (PARTITION BY k ORDER BY x DESC, vid) AS r FROM b) WHERE r <= 10),
+ty AS (SELECT k, vid FROM (SELECT k, vid, row_number() OVER (PARTITION BY k ORDER BY y DESC, vid) AS r FROM b) WHERE r <= 10),
+o AS (SELECT k, count(*) AS overlap FROM tx JOIN ty USING (k, vid) GROUP BY k),
+r AS (SELECT k, x, y, rank() OVER (PARTITION BY k ORDER BY x DESC) AS rx, rank() OVER (PARTITION BY k ORDER BY y DESC) AS ry FROM b)
+SELECT CAST(r.k AS INTEGER) AS k, round(sqrt(avg((x - y) * (x - y))), 4) AS rmse, coalesce(min(o.overlap), 0) AS overlap, round(corr(rx, ry), 4) AS rank_correlation FROM r LEFT JOIN o USING (k) GROUP BY r.k"""
+
+
+@area.add(f"""WITH {PATHS}, {_scores()}, size AS (SELECT count(*) AS n FROM mv),
+chosen AS (SELECT k, vid FROM (SELECT vid, row_number() OVER (ORDER BY {HASH}, vid) AS r FROM mv), (VALUES (16), (64), (256)) s(k) WHERE r <= k),
+ap AS (SELECT c.k, p.v, sum(share) * min(n) / least(c.k, min(n)) AS score FROM part p JOIN chosen c ON c.vid = p.root, size GROUP BY c.k, p.v),
+b AS (SELECT s.k, bc.vid, round(bc.score, 6) AS x, round(coalesce(ap.score, 0), 6) AS y FROM bc CROSS JOIN (VALUES (16), (64), (256)) s(k) LEFT JOIN ap ON ap.v = bc.vid AND ap.k = s.k),
+{AGREEMENT}""")
 def bc_error_by_sources(spark, sf):
     """(k, rmse, overlap, rank_correlation): errors fall as more sources are drawn, to 0 at all of them."""
     g = month(spark, sf)
     arcs, vids = g.arcs(), materialise(g.vertex_ids(), "vids")
-    exact = materialise(C.temporal_betweenness(arcs, vids), "exact")
+    exact = materialise(_rounded(C.temporal_betweenness(arcs, vids)), "exact")
     out = None
     for k in (16, 64, 256):
-        row = C.compare(materialise(C.temporal_betweenness(arcs, vids, sources=k), "some"), exact).select(F.lit(k).alias("k"), "rmse", "overlap", "rank_correlation")
+        row = C.compare(materialise(_rounded(C.temporal_betweenness(arcs, vids, sources=k)), "some"), exact).select(
+            F.lit(k).alias("k"), F.round("rmse", 4).alias("rmse"), "overlap", F.round("rank_correlation", 4).alias("rank_correlation"))
         out = row if out is None else out.unionByName(row)
     return out
 
 
-@area.add()
+WEEK_PATHS = (TEMPORAL_PATHS + ", " + SHORTEST).replace("marc", "wlarc").replace("sig AS", "tsig AS")
+
+
+@area.add(f"""WITH {STATIC}, i AS (SELECT root, vid AS t, unnest(walk[2:len(walk) - 1]) AS v FROM walks WHERE len(walk) > 2),
+spart AS (SELECT v, i.root, t, count(*) / min(sigma) AS share FROM i JOIN sig s ON s.root = i.root AND s.vid = i.t GROUP BY v, i.root, t),
+wlarc AS (SELECT src, dst, lam FROM week UNION ALL SELECT dst, src, lam FROM week), {WEEK_PATHS},
+ti AS (SELECT b.root, b.vid AS t, unnest(b.walk[2:len(b.walk) - 1]) AS v FROM best b WHERE len(b.walk) > 2),
+tpart AS (SELECT v, i.root, t, count(*) / min(sigma) AS share FROM ti i JOIN tsig s ON s.root = i.root AND s.vid = i.t GROUP BY v, i.root, t),
+sx AS (SELECT v, sum(share) AS s FROM tpart GROUP BY v), sy AS (SELECT v, sum(share) AS s FROM spart GROUP BY v),
+b AS (SELECT 0 AS k, wv.vid, round(coalesce(sx.s, 0), 6) AS x, round(coalesce(sy.s, 0), 6) AS y FROM wv LEFT JOIN sx ON sx.v = wv.vid LEFT JOIN sy ON sy.v = wv.vid), {AGREEMENT}""")
 def bc_topk_overlap(spark, sf):
-    """Agreement of the static with the temporal ranking on one slice."""
-    g = month(spark, sf)
+    """Agreement of the static with the temporal ranking on one slice (k is 0: all sources)."""
+    g = week(spark, sf)
     arcs, vids = g.arcs(), materialise(g.vertex_ids(), "vids")
-    return C.compare(materialise(C.betweenness(arcs, vids), "static"), materialise(C.temporal_betweenness(arcs, vids), "exact"))
+    row = C.compare(materialise(_rounded(C.betweenness(arcs, vids)), "static"), materialise(_rounded(C.temporal_betweenness(arcs, vids)), "exact"))
+    return row.select(F.lit(0).alias("k"), F.round("rmse", 4).alias("rmse"), "overlap", F.round("rank_correlation", 4).alias("rank_correlation"))
 
 
 @area.add(f"WITH {TRADE}, a AS (SELECT src, dst FROM trade UNION ALL SELECT dst, src FROM trade) SELECT src AS vid, count(*) AS deg, count(DISTINCT dst) AS neighbours FROM a GROUP BY src")

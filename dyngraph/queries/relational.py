@@ -5,11 +5,12 @@ from pyspark.sql import functions as F
 
 from dyngraph.functions.registry import register
 from dyngraph.operators.updates import from_events
-from dyngraph.plans.durable import scratch_path
+from dyngraph.plans.durable import partitioned, scratch_path
 from dyngraph.plans.skew import salted_count, salted_join
 from dyngraph.plans.ordering import rank_within
 from dyngraph.queries.base import ENGAGE, MIX, TRADE, Area
 from dyngraph.sources import io, views
+from dyngraph.sources.rmat import lehmer
 
 area = Area()
 
@@ -129,7 +130,41 @@ def join_asof_contact(spark, sf):
 
 @area.add("SELECT o_custkey, o_orderkey FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate DESC, o_orderkey DESC) AS k FROM orders) WHERE k = 1")
 def lateral_latest(spark, sf):
-    return _t(spark, sf, "orders").groupBy("o_custkey").agg(F.max_by("o_orderkey", F.struct("o_orderdate", "o_orderkey")).alias("o_orderkey"))
+    """Latest order of every customer by a lateral subquery."""
+    o = _t(spark, sf, "orders").select("o_custkey", "o_orderkey", "o_orderdate")
+    return spark.sql("""SELECT c.o_custkey, l.o_orderkey FROM (SELECT DISTINCT o_custkey FROM {o}) c,
+        LATERAL (SELECT x.o_orderkey FROM {o} x WHERE x.o_custkey = c.o_custkey ORDER BY x.o_orderdate DESC, x.o_orderkey DESC LIMIT 1) l""", o=o)
+
+
+@area.add("SELECT o_custkey, max(o_orderdate) AS latest FROM orders GROUP BY o_custkey")
+def agg_latest_by_struct(spark, sf):
+    return _t(spark, sf, "orders").groupBy("o_custkey").agg(F.max_by("o_orderdate", F.struct("o_orderdate", "o_orderkey")).alias("latest"))
+
+
+@area.add(f"WITH {TRADE}, n AS (SELECT count(*) AS n FROM trade JOIN supplier ON dst = s_suppkey * 4 + 1) SELECT hint, n FROM n, (VALUES ('broadcast'), ('merge'), ('shuffle_hash')) h(hint)")
+def join_hints(spark, sf):
+    """One join by three strategies; the hint names the side, the count is the same."""
+    s = _t(spark, sf, "supplier").select((F.col("s_suppkey") * 4 + 1).alias("dst"))
+    out = None
+    for hint in ("broadcast", "merge", "shuffle_hash"):
+        row = views.trade(spark, sf).join(s.hint(hint), "dst").agg(F.lit(hint).alias("hint"), F.count("*").alias("n"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@area.add(f"WITH {TRADE} SELECT src, count(*) AS n, CAST(sum(dst) AS BIGINT) AS dsts FROM trade GROUP BY src")
+def sink_bucketed(spark, sf):
+    """Edges written in buckets of src and read back; the aggregation needs no exchange."""
+    e = partitioned(views.trade(spark, sf).select("src", "dst", "lam", "w"), "src", "bucketed")
+    return e.groupBy("src").agg(F.count("*").alias("n"), F.sum("dst").alias("dsts"))
+
+
+@area.add("""WITH h AS (SELECT event_type, event_id, ((event_id * 2654435 + 5) % 2147483647) * 48271 % 2147483647 % 1000 AS h FROM events)
+SELECT event_type, event_id FROM h WHERE h < CASE event_type WHEN 'error' THEN 1000 WHEN 'purchase' THEN 500 ELSE 50 END""")
+def sample_by_kind(spark, sf):
+    """Stratified sample: all errors, half of the purchases, a twentieth of the rest, by a hash of the id."""
+    share = F.when(F.col("event_type") == "error", 1000).when(F.col("event_type") == "purchase", 500).otherwise(50)
+    return _t(spark, sf, "events").filter(lehmer(F.col("event_id"), 5) % 1000 < share).select("event_type", "event_id")
 
 
 @area.add(f"WITH {TRADE} SELECT src, count(*) AS n, min(lam) AS lo, max(lam) AS hi, round(avg(w), 6) AS mean_w, round(stddev_samp(w), 6) AS sd_w, count(*) FILTER (w > 25) AS heavy FROM trade GROUP BY src")

@@ -134,6 +134,7 @@ def test_sql_functions(spark):
     register_table_functions(spark)
     assert spark.sql("select mix31(1), vid(5L, 2), label_of(date'1995-01-03'), scaled(2501L)").first()[1:] == (22, 2, 101)
     assert spark.sql("""select target from edges_from_html('<a href="x">1</a><a href="y">')""").count() == 2
+    assert [tuple(r) for r in spark.sql("select * from walk_to_root(4L, map(4L, 2L, 2L, 1L))").collect()] == [(0, 4), (1, 2), (2, 1)]
     assert [r.b for r in spark.createDataFrame([(0,), (127,), (128,), (16384,)], "v bigint").select(varint_bytes("v").alias("b")).collect()] == [1, 1, 2, 3]
 
 
@@ -161,6 +162,14 @@ def test_stream_join_and_sessions(spark, sf, tmp_path):
     assert spark.read.parquet(f"file://{tmp_path}/sessions").count() > 0
 
 
+def test_rate_source_feeds_the_same_windows(spark, tmp_path):
+    rate = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 50).option("numPartitions", 2).load()
+    q = live.rates(rate.select(F.col("timestamp").alias("at"))).writeStream.outputMode("complete").format("memory").queryName("rates").option(
+        "checkpointLocation", f"file://{tmp_path}/m").trigger(once=True).start()
+    q.awaitTermination()
+    assert spark.sql("select sum(n) as n from rates").first().n == 50
+
+
 def test_restart_does_not_repeat_batches(spark, sf, tmp_path):
     source, lake = _source(spark, sf), EdgeLake(spark, f"file://{tmp_path}/lake")
     for _ in range(2):
