@@ -1,8 +1,9 @@
 """Secret scan with a random forest that removes false positives.
 
-Candidates are long unbroken tokens and quoted or assigned values.  Each gets features from
-its length, its character transitions (a fixed bigram table learnt with the forest), the
-share of it that a word list covers, the path it stands in and the words beside it.  The
+Candidates are long unbroken tokens and quoted or assigned values, of any length.  Each gets
+features from its length, its character transitions (a fixed bigram table learnt with the
+forest), the share of it that a word list covers, the path it stands in (a column of the table, or
+the nearest path written before it) and the words beside it.  The
 forest is trained here on labelled findings: ``labelled_findings`` writes reproducible
 examples of credentials and of look-alikes (digests in paths, identifiers, long words,
 placeholders, links); real ones can be added in the same form.
@@ -18,12 +19,16 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from dyngraph.plans.durable import ship_code
 
 CANDIDATE = re.compile(
-    r"(?P<key>[A-Za-z][A-Za-z0-9_.-]{1,40})\s{0,3}(?:=>|:=|=|:)\s{0,3}[\"']?(?P<value>[A-Za-z0-9+/_=.~-]{8,512})[\"']?"
-    r"|(?P<bare>[A-Za-z0-9+/_=-]{20,512})")
+    r"(?<![A-Za-z0-9_.-])(?P<key>[A-Za-z0-9_.-]{2,}+)\s{0,3}(?:=>|:=|=|:)\s{0,3}(?:\"(?P<double>[^\"\s]{8,}+)\"|'(?P<single>[^'\s]{8,}+)'|[\"']?(?P<value>[A-Za-z0-9+/_=.~-]{8,}+))"
+    r"|(?P<bare>[A-Za-z0-9+/_=-]{20,}+)")
+GROUPS = ("double", "single", "value", "bare")
+PATH = re.compile(r"(?<![\w./~-])(?:[\w.~-]{1,64}/){1,8}[\w.-]{1,64}|(?<![\w./~-])\.?[\w-]{1,64}\.(?:py|js|ts|go|rb|java|ya?ml|json|toml|ini|env|cfg|conf|lock|sum|md|txt)\b|(?<![\w./~-])\.env\b")
+BEFORE = 200  # characters before a value in which a path is looked for
 # fixed values: names that announce a credential, and words of neighbouring prose
 KEYS = ("token", "secret", "password", "passwd", "pwd", "apikey", "api_key", "access_key", "auth", "bearer", "credential", "private_key", "client_secret")
 CALM = ("sha256", "sha1", "md5", "checksum", "digest", "commit", "uuid", "id", "etag", "revision", "version", "path", "url", "href", "example")
@@ -60,8 +65,23 @@ def coverage(value: str, words: frozenset) -> float:
     return covered / len(value) if value else 0.0
 
 
+def found_in(match: re.Match) -> tuple[str, int]:
+    """(value, where it starts) of a candidate."""
+    group = next(g for g in GROUPS if match[g])
+    return match[group], match.start(group)
+
+
+def path_before(text: str, start: int) -> str:
+    """The nearest path or file name written before a value; empty if there is none."""
+    last = ""
+    for m in PATH.finditer(text, max(0, start - BEFORE), start):
+        last = m[0]
+    return last
+
+
 def features(text: str, match: re.Match, path: str, table: np.ndarray, words: frozenset) -> list[float]:
-    value = match["value"] or match["bare"]
+    value, at = found_in(match)
+    path = path or path_before(text, match.start())
     key = (match["key"] or "").lower()
     start, end = match.span()
     before = text[max(0, start - 40): start].lower()
@@ -94,7 +114,11 @@ def labelled_findings(seed: int = 5, each: int = 900) -> list[tuple[str, str, in
         key = rng.choice(KEYS) if rng.random() < 0.9 else rng.choice(["k", "value", "cred"])
         key = key.upper() if rng.random() < 0.2 else key
         quote = rng.choice(['"', "'", ""])
-        out.append((f"{prose()} {key}{rng.choice([' = ', '=', ': '])}{quote}{value}{quote} {prose()}", rng.choice(["", "app/.env", "conf/app.yaml", "src/main.py"]), 1))
+        if rng.random() < 0.1:
+            value, quote = draw(mixed + "!#$%&*?@^", rng.randint(10, 24)), rng.choice(['"', "'"])
+        place = rng.choice(["", "app/.env", "conf/app.yaml", "src/main.py"])
+        lead = f"in {place}: " if place and rng.random() < 0.5 else ""
+        out.append((f"{prose()} {lead}{key}{rng.choice([' = ', '=', ': '])}{quote}{value}{quote} {prose()}", "" if lead else place, 1))
         fake = rng.randrange(7)
         text = [lambda: f"{prose()} {word(rng.randint(7, 12))} {prose()}",
                 lambda: f"{prose()} sha256 {draw(hexes, 64)} {prose()}",
@@ -163,7 +187,7 @@ def train(findings: list[tuple[str, str, int]] | None = None, trees: int = 40, d
     for text, path, label in findings:
         found = list(CANDIDATE.finditer(text))
         if found:
-            m = max(found, key=lambda m: len(m["value"] or m["bare"]))
+            m = max(found, key=lambda m: len(found_in(m)[0]))
             rows.append(features(text, m, path, table, words))
             labels.append(label)
     x, y = np.array(rows), np.array(labels, dtype=float)
@@ -178,7 +202,8 @@ def scan_text(text: str | None, path: str | None, forest: Forest) -> list[tuple[
     if not found:
         return []
     p = forest.probability(np.array([features(text, m, path, forest.table, forest.words) for m in found]))
-    return [(m.start("value") if m["value"] else m.start("bare"), len(m["value"] or m["bare"]), (m["key"] or "").lower(), float(q)) for m, q in zip(found, p)]
+    spots = [found_in(m) for m in found]
+    return [(at, len(value), (m["key"] or "").lower(), float(q)) for m, (value, at), q in zip(found, spots, p)]
 
 
 def _scan_batches(batches, sent, threshold, show):
@@ -194,16 +219,17 @@ def _scan_batches(batches, sent, threshold, show):
                                          names=["doc_id", "start", "length", "name", "probability", "secret"])
 
 
-def scan(docs: DataFrame, forest: Forest | None = None, path: str = "source", threshold: float = 0.5, show: bool = True) -> DataFrame:
+def scan(docs: DataFrame, forest: Forest | None = None, path: str | None = None, threshold: float = 0.5, show: bool = True) -> DataFrame:
     """documents -> one row per candidate: doc_id, start, length (code points), name, probability, secret.
 
     Whole texts are scanned; null and empty ones have no candidates.  With ``show=False`` only
-    findings kept by the forest are returned.  Values longer than 512 characters count by
-    parts.  Repeated rows repeat their findings; a null path is an empty one.
+    findings kept by the forest are returned.  ``path`` names a column with the path of a text, where
+    there is one; otherwise, and for a null, the nearest path written before a value is taken.
+    Repeated rows repeat their findings.
     """
     ship_code(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(forest or train())
     kind = docs.schema["doc_id"].dataType.simpleString()
-    return docs.select("doc_id", path, "text").mapInArrow(
+    return docs.select("doc_id", (F.col(path) if path else F.lit(None).cast("string")).alias("__path"), "text").mapInArrow(
         lambda it: _scan_batches(it, sent, threshold, show),
         f"doc_id {kind}, start bigint, length bigint, name string, probability double, secret boolean")
