@@ -77,19 +77,26 @@ def settle(ids: np.ndarray, sizes: np.ndarray, frac: np.ndarray, seed: int, last
 
 def _settle_group(seed: int, last: bool):
     def run(group: pa.Table) -> pa.Table:
-        group = group.sort_by([("order", "ascending"), ("row_id", "ascending"), ("copy", "ascending")])
+        group = group.sort_by([("order", "ascending"), ("row_id", "ascending"), ("row_more", "ascending"), ("copy", "ascending")])
         token = (group.column("order")[0].as_py() ^ seed) & 0x7FFFFFFFFFFFFFFF
         frac, _ = settle(group.column("row_id").to_numpy(), group.column("size").to_numpy(), group.column("frac").to_numpy(), token, last)
         return group.set_column(group.schema.get_field_index("frac"), "frac", pa.array(frac))
     return run
 
 
-def _decided(docs: DataFrame, row_id: Column, weights, max_copies, seed) -> tuple[DataFrame, DataFrame]:
+def _row_names(columns: list[str]) -> list[Column]:
+    """(row_id, row_more): 128 bits that name a row by its values; a null is told from a missing value by its flag."""
+    parts = [F.col(f"`{c}`") for c in columns]
+    flags = [p.isNull() for p in parts]
+    return [F.xxhash64(*parts, *flags).alias("row_id"), F.xxhash64(F.lit(0x5EED), *parts, *flags).alias("row_more")]
+
+
+def _decided(docs: DataFrame, columns: list[str], weights, max_copies, seed) -> tuple[DataFrame, DataFrame]:
     """(one row per input row with its copies, goal per source)."""
     ship_code(docs.sparkSession)
-    sized = docs.select("doc_id", "source", word_count().alias("size"), row_id.alias("row_id"))
+    sized = docs.select("doc_id", "source", word_count().alias("size"), *_row_names(columns))
     # equal rows travel as one row and a count, and are told apart by their number
-    same = materialise(sized.groupBy("row_id").agg(
+    same = materialise(sized.groupBy("row_id", "row_more").agg(
         F.first("doc_id").alias("doc_id"), F.first("source").alias("source"), F.first("size").alias("size"), F.count("*").alias("times")), "mix-sizes")
     by_source = same.groupBy("source").agg(F.sum(F.col("size") * F.col("times")).cast("bigint").alias("source_size"), F.sum("times").alias("n"))
     goal = materialise(targets(by_source.select("source", "source_size"), weights, max_copies).join(
@@ -102,7 +109,7 @@ def _decided(docs: DataFrame, row_id: Column, weights, max_copies, seed) -> tupl
             .withColumn("whole", F.floor("rate").cast("double")).withColumn("frac", F.col("rate") - F.col("whole"))
             .withColumn("order", F.xxhash64("row_id", "copy", F.lit(seed)))
             .withColumn("chunk", F.pmod(F.xxhash64("order", F.lit(5)), F.ceil(F.col("n") / F.lit(CHUNK))).cast("bigint")))
-    todo = todo.select("doc_id", "source", "chunk", "row_id", "copy", "size", "whole", "frac", "order")
+    todo = todo.select("doc_id", "source", "chunk", "row_id", "row_more", "copy", "size", "whole", "frac", "order")
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in todo.schema)
     chunks = goal.agg(F.max(F.ceil(F.col("n") / F.lit(CHUNK)))).first()[0] or 1
     settled = []
@@ -119,7 +126,7 @@ def _decided(docs: DataFrame, row_id: Column, weights, max_copies, seed) -> tupl
     done = settled[0]
     for more in settled[1:]:
         done = done.unionByName(more)
-    return done.select("doc_id", "source", "size", "row_id", (F.col("whole") + F.round("frac")).cast("bigint").alias("copies")), goal
+    return done.select("doc_id", "source", "size", "row_id", "row_more", (F.col("whole") + F.round("frac")).cast("bigint").alias("copies")), goal
 
 
 def mix(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COPIES, seed: int = 11) -> DataFrame:
@@ -130,7 +137,7 @@ def mix(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COP
     source, the last.  Repeated rows take part one by one; the result depends on the rows and
     the seed alone.  Other columns are not read; an empty table gives an empty result.
     """
-    done, goal = _decided(docs, F.xxhash64("doc_id", "source", "text"), weights, max_copies, seed)
+    done, goal = _decided(docs, ["doc_id", "source", "text"], weights, max_copies, seed)
     g = goal.select(F.col("source").alias("s"), "source_size", "target")
     return done.join(F.broadcast(g) if _few(g) else g, F.col("source").eqNullSafe(F.col("s"))).select(
         "doc_id", "source", "size", "source_size", "target", "copies", (F.col("copies") * F.col("size")).alias("taken"))
@@ -138,15 +145,15 @@ def mix(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COP
 
 def mixed_documents(docs: DataFrame, weights: tuple = (1, 2, 3), max_copies: float = MAX_COPIES, seed: int = 11) -> DataFrame:
     """documents -> the mix: each row as often as it was taken, same columns."""
-    row_id = F.xxhash64(*docs.columns)
-    done, _ = _decided(docs, row_id, weights, max_copies, seed)
-    taken = done.groupBy("row_id").agg(F.sum("copies").cast("int").alias("__copies"), F.count("*").alias("__times")).filter("__copies > 0")
-    taken = materialise(taken, "mix-taken")
-    both = docs.withColumn("row_id__", row_id).join(taken.hint("merge"), F.col("row_id__") == taken["row_id"])
+    done, _ = _decided(docs, docs.columns, weights, max_copies, seed)
+    taken = done.groupBy("row_id", "row_more").agg(F.sum("copies").cast("int").alias("__copies"), F.count("*").alias("__times")).filter("__copies > 0")
+    taken = materialise(taken.withColumnsRenamed({"row_id": "__taken_id", "row_more": "__taken_more"}), "mix-taken")
+    first, second = _row_names(docs.columns)
+    both = docs.withColumns({"__id": first, "__more": second}).join(taken.hint("merge"), (F.col("__id") == F.col("__taken_id")) & (F.col("__more") == F.col("__taken_more")))
     if taken.filter("__times > 1").isEmpty():
         rows = both
     else:
-        rows = both.filter("__times = 1").unionByName(both.filter("__times > 1").dropDuplicates(["row_id__"]))
+        rows = both.filter("__times = 1").unionByName(both.filter("__times > 1").dropDuplicates(["__id", "__more"]))
     return rows.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("__copies")))).select(*docs.columns)
 
 
