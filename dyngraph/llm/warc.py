@@ -1,9 +1,11 @@
 """WARC archives as a chunked record table.
 
-A record is rows of (record_id, chunk_no): chunk 0 holds the WARC header block, the next ones
-at most ``CHUNK`` payload bytes each, the last one the closing line ends.  Every payload
-chunk carries the SHA-1 and the length of the payload up to its end, so a reader streams the
-rows in order with one running digest, checks it at each chunk, and never holds a record.
+A record is rows of (record_id, chunk_no): chunk 0 holds the WARC header block and, for a
+response, the HTTP header after it, the next ones at most ``CHUNK`` payload bytes each, the last one
+the closing line ends.  Every payload chunk carries the SHA-1 and the length of the payload up
+to its end, so a reader streams the rows in order with one running digest, checks it at each
+chunk, and never holds a record.  The writer cuts payloads in the engine, from the bytes of the
+table's row, and digests them chunk by chunk, so no record is built up there either.
 Concatenating the chunks of all records gives a valid WARC/1.1 file.
 """
 
@@ -24,35 +26,40 @@ _SCHEMA = "record_id bigint, chunk_no int, data binary, sha1 string, length bigi
 _NAMES = ["record_id", "chunk_no", "data", "sha1", "length", "bucket"]
 
 
-def _header(kind: str, record_id: int, page_id, url, size: int, sha1: str, refers_to) -> bytes:
-    """WARC header block; a revisit keeps the payload's digest and length but not its bytes."""
-    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: <urn:uuid:{uuid.UUID(int=record_id)}>", f"WARC-Date: {DATE}",
+def _name(page_id, sha1: str, record_id: int, kept) -> str:
+    """Record id: of a response that others revisit by its page and payload, so that they can name it; else by number."""
+    named = uuid.uuid5(uuid.NAMESPACE_URL, f"{page_id}/{sha1}") if kept else uuid.UUID(int=record_id)
+    return f"<urn:uuid:{named}>"
+
+
+def _header(kind: str, record_id: int, page_id, url, size: int, sha1: str, refers_to, kept: bool) -> bytes:
+    """Header block; a revisit keeps the payload's digest and length but not its bytes."""
+    http = b"" if kind == "revisit" else f"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: {size}\r\n\r\n".encode()
+    lines = ["WARC/1.1", f"WARC-Type: {kind}", f"WARC-Record-ID: {_name(page_id, sha1, record_id, kept)}", f"WARC-Date: {DATE}",
              f"WARC-Target-URI: {(url or '').translate({10: '%0A', 13: '%0D'})}", f"WARC-Payload-Digest: sha1:{sha1}",
              f"X-Page-ID: {'' if page_id is None else page_id}", f"X-Payload-Length: {size}"]
     if kind == "revisit":
-        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"X-Refers-To-Page: {refers_to}"]
-    lines += ["Content-Type: text/html; charset=utf-8", f"Content-Length: {0 if kind == 'revisit' else size}"]
-    return ("\r\n".join(lines) + "\r\n\r\n").encode("utf-8", "surrogatepass")
+        lines += ["WARC-Profile: http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", f"WARC-Refers-To: {_name(refers_to, sha1, 0, True)}", f"X-Refers-To-Page: {refers_to}"]
+    lines += ["Content-Type: application/http; msgtype=response", f"Content-Length: {len(http) + (0 if kind == 'revisit' else size)}"]
+    return ("\r\n".join(lines) + "\r\n\r\n").encode("utf-8", "surrogatepass") + http
 
 
-def _write_batches(batches, chunk):
+def _write_batches(batches):
+    """Rows (record_id, chunk_no, data, ...) of records in order -> chunk rows; one running digest at a time."""
+    running = done = None
     for b in batches:
-        rows, held = [], 0
-        for record_id, page_id, url, html, size, sha1, refers_to, bucket in zip(*(b.column(i).to_pylist() for i in range(8))):
-            kind = "response" if refers_to is None else "revisit"
-            rows.append((record_id, 0, _header(kind, record_id, page_id, url, size, sha1, refers_to), None, 0, bucket))
-            no = 1
-            if kind == "response" and size:
-                payload, running = memoryview(html.encode("utf-8", "surrogatepass")), hashlib.sha1()
-                for at in range(0, size, chunk):
-                    part = payload[at: at + chunk]
-                    running.update(part)
-                    rows.append((record_id, no, bytes(part), running.copy().hexdigest(), at + len(part), bucket))
-                    no, held = no + 1, held + len(part)
-                    if held > 4_000_000:
-                        yield _batch(rows)
-                        rows, held = [], 0
-            rows.append((record_id, no, b"\r\n\r\n", None, size, bucket))
+        rows = []
+        for record_id, no, last, data, page_id, url, size, sha1, refers_to, kept, bucket in zip(*(b.column(i).to_pylist() for i in range(11))):
+            if no == 0:
+                kind = "response" if refers_to is None else "revisit"
+                rows.append((record_id, 0, _header(kind, record_id, page_id, url, size, sha1, refers_to, kept), None, 0, bucket))
+                running, done = hashlib.sha1(), 0
+            elif no == last:
+                rows.append((record_id, no, b"\r\n\r\n", None, size, bucket))
+            else:
+                running.update(data)
+                done += len(data)
+                rows.append((record_id, no, data, running.hexdigest(), done, bucket))
         if rows:
             yield _batch(rows)
 
@@ -81,9 +88,14 @@ def write_records(pages: DataFrame, chunk: int = CHUNK, revisit_from: int = REVI
     sized = (F.col("size") >= revisit_from) & (records["sha1"] == groups["sha1"])
     told = records.join(groups, sized, "left").drop(groups["sha1"]).select(
         F.monotonically_increasing_id().alias("record_id"), "page_id", "url", "html", "size", "sha1",
-        F.when(~F.col("page_id").eqNullSafe(F.col("kept")), F.col("kept")).alias("refers_to"),
+        F.when(~F.col("page_id").eqNullSafe(F.col("kept")), F.col("kept")).alias("refers_to"), F.col("kept").isNotNull().alias("kept"),
         F.spark_partition_id().alias("bucket"))
-    chunks = told.mapInArrow(lambda it: _write_batches(it, chunk), _SCHEMA)
+    # rows 1 .. last - 1 are the payload's pieces; a binary substring copies its piece alone
+    last = F.when(F.col("refers_to").isNull(), F.ceil(F.col("size") / F.lit(chunk)).cast("int")).otherwise(0) + 1
+    cut = told.withColumn("last", last).withColumn("chunk_no", F.explode(F.sequence(F.lit(0), F.col("last"))))
+    piece = F.when(F.col("chunk_no").between(F.lit(1), F.col("last") - 1), F.substring(F.col("html").cast("binary"), (F.col("chunk_no") - 1) * chunk + 1, F.lit(chunk)))
+    pieces = cut.select("record_id", "chunk_no", "last", piece.alias("data"), "page_id", "url", "size", "sha1", "refers_to", "kept", "bucket")
+    chunks = pieces.mapInArrow(_write_batches, _SCHEMA)
     return materialise(chunks, "warc-chunks")
 
 
