@@ -172,6 +172,29 @@ def test_ordinal_model_learns_ordered_grades():
     assert np.mean((up > 0.5).sum(axis=1) == np.array(grades[600:])) > 0.95
 
 
+def test_fit_equals_a_brute_force_cumulative_link_fit():
+    """Plain gradient descent by finite differences on the written-out likelihood reaches the same probabilities."""
+    rng = np.random.default_rng(5)
+    x = (rng.random((160, 4)) < 0.4).astype(float)
+    score = x @ np.array([1.5, -1.0, 0.7, 0.0])
+    grades = (score + rng.logistic(size=160) > 0.3).astype(int) + (score + rng.logistic(size=160) > 1.8).astype(int)
+    model = toxicity.fit([np.flatnonzero(r) for r in x], grades, bits=4, levels=3, least_gain=-1.0, min_rows=0, rounds=4000, rate=0.02)
+
+    def loss(theta):
+        cuts = [theta[4], theta[4] + np.exp(theta[5])]
+        up = [np.ones(160), *(1 / (1 + np.exp(-(x @ theta[:4] - c))) for c in cuts), np.zeros(160)]
+        mass = np.choose(grades, [up[0] - up[1], up[1] - up[2], up[2] - up[3]])
+        return -np.log(mass).mean() + 0.001 / 20 * (theta[:4] ** 2).sum()
+
+    theta = np.zeros(6)
+    for _ in range(4000):
+        grad = np.array([(loss(theta + d) - loss(theta - d)) / 2e-5 for d in np.eye(6) * 1e-5])
+        theta -= 0.5 * grad
+    want = 1 / (1 + np.exp(-(x @ theta[:4])[:, None] + np.array([theta[4], theta[4] + np.exp(theta[5])])[None, :]))
+    got = model.exceed(np.array([model.score(np.flatnonzero(r)) for r in x]))
+    assert np.abs(got - want).max() < 0.01
+
+
 def test_held_out_labels(spark):
     sf = "/root/testdata/sf0.1"
     d, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
@@ -410,11 +433,26 @@ def test_forest_on_unseen_findings():
     assert n > 300 and right / n > 0.97
 
 
-def test_planted_tokens_are_found(docs, odd, none):
-    rows = secrets.scan(docs).collect()
-    texts = {r.doc_id: r.text for r in docs.collect()}
-    assert all(texts[r.doc_id][r.start: r.start + r.length].isprintable() for r in rows)
+def test_planted_tokens_are_found(spark, odd, none):
+    """Precision and recall against what is planted in the documents, which the forest never saw."""
+    import re
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").select("doc_id", "text", "source")
+    truth = set()
+    for r in docs.filter(F.col("text").rlike('(?i)(token|secret|password|key) = "')).collect():
+        truth |= {(r.doc_id, m.start(1), len(m[1])) for m in re.finditer(r'(?:token|secret|password|key) = "([0-9A-Za-z]{16,})"', r.text, re.I)}
+    found = {(r.doc_id, r.start, r.length) for r in secrets.scan(docs, show=False).collect()}
+    assert len(truth) > 50
+    assert len(found & truth) / len(truth) > 0.99 and len(found & truth) / len(found) > 0.95
     assert secrets.scan(odd).filter("secret").count() == 0 and secrets.scan(none).isEmpty()
+    assert secrets.scan(odd, path="source").count() == secrets.scan(odd).count()
+
+
+def test_candidates_of_any_length_and_symbols():
+    m = lambda text: [secrets.found_in(x)[0] for x in secrets.CANDIDATE.finditer(text)]
+    long = "aB3" * 5000
+    assert m(f"key={long}") == [long] and m("n" * 900 + " = abcdefgh1") == ["n" * 900, "abcdefgh1"][-1:]
+    assert m('password: "p@ss!w0rd#%"') == ["p@ss!w0rd#%"] and m("pwd='a&b*c(d)e'") == ["a&b*c(d)e"]
+    assert secrets.path_before("see app/conf.yaml and src/a.py: key=1", 33) == "src/a.py" and secrets.path_before("none here", 5) == ""
 
 
 # 9 GIF
@@ -492,6 +530,24 @@ def test_warc_records(spark):
     assert warc.round_trip(pages.limit(0)).isEmpty()
 
 
+def test_archives_are_valid_records(spark):
+    """A plain reader of the concatenated bytes finds every record by its Content-Length, and revisits name their response."""
+    rows = [(1, "u", "x" * 150_000), (2, "v", "x" * 150_000), (3, "w", "short"), (4, "z", None)]
+    chunks = warc.write_records(spark.createDataFrame(rows, "page_id bigint, url string, html string")).toPandas().sort_values(["record_id", "chunk_no"])
+    data, records = b"".join(bytes(d) for d in chunks.data), []
+    while data:
+        head, rest = data.split(b"\r\n\r\n", 1)
+        fields = dict(line.split(": ", 1) for line in head.decode().split("\r\n")[1:])
+        size = int(fields["Content-Length"])
+        assert rest[size:size + 4] == b"\r\n\r\n"
+        records.append((fields, rest[:size]))
+        data = rest[size + 4:]
+    by = {f["X-Page-ID"]: (f, body) for f, body in records}
+    assert len(records) == 4 and by["1"][0]["WARC-Refers-To"] == by["2"][0]["WARC-Record-ID"] and by["1"][1] == b""
+    assert by["2"][1].startswith(b"HTTP/1.1 200 OK\r\n") and by["2"][1].endswith(b"\r\n\r\n" + b"x" * 150_000) and by["4"][1].endswith(b"\r\n\r\n")
+    assert len({f["WARC-Record-ID"] for f, _ in records}) == 4
+
+
 def test_damaged_chunk_is_seen(spark):
     pages = spark.createDataFrame([(1, "u", "z" * 200_000)], "page_id bigint, url string, html string")
     chunks = warc.write_records(pages).withColumn("data", F.when(F.col("chunk_no") == 2, F.encode(F.lit("wrong"), "UTF-8")).otherwise(F.col("data")))
@@ -512,6 +568,42 @@ def test_oracles(spark, sf):
         pd.testing.assert_frame_equal(a.sort_values(key).reset_index(drop=True), b.sort_values(key).reset_index(drop=True), check_dtype=False)
 
 
+def test_pipeline_stages_equal_their_twins(spark, sf, docs):
+    """Every stage against a plain twin on its own input: scored rows, SQL, all pairs, and the mix's and packing's rules."""
+    import corpus_pipeline
+
+    from tests.llm.test_near_copies import brute_groups
+    held, after = docs, {}
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, held, sf).toPandas()
+        own = held.toPandas()
+        if name == "toxicity":
+            model = toxicity.train(held, spark.read.parquet(f"{sf}/labels.parquet"))
+            slots = toxicity._Slots(model.bits)
+            p = model.exceed(np.array([model.score(toxicity.features(t, slots)) for t in own.text]))[:, 0]
+            assert sorted(out.doc_id) == sorted(own.doc_id[p < toxicity.REJECT])
+        elif name == "line_dedup":
+            con = duckdb.connect()
+            con.register("documents", own)
+            want = con.sql(line_dedup.ORACLE + line_dedup.ORACLE_ROWS).df()
+            assert {r.doc_id: hashlib.md5(r.text.encode()).hexdigest() for r in out.itertuples() if r.text is not None} == {r.doc_id: r.text_md5 for r in want.itertuples() if r.text_md5 is not None and not pd.isna(r.text_md5)}
+        elif name == "near_dedup":
+            assert set(out.doc_id) == set(brute_groups([(r.doc_id, r.text) for r in own.itertuples()]).values())
+        elif name == "mixing":
+            words = lambda f: f.assign(n=[len((t or "").split()) for t in f.text]).groupby("source", dropna=False).n
+            had, took = words(own).sum(), words(out).sum()
+            order = sorted(s for s in had.index if s is not None)
+            goal = water({s: int(had[s]) for s in order}, {s: (1, 2, 3)[i % 3] for i, s in enumerate(order)})
+            assert all(abs(goal[s] - took.get(s, 0)) <= words(own).max()[s] + 1 for s in order) and out.doc_id.value_counts().max() <= 3
+        else:
+            library = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+            assert out.length.sum() == sum(len(e.ids) + 1 for e in library.encode_batch([t or "" for t in own.text], add_special_tokens=False))
+            by = out.sort_values(["sequence_id", "offset"])
+            assert ((by.groupby("sequence_id").length.cumsum() - by.length) == by.offset).all() and by.groupby("sequence_id").length.sum().max() <= 2048
+            break
+        held = spark.createDataFrame(out, held.schema)
+
+
 def test_pipeline(spark, sf, docs):
     import corpus_pipeline
 
