@@ -23,6 +23,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -316,24 +317,47 @@ def with_priority(edges: DataFrame, seed: int = 7) -> DataFrame:
     return edges.withColumn("prio", priority(F.col("dst"), F.col("lam"), seed))
 
 
-def _segment_update(batch_mode: bool):
-    """(src, seg) with held nodes (kind 0, in key order) and updates (kind 1, in order) of a tree -> one row with its next nodes."""
-    work = treap.settle if batch_mode else treap.replay
+NODE = ["dst", "lam", "w", "seq", "prio"]
 
-    def update(key, rows):
-        rows = rows.sort_by([("kind", "ascending"), ("n", "ascending")]).combine_chunks()
-        kinds = rows.column("kind").to_numpy()
-        held = int((kinds == 0).sum())
-        left, depths, visits = work(held, rows.column("dst").to_pylist(), rows.column("prio").to_pylist(), rows.column("op").to_pylist())
-        names = ["dst", "lam", "w", "seq", "prio"]
-        taken = rows.select(names).take(pa.array(left, pa.int64())).combine_chunks()
-        parts = [c.chunk(0) if c.num_chunks else pa.array([], c.type) for c in taken.columns]
-        struct = pa.StructArray.from_arrays([*parts, pa.array(depths, pa.int32())], names=[*names, "depth"])
-        src, seg = (k.as_py() for k in key)
-        return pa.table({"src": pa.array([src], pa.int64()), "seg": pa.array([seg], pa.int32()),
-                         "nodes": pa.ListArray.from_arrays(pa.array([0, len(left)], pa.int32()), struct),
-                         "height": pa.array([max(depths, default=-1) + 1], pa.int32()), "updates": pa.array([len(kinds) - held], pa.int64()), "visits": pa.array([visits], pa.int64())})
-    return update
+
+def _tree_batches(batches, batch_mode):
+    """Rows sorted by (src, seg), held nodes (kind 0) in key order before updates (kind 1) in theirs -> one row with the next nodes each.
+
+    Only the rows of one batch and of the part that runs on from the batch before are held.
+    """
+    work, wait = treap.settle if batch_mode else treap.replay, None
+
+    def settled(rows: pa.RecordBatch, starts: list[int]) -> pa.RecordBatch:
+        dst, prio, op = (rows.column(c).to_pylist() for c in ("dst", "prio", "op"))
+        kind, src, seg = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("kind", "src", "seg"))
+        taken, depth, ends, heights, updates, visits = [], [], [0], [], [], []
+        for lo, hi in zip(starts, starts[1:]):
+            held = int((kind[lo:hi] == 0).sum())
+            left, depths, seen = work(held, dst[lo:hi], prio[lo:hi], op[lo:hi])
+            taken += [lo + i for i in left]
+            depth += depths
+            ends.append(len(taken))
+            heights.append(max(depths, default=-1) + 1)
+            updates.append(hi - lo - held)
+            visits.append(seen)
+        nodes = rows.select(NODE).take(pa.array(taken, pa.int64()))
+        struct = pa.StructArray.from_arrays([*nodes.columns, pa.array(depth, pa.int32())], names=[*NODE, "depth"])
+        firsts = starts[:-1]
+        return pa.RecordBatch.from_arrays(
+            [pa.array(src[firsts], pa.int64()), pa.array(seg[firsts], pa.int32()), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), struct),
+             pa.array(heights, pa.int32()), pa.array(updates, pa.int64()), pa.array(visits, pa.int64())], names=["src", "seg", "nodes", "height", "updates", "visits"])
+
+    for b in batches:
+        if not b.num_rows:
+            continue
+        rows = b if wait is None else pa.Table.from_batches([wait, b]).combine_chunks().to_batches()[0]
+        src, seg = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("src", "seg"))
+        starts = [0, *(np.flatnonzero((src[1:] != src[:-1]) | (seg[1:] != seg[:-1])) + 1).tolist()]
+        if len(starts) > 1:
+            yield settled(rows, starts)
+        wait = rows.slice(starts[-1])
+    if wait is not None:
+        yield settled(wait, [0, wait.num_rows])
 
 
 @dataclass(frozen=True)
@@ -370,12 +394,12 @@ class TreeStore(Store):
             numbers = numbers.unionByName(promoted.select(*UPDATE).withColumn("kind", F.lit(0)))
         seg = F.pmod(F.xxhash64("dst"), F.coalesce("parts", F.lit(1))).cast("int")
         rows = with_priority(numbers.join(self._parts(numbers), "src", "left").withColumn("seg", seg).drop("parts"), self.seed)
-        # held nodes are numbered by their keys, updates by their order
-        own = Window.partitionBy("src", "seg", "kind").orderBy(F.when(F.col("kind") == 0, F.col("dst")), "seq")
-        rows = rows.withColumn("n", F.row_number().over(own))
         seq = dict(batch.dtypes)["seq"]
         schema = f"src bigint, seg int, nodes array<struct<dst:bigint,lam:bigint,w:bigint,seq:{seq},prio:bigint,depth:int>>, height int, updates bigint, visits bigint"
-        new = rows.groupBy("src", "seg").applyInArrow(_segment_update(self.batch), schema)
+        # held nodes go by their keys, updates by their order
+        dealt = rows.repartition("src", "seg").sortWithinPartitions("src", "seg", "kind", F.when(F.col("kind") == 0, F.col("dst")), "seq")
+        settle_at_once = self.batch
+        new = dealt.mapInArrow(lambda it: _tree_batches(it, settle_at_once), schema)
         return new if rest is None else rest.withColumns({"updates": F.lit(0).cast("bigint"), "visits": F.lit(0).cast("bigint")}).unionByName(new)
 
     def flat(self) -> DataFrame:
