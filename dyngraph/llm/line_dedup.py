@@ -12,7 +12,7 @@ A document of which more than ``max_share`` of the line characters would vanish
 others rather than a carrier of boilerplate; it is left whole for the near-duplicate stage.
 
 All of it is DataFrame expressions.  The tree is two aggregations with map-side combine
-over narrow rows of hashes; only lines in leaves that could recur have their tokens
+over narrow rows of 128-bit hashes; only lines in leaves that could recur have their tokens
 exploded, so unique prose costs one row a line.  A very frequent line is one row per text
 before anything is gathered, and no group is collected.
 """
@@ -38,8 +38,13 @@ def _masked(line: str) -> Column:
     return F.when(F.col(line).rlike("[0-9]"), F.regexp_replace(single, "(?<![^ ])[^ 0-9]*+[0-9][^ ]*", FIELD)).otherwise(single)
 
 
+def _key(*cols) -> Column:
+    """128 bits that name a value: two hashes of different seeds, as 64 bits alone meet by chance in 10**10 lines."""
+    return F.struct(F.xxhash64(*cols).alias("a"), F.xxhash64(F.lit(0x5EED), *cols).alias("b"))
+
+
 def _exploded(docs: DataFrame) -> DataFrame:
-    keyed = docs.filter("text is not null").select(F.xxhash64("text").alias("text_key"), "text")
+    keyed = docs.filter("text is not null").select(_key("text").alias("text_key"), "text")
     return keyed.select("text_key", F.posexplode(F.split("text", "\n")).alias("pos", "line"))
 
 
@@ -49,7 +54,7 @@ def shapes(docs: DataFrame, depth: int = DEPTH, min_tokens: int = MIN_TOKENS) ->
     n = F.when(F.col("t") == "", 0).otherwise(F.length("t") - F.length(F.replace("t", F.lit(" "), F.lit(""))) + 1)
     counted = masked.select("text_key", "pos", "chars", n.alias("n"), "t")
     # short lines go after the write: a filter here would be pushed below and mask every line twice
-    rows = counted.select("text_key", "pos", "chars", "n", F.xxhash64("n", F.substring_index("t", " ", depth)).alias("leaf"), F.xxhash64("t").alias("shape"))
+    rows = counted.select("text_key", "pos", "chars", "n", _key("n", F.substring_index("t", " ", depth)).alias("leaf"), _key("t").alias("shape"))
     return materialise(rows, "line-rows").filter(F.col("n") >= min_tokens)
 
 
@@ -62,7 +67,7 @@ def recurring_shapes(docs: DataFrame, lines: DataFrame, min_docs: int = MIN_DOCS
         F.min(F.struct("text_key", "pos")).alias("at")).select("leaf", "shape", "n", "at.text_key", "at.pos"), "line-held")
     support = seen.join(leaves, "leaf", "left_semi").groupBy("shape").agg(F.count("*").alias("docs"))
     # one written line stands for each shape; only their texts are cut into tokens
-    texts = docs.filter("text is not null").withColumn("__key", F.xxhash64("text")).join(
+    texts = docs.filter("text is not null").withColumn("__key", _key("text")).join(
         held.select(F.col("text_key").alias("__key")).distinct(), "__key", "left_semi").select("text")
     found = _exploded(texts).join(held, ["text_key", "pos"]).select("shape", "leaf", "n", F.split(_masked("line"), " ").alias("tokens"))
     words = materialise(found.dropDuplicates(["shape"]).join(support, "shape").select(
@@ -103,7 +108,7 @@ def drop_recurring_lines(docs: DataFrame, max_share: float = MAX_SHARE, min_docs
     lost = hit.groupBy("text_key").agg(F.array_sort(F.collect_set("pos")).alias("__drop"), F.sum("chars").alias("__lost")).withColumnRenamed("text_key", "__key")
     lost = materialise(lost, "line-dropped")
     # a merge join at every size: the table of texts that lose lines grows with the corpus
-    both = docs.withColumn("__key", F.xxhash64("text")).join(lost.hint("merge"), "__key", "left")
+    both = docs.withColumn("__key", _key("text")).join(lost.hint("merge"), "__key", "left")
     carrier = F.col("__lost") <= F.length(F.replace("text", F.lit("\n"), F.lit(""))) * F.lit(max_share)
     kept = F.filter(F.split("text", "\n"), lambda line, i: ~F.array_contains(F.col("__drop"), i))
     out = both.withColumn("__cut", F.coalesce(carrier, F.lit(False))).withColumn("__new", F.when(F.col("__cut"), F.array_join(kept, "\n")).otherwise(F.col("text")))
