@@ -28,6 +28,7 @@ from dyngraph.llm.tokens import encoder
 from dyngraph.plans.durable import materialise, ship_code
 
 MAX_TOKENS, END_ID = 2048, 0
+SLICE = 5_000_000  # bytes of text tokenised at once; four times as much needs 200 MB more in a worker and 5 % less time
 
 
 def plan_bins(histogram: dict[int, int], max_tokens: int = MAX_TOKENS, max_docs: int | None = None,
@@ -91,7 +92,7 @@ def _piece_batches(batches, path, end_id, max_tokens, special):
     for b in batches:
         cols = [[] for _ in range(6)]
         rows = []
-        for row, ids in enumerate(encode.encode_batch(b.column(1))):
+        for row, ids in enumerate(encode.encode_batch(b.column(1), SLICE)):
             data = np.append(ids, np.uint32(end_id)).astype("<u4")
             for piece, start in enumerate(range(0, len(data), max_tokens)):
                 cut = data[start: start + max_tokens]
