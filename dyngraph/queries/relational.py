@@ -7,7 +7,7 @@ from dyngraph.functions.registry import register
 from dyngraph.operators.updates import from_events
 from dyngraph.plans.durable import partitioned, scratch_path
 from dyngraph.plans.skew import salted_count, salted_join
-from dyngraph.plans.ordering import rank_within
+from dyngraph.plans.ordering import overlaps, rank_within
 from dyngraph.queries.base import ENGAGE, MIX, TRADE, Area
 from dyngraph.sources import io, views
 from dyngraph.sources.rmat import lehmer
@@ -110,14 +110,8 @@ def join_increasing_pairs(spark, sf):
 @area.add("""WITH l AS (SELECT user_id, min(event_id) AS born, max(event_id) AS gone FROM events WHERE event_type = 'error' GROUP BY user_id)
 SELECT a.user_id AS a, b.user_id AS b FROM l a JOIN l b ON a.user_id < b.user_id AND a.born <= b.gone AND b.born <= a.gone""")
 def join_lifetimes(spark, sf):
-    """Overlap join by bins: a pair is found in the bin where its later start lies."""
-    size = 500
     l = _t(spark, sf, "events").filter("event_type = 'error'").groupBy("user_id").agg(F.min("event_id").alias("born"), F.max("event_id").alias("gone"))
-    binned = l.withColumn("bin", F.explode(F.expr(f"sequence(born div {size}, gone div {size})")))
-    a, b = binned.select([F.col(c).alias("a_" + c) for c in binned.columns]), binned.select([F.col(c).alias("b_" + c) for c in binned.columns])
-    first = F.expr(f"greatest(a_born, b_born) div {size}")
-    return a.join(b, (F.col("a_bin") == F.col("b_bin")) & (F.col("a_user_id") < F.col("b_user_id")) & (F.col("a_born") <= F.col("b_gone")) & (F.col("b_born") <= F.col("a_gone")) & (F.col("a_bin") == first)).select(
-        F.col("a_user_id").alias("a"), F.col("b_user_id").alias("b"))
+    return overlaps(l, "user_id").select("a", "b")
 
 
 @area.add("""SELECT p.event_id, c.event_id AS click FROM events p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'click') c ON p.user_id = c.user_id AND p.ts >= c.ts WHERE p.event_type = 'purchase'""")
