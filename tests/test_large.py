@@ -2,6 +2,7 @@
 
 import random
 
+from dyngraph.operators import forest
 from dyngraph.plans.ordering import overlaps
 
 
@@ -14,3 +15,16 @@ def test_overlaps_are_each_pair_once_and_no_other(spark):
     assert sorted(map(tuple, pairs.collect())) == want
     plan = pairs._jdf.queryExecution().executedPlan().toString()
     assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
+def test_recursive_sql_has_no_limit_of_rows_or_rounds(spark):
+    row_limit = "spark.sql.cteRecursionRowLimit"
+    before = spark.conf.get(row_limit)
+    spark.conf.set(row_limit, "50")
+    try:
+        f = spark.createDataFrame([(0, None), *((i, i - 1) for i in range(1, 115))], "vid bigint, parent bigint")
+        asked = f.filter("vid > 100")
+        assert {tuple(r) for r in forest.find_root(f, asked, "sql").collect()} == {(i, 0, i) for i in range(101, 115)}
+        assert spark.conf.get(row_limit) == "50"
+    finally:
+        spark.conf.set(row_limit, before)
