@@ -2,7 +2,7 @@
 
 import random
 
-from dyngraph.operators import forest
+from dyngraph.operators import forest, traverse
 from dyngraph.plans.ordering import overlaps
 
 
@@ -28,3 +28,13 @@ def test_recursive_sql_has_no_limit_of_rows_or_rounds(spark):
         assert spark.conf.get(row_limit) == "50"
     finally:
         spark.conf.set(row_limit, before)
+
+
+def test_hub_split_sends_no_large_side_through_the_driver(spark):
+    rng = random.Random(6)
+    arcs = spark.createDataFrame([(i % 7 if i < 300 else rng.randrange(90), rng.randrange(90)) for i in range(500)], "src bigint, dst bigint").distinct()
+    front = spark.createDataFrame([(r, v) for r in range(3) for v in range(90)], "root bigint, vid bigint")
+    met = traverse.salted_step(front, traverse.split_hubs(arcs, 20, 4), 4, traverse.BIG + 1)
+    assert "Broadcast" not in met._jdf.queryExecution().executedPlan().toString()
+    want = front.join(arcs, front["vid"] == arcs["src"]).select("root", "vid", "dst")
+    assert sorted(map(tuple, met.collect())) == sorted(map(tuple, want.collect()))
