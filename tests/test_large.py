@@ -38,3 +38,13 @@ def test_hub_split_sends_no_large_side_through_the_driver(spark):
     assert "Broadcast" not in met._jdf.queryExecution().executedPlan().toString()
     want = front.join(arcs, front["vid"] == arcs["src"]).select("root", "vid", "dst")
     assert sorted(map(tuple, met.collect())) == sorted(map(tuple, want.collect()))
+
+
+def test_one_search_for_all_sources_equals_forest_connectivity(spark):
+    rng = random.Random(9)
+    for m in (0, 18, 45):
+        edges = [(rng.randrange(40), rng.randrange(40)) for _ in range(m)] + ([(i, i + 1) for i in range(50, 62)] if m else [])
+        arcs = spark.createDataFrame([*edges, *((b, a) for a, b in edges)], "src bigint, dst bigint")
+        pairs = spark.createDataFrame([(i, rng.randrange(64), rng.randrange(64)) for i in range(80)] + [(80, 50, 62), (81, None, 3), (82, 3, None)], "qid bigint, s bigint, t bigint")
+        one, each = (({r.qid: r.connected for r in traverse.reachable_bfs(arcs, pairs, symmetric=how).collect()}) for how in (True, False))
+        assert one == each and len(one) == 83
