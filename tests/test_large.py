@@ -2,7 +2,8 @@
 
 import random
 
-from dyngraph.operators import forest, traverse
+from dyngraph.model import TemporalGraph
+from dyngraph.operators import centrality, forest, temporal, traverse
 from dyngraph.plans.ordering import overlaps
 
 
@@ -48,3 +49,14 @@ def test_one_search_for_all_sources_equals_forest_connectivity(spark):
         pairs = spark.createDataFrame([(i, rng.randrange(64), rng.randrange(64)) for i in range(80)] + [(80, 50, 62), (81, None, 3), (82, 3, None)], "qid bigint, s bigint, t bigint")
         one, each = (({r.qid: r.connected for r in traverse.reachable_bfs(arcs, pairs, symmetric=how).collect()}) for how in (True, False))
         assert one == each and len(one) == 83
+
+
+def matching(spark, n):
+    """n edges without a common vertex."""
+    return TemporalGraph(spark.range(n).selectExpr("id * 2 as src", "id * 2 + 1 as dst", "id % 9 as lam", "1L as w", "id as eid"))
+
+
+def test_exact_scores_of_more_than_a_hundred_thousand_vertices(spark):
+    g = matching(spark, 50_001)
+    rows = centrality.closeness(g.arcs(), g.vertex_ids()).filter("reached = 1 and total = 1 and score = 1").count()
+    assert rows == 100_002
