@@ -60,3 +60,8 @@ def test_exact_scores_of_more_than_a_hundred_thousand_vertices(spark):
     g = matching(spark, 50_001)
     rows = centrality.closeness(g.arcs(), g.vertex_ids()).filter("reached = 1 and total = 1 and score = 1").count()
     assert rows == 100_002
+
+
+def test_temporal_paths_from_more_than_a_hundred_thousand_sources(spark):
+    g = matching(spark, 50_001)
+    assert temporal.temporal_sssp(g.arcs(), g.vertex_ids()).filter("hops = 1 and sigma = 1").count() == 100_002
