@@ -1,10 +1,14 @@
 """What larger tables met: limits, paths through the driver, searches repeated for every source."""
 
+import datetime
 import random
 
+import duckdb
+
 from dyngraph.model import TemporalGraph
 from dyngraph.operators import centrality, forest, temporal, traverse
 from dyngraph.plans.ordering import overlaps
+from dyngraph.queries import collect
 
 
 def test_overlaps_are_each_pair_once_and_no_other(spark):
@@ -65,3 +69,27 @@ def test_exact_scores_of_more_than_a_hundred_thousand_vertices(spark):
 def test_temporal_paths_from_more_than_a_hundred_thousand_sources(spark):
     g = matching(spark, 50_001)
     assert temporal.temporal_sssp(g.arcs(), g.vertex_ids()).filter("hops = 1 and sigma = 1").count() == 100_002
+
+
+def chain(spark, folder, n):
+    """Tables whose trade graph is one path of n arcs, all in the first week of March 1996."""
+    start = datetime.datetime(1996, 3, 1)
+    rows = [(i, (i + 1) // 2, i // 2, start + datetime.timedelta(days=6 if i % 2 else 5)) for i in range(n)]
+    spark.createDataFrame([(i, c) for i, c, _, _ in rows], "o_orderkey bigint, o_custkey bigint").write.parquet(f"{folder}/orders.parquet")
+    spark.createDataFrame([(i, 0, s, 1, 1.0, day) for i, _, s, day in rows], "l_orderkey bigint, l_partkey bigint, l_suppkey bigint, l_linenumber int, l_quantity double, "
+                          "l_shipdate timestamp_ntz").write.parquet(f"{folder}/lineitem.parquet")
+    return str(folder)
+
+
+def same_as_sql(spark, folder, name):
+    con = duckdb.connect()
+    for table in ("orders", "lineitem"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{folder}/{table}.parquet/*.parquet'")
+    queries, sql = collect()
+    found = queries[name](spark, folder)
+    want = con.execute(f"SELECT {', '.join(found.columns)} FROM ({sql[name]})").fetchall()
+    assert want and sorted(map(tuple, found.collect())) == sorted(want)
+
+
+def test_range_rule_goes_as_far_as_its_sql(spark, tmp_path):
+    same_as_sql(spark, chain(spark, tmp_path / "t", 30), "temporal_hops_range_rule")
