@@ -93,3 +93,7 @@ def same_as_sql(spark, folder, name):
 
 def test_range_rule_goes_as_far_as_its_sql(spark, tmp_path):
     same_as_sql(spark, chain(spark, tmp_path / "t", 30), "temporal_hops_range_rule")
+
+
+def test_diameter_goes_as_far_as_its_sql(spark, tmp_path):
+    same_as_sql(spark, chain(spark, tmp_path / "t", 40), "diameter_estimate")
