@@ -124,10 +124,14 @@ def join_asof_contact(spark, sf):
 
 @area.add("SELECT o_custkey, o_orderkey FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate DESC, o_orderkey DESC) AS k FROM orders) WHERE k = 1")
 def lateral_latest(spark, sf):
-    """Latest order of every customer by a lateral subquery."""
+    """Latest order of every customer by a lateral subquery.
+
+    The subquery picks the greatest (date, key) by an aggregate: the engine drops the sort of an ORDER BY ... LIMIT 1
+    there and takes any order of the customer.  A null customer is one group, as in the SQL.
+    """
     o = _t(spark, sf, "orders").select("o_custkey", "o_orderkey", "o_orderdate")
     return spark.sql("""SELECT c.o_custkey, l.o_orderkey FROM (SELECT DISTINCT o_custkey FROM {o}) c,
-        LATERAL (SELECT x.o_orderkey FROM {o} x WHERE x.o_custkey = c.o_custkey ORDER BY x.o_orderdate DESC, x.o_orderkey DESC LIMIT 1) l""", o=o)
+        LATERAL (SELECT max(struct(x.o_orderdate, x.o_orderkey)).o_orderkey AS o_orderkey FROM {o} x WHERE x.o_custkey <=> c.o_custkey) l""", o=o)
 
 
 @area.add("SELECT o_custkey, max(o_orderdate) AS latest FROM orders GROUP BY o_custkey")

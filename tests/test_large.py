@@ -97,3 +97,16 @@ def test_range_rule_goes_as_far_as_its_sql(spark, tmp_path):
 
 def test_diameter_goes_as_far_as_its_sql(spark, tmp_path):
     same_as_sql(spark, chain(spark, tmp_path / "t", 40), "diameter_estimate")
+
+
+def test_latest_order_is_picked_by_its_date_and_nulls_are_a_customer(spark, tmp_path):
+    day = lambda n: datetime.datetime(1996, 1, 1) + datetime.timedelta(days=n)
+    rng = random.Random(2)
+    rows = [(i, rng.randrange(40) or None, day(rng.randrange(30))) for i in range(600)]
+    spark.createDataFrame(rows, "o_orderkey bigint, o_custkey bigint, o_orderdate timestamp_ntz").repartition(5).write.parquet(f"{tmp_path}/orders.parquet")
+    found = collect()[0]["lateral_latest"](spark, str(tmp_path))
+    assert "row_number" not in found._jdf.queryExecution().optimizedPlan().toString()
+    want = {}
+    for key, customer, at in rows:
+        want[customer] = max(want.get(customer, (at, key)), (at, key))
+    assert {r.o_custkey: r.o_orderkey for r in found.collect()} == {c: key for c, (_, key) in want.items()}
