@@ -110,3 +110,15 @@ def test_latest_order_is_picked_by_its_date_and_nulls_are_a_customer(spark, tmp_
     for key, customer, at in rows:
         want[customer] = max(want.get(customer, (at, key)), (at, key))
     assert {r.o_custkey: r.o_orderkey for r in found.collect()} == {c: key for c, (_, key) in want.items()}
+
+
+def test_recursive_matrix_queries_draw_an_edge_per_event(spark, tmp_path):
+    spark.range(5, 305).selectExpr("id * 3 as event_id").write.parquet(f"{tmp_path}/events.parquet")
+    queries, sql = collect()
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    for name in ("gen_rmat", "gen_rmat_degrees", "gen_rmat_quadrants", "induced_rmat", "temporal_two_paths_rmat"):
+        found = queries[name](spark, str(tmp_path))
+        want = con.execute(f"SELECT {', '.join(found.columns)} FROM ({sql[name]})").fetchall()
+        assert want and sorted(map(tuple, found.collect())) == sorted(want), name
+    assert queries["gen_rmat"](spark, str(tmp_path)).count() == 300
