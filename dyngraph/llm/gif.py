@@ -211,8 +211,8 @@ def _blocks(data: bytes, at: int) -> tuple[bytes, int]:
     return b"".join(parts), at + 1
 
 
-def frames(data: bytes):
-    """GIF bytes -> (start in ms, delay in ms, RGB canvas as shown) per frame."""
+def composed(data: bytes):
+    """GIF bytes -> (frame as stored, start in ms, RGB canvas as shown) per frame; the canvas is drawn on again by the next one."""
     width, height, ground, found = read_gif(data)
     canvas, clock = np.tile(ground, (height, width, 1)), 0
     for f in found:
@@ -221,9 +221,12 @@ def frames(data: bytes):
         part = f.indices[:h, :w]
         colours = f.palette[np.minimum(part, len(f.palette) - 1)]
         spot = canvas[f.top: f.top + h, f.left: f.left + w]
-        seen = np.ones(part.shape, bool) if f.transparent is None else part != f.transparent
-        spot[seen] = colours[seen]
-        yield clock, f.delay_ms, canvas.copy()
+        if f.transparent is None:
+            spot[:] = colours
+        else:
+            seen = part != f.transparent
+            spot[seen] = colours[seen]
+        yield f, clock, canvas
         clock += f.delay_ms
         if f.disposal == 2:
             canvas[f.top: f.top + h, f.left: f.left + w] = ground
@@ -231,6 +234,12 @@ def frames(data: bytes):
             canvas = before
 
 
+def frames(data: bytes):
+    """GIF bytes -> (start in ms, delay in ms, RGB canvas as shown) per frame."""
+    for f, start, canvas in composed(data):
+        yield start, f.delay_ms, canvas.copy()
+
+
 def histogram(canvas: np.ndarray, bins: int = BINS) -> np.ndarray:
     """Counts of the three channels in equal bins, (3, bins)."""
     step = 256 // bins
@@ -287,12 +296,12 @@ def _feature_batches(batches):
         for data in b.column(2).to_pylist():
             total, sha, tail = np.zeros((3, BINS), np.int64), hashlib.sha256(), b""
             size = count = clock = 0
-            for f in read_gif(data)[3]:
+            for f, start, canvas in composed(data):
                 raw = f.indices.tobytes()
                 sha.update(raw)
-                size, tail, count, clock = size + len(raw), raw[-WIDTH:], count + 1, clock + f.delay_ms
-                total += histogram(f.palette[f.indices])
-            feature = f"{count}:{clock}:" + ",".join(map(str, total[0].tolist()))
+                size, tail, count, clock = size + len(raw), raw[-WIDTH:], count + 1, start + f.delay_ms
+                total += histogram(canvas)
+            feature = f"{count}:{clock}:" + ",".join(map(str, total.ravel().tolist()))
             for c, v in zip(cols, (size, sha.hexdigest(), zlib.crc32(tail), len(data), hashlib.sha256(data).hexdigest(), feature)):
                 c.append(v)
         kinds = (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string())
@@ -304,8 +313,8 @@ def media_columns(docs: DataFrame) -> DataFrame:
     """documents -> stored GIFs -> columns computed from the bytes read back.
 
     One row per input row: doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32,
-    media_bytes, media_sha256, feature (frames, milliseconds and the 16-bin histogram of the
-    decoded colours; the palette is grey, so the channels agree).  Null and empty texts store
+    media_bytes, media_sha256, feature (frames, milliseconds and the 3 x 16-bin histogram of the
+    canvases as shown, composed by disposal and transparency).  Null and empty texts store
     64 zero bytes.  Equal texts give equal values; extra columns are not read.
     """
     kind = docs.schema["doc_id"].dataType.simpleString()

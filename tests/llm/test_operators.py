@@ -614,3 +614,17 @@ def test_pipeline(spark, sf, docs):
     assert corpus_pipeline.ORACLE_SQL is None and len(corpus_pipeline.STAGES) == 5
     out = corpus_pipeline.run(spark, sf)
     assert out.groupBy("sequence_id").agg(F.sum("length").alias("n")).filter("n > 2048").isEmpty()
+
+
+def test_media_features_are_those_of_the_composed_frames():
+    import struct
+
+    import pyarrow as pa
+    stream = [gif.lzw_encode(bytes(p), 2) for p in ([1] * 4, [2, 0, 0, 2], [3])]
+    data = b"GIF89a" + struct.pack("<HHBBB", 2, 2, 0x81, 0, 0) + bytes([0, 0, 0, 255, 0, 0, 0, 255, 0, 0, 0, 255])
+    for part, (w, disposal, clear) in zip(stream, ((2, 0, None), (2, 3, 0), (1, 2, None))):
+        data += b"!\xf9\x04" + struct.pack("<BHB", disposal << 2 | (clear is not None), 5, clear or 0) + b"\0," + struct.pack("<HHHHB", 0, 0, w, w, 0) + b"\x02" + bytes((len(part),)) + part + b"\x00"
+    row = pa.RecordBatch.from_arrays([pa.array([1]), pa.array([4]), pa.array([data + b";"])], names=["doc_id", "n_bytes", "media"])
+    feature = next(gif._feature_batches(iter([row]))).column(7)[0].as_py()
+    want = sum(gif.histogram(canvas) for _, _, canvas in gif.frames(data + b";"))
+    assert feature == "3:150:" + ",".join(map(str, want.ravel().tolist()))
