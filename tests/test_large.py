@@ -122,3 +122,7 @@ def test_recursive_matrix_queries_draw_an_edge_per_event(spark, tmp_path):
         want = con.execute(f"SELECT {', '.join(found.columns)} FROM ({sql[name]})").fetchall()
         assert want and sorted(map(tuple, found.collect())) == sorted(want), name
     assert queries["gen_rmat"](spark, str(tmp_path)).count() == 300
+
+
+def test_static_scores_go_as_far_as_their_sql(spark, tmp_path):
+    same_as_sql(spark, chain(spark, tmp_path / "t", 30), "closeness")
