@@ -7,6 +7,7 @@ import duckdb
 
 from dyngraph.model import TemporalGraph
 from dyngraph.operators import centrality, forest, temporal, traverse
+from dyngraph.plans import durable
 from dyngraph.plans.ordering import overlaps
 from dyngraph.queries import collect
 
@@ -126,3 +127,32 @@ def test_recursive_matrix_queries_draw_an_edge_per_event(spark, tmp_path):
 
 def test_static_scores_go_as_far_as_their_sql(spark, tmp_path):
     same_as_sql(spark, chain(spark, tmp_path / "t", 30), "closeness")
+
+
+def plans_of(monkeypatch, kernel):
+    """Plans of all tables that a kernel writes, where every side counts as large."""
+    plans, write = [], durable.materialise
+
+    def noted(df, *args, **how):
+        plans.append(df._jdf.queryExecution().executedPlan().toString())
+        return write(df, *args, **how)
+
+    monkeypatch.setattr(traverse, "BIG", -1)
+    for module in (durable, centrality):
+        monkeypatch.setattr(module, "materialise", noted)
+    kernel()
+    return plans
+
+
+def walk(spark):
+    """Arcs of a random graph whose paths are some arcs long."""
+    rng = random.Random(12)
+    return TemporalGraph(spark.createDataFrame([(rng.randrange(30), rng.randrange(30, 60), i % 9, 1, i) for i in range(70)], "src bigint, dst bigint, lam bigint, w bigint, eid bigint"))
+
+
+def test_temporal_searches_send_no_large_side_through_the_driver(spark, monkeypatch):
+    g = walk(spark)
+    for how in ({}, {"rule": "nondecreasing"}, {"rule": "window", "max_gap": 3}, {"method": "vertex"}):
+        plans = plans_of(monkeypatch, lambda: temporal.temporal_sssp(g.arcs(), g.vertex_ids(), **how))
+        assert len(plans) > 3 and not any("Broadcast" in p for p in plans), how
+        monkeypatch.undo()
