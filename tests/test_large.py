@@ -156,3 +156,11 @@ def test_temporal_searches_send_no_large_side_through_the_driver(spark, monkeypa
         plans = plans_of(monkeypatch, lambda: temporal.temporal_sssp(g.arcs(), g.vertex_ids(), **how))
         assert len(plans) > 3 and not any("Broadcast" in p for p in plans), how
         monkeypatch.undo()
+
+
+def test_scores_send_no_large_side_through_the_driver(spark, monkeypatch):
+    g = walk(spark)
+    for kernel in (centrality.temporal_betweenness, centrality.edge_betweenness):
+        plans = plans_of(monkeypatch, lambda: kernel(g.arcs(), g.vertex_ids()))
+        assert len(plans) > 6 and not any("Broadcast" in p for p in plans), kernel.__name__
+        monkeypatch.undo()
