@@ -164,3 +164,14 @@ def test_scores_send_no_large_side_through_the_driver(spark, monkeypatch):
         plans = plans_of(monkeypatch, lambda: kernel(g.arcs(), g.vertex_ids()))
         assert len(plans) > 6 and not any("Broadcast" in p for p in plans), kernel.__name__
         monkeypatch.undo()
+
+
+def test_comparing_scores_sends_no_large_side_through_the_driver(spark, monkeypatch):
+    exact = spark.range(500).selectExpr("id as vid", "double(id * 7 % 101) as score")
+    some = spark.range(0, 500, 2).selectExpr("id as vid", "double(id * 7 % 101) as score")
+    few = centrality.ranks(exact, "score", "r")._jdf.queryExecution().optimizedPlan().toString()
+    assert "rightHint=(strategy=broadcast)" in few
+    monkeypatch.setattr(traverse, "BIG", -1)
+    many = centrality.ranks(exact, "score", "r")._jdf.queryExecution().executedPlan().toString()
+    assert many.count("SortMergeJoin") == 1
+    assert any("SortMergeJoin" in p for p in plans_of(monkeypatch, lambda: centrality.compare(some, exact)))
