@@ -23,12 +23,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dyngraph.llm.memory import lean
+from dyngraph.llm.memory import arrow_bytes, lean
 from dyngraph.llm.tokens import encoder
 from dyngraph.plans.durable import materialise, ship_code
 
 MAX_TOKENS, END_ID = 2048, 0
 SLICE = 5_000_000  # bytes of text tokenised at once; four times as much needs 200 MB more in a worker and 5 % less time
+BATCH = 4_000_000  # bytes of documents sent to a worker at once, so that a batch is one slice
 
 
 def plan_bins(histogram: dict[int, int], max_tokens: int = MAX_TOKENS, max_docs: int | None = None,
@@ -134,7 +135,8 @@ def pack(docs: DataFrame, path: str, max_tokens: int = MAX_TOKENS, end_id: int =
     ``tokens.Encoder``.  ``limits``: max_docs, max_attention, rule and weights of ``plan_bins``.
     """
     spark = docs.sparkSession
-    cut = materialise(pieces(docs, path, end_id, max_tokens, special), "pack-pieces")
+    with arrow_bytes(spark, BATCH):
+        cut = materialise(pieces(docs, path, end_id, max_tokens, special), "pack-pieces")
     held = materialise(cut.groupBy("length", "part").agg(F.count("*").alias("n")), "pack-counts")
     histogram = {r["length"]: r["n"] for r in held.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     plan, _ = plan_bins(histogram, max_tokens, **limits)
