@@ -92,6 +92,16 @@ def same_as_sql(spark, folder, name):
     assert want and sorted(map(tuple, found.collect())) == sorted(want)
 
 
+def test_nondecreasing_paths_are_counted_exactly(spark, tmp_path):
+    """300,001 parallel arcs a step: the number of paths of three arcs is odd and above 2**53, where doubles skip odd numbers."""
+    n, folder = 300_001, str(tmp_path / "t")
+    spark.createDataFrame([(0, 0), (1, 1)], "o_orderkey bigint, o_custkey bigint").write.parquet(f"{folder}/orders.parquet")
+    spark.range(3 * n).selectExpr("(id % 3 + 1) div 2 as l_orderkey", "0L as l_partkey", "id % 3 div 2 as l_suppkey", "cast(id as int) as l_linenumber", "1.0D as l_quantity",
+                                  "timestamp_ntz'1996-03-05 00:00:00' as l_shipdate").write.parquet(f"{folder}/lineitem.parquet")
+    found = collect()[0]["temporal_hops_nondecreasing"](spark, folder)
+    assert sorted((r.hops, r.sigma) for r in found.collect()) == [(1, n)] * 6 + [(2, n ** 2)] * 4 + [(3, n ** 3)] * 2
+
+
 def test_range_rule_goes_as_far_as_its_sql(spark, tmp_path):
     same_as_sql(spark, chain(spark, tmp_path / "t", 30), "temporal_hops_range_rule")
 
