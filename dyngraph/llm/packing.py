@@ -24,12 +24,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from dyngraph.llm.memory import arrow_bytes, lean
-from dyngraph.llm.tokens import encoder
+from dyngraph.llm.tokens import BATCH, SLICE, encoder
 from dyngraph.plans.durable import materialise, ship_code
 
 MAX_TOKENS, END_ID = 2048, 0
-SLICE = 5_000_000  # bytes of text tokenised at once; four times as much needs 200 MB more in a worker and 5 % less time
-BATCH = 4_000_000  # bytes of documents sent to a worker at once, so that a batch is one slice
 
 
 def plan_bins(histogram: dict[int, int], max_tokens: int = MAX_TOKENS, max_docs: int | None = None,
