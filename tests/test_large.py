@@ -2,6 +2,7 @@
 
 import datetime
 import random
+from fractions import Fraction
 
 import duckdb
 
@@ -139,6 +140,38 @@ def test_static_scores_go_as_far_as_their_sql(spark, tmp_path):
     same_as_sql(spark, chain(spark, tmp_path / "t", 30), "closeness")
 
 
+def test_static_betweenness_has_no_limit_of_arcs(spark, tmp_path):
+    n, folder = 30, chain(spark, tmp_path / "t", 30)
+    queries, sql = collect()
+    con = duckdb.connect()
+    for table in ("orders", "lineitem"):
+        con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{folder}/{table}.parquet/*.parquet'")
+    want = {p // 2 * 4 + p % 2: 2.0 * p * (n - p) for p in range(n + 1)}
+    assert dict(con.execute(f"SELECT vid, score FROM ({sql['bc_static']})").fetchall()) == want
+    assert {r.vid: r.score for r in queries["bc_static"](spark, folder).collect()} == want
+
+
+def test_static_betweenness_of_symmetric_arcs_equals_brute_force(spark):
+    g = walk(spark)
+    near, vids = {}, {r.vid for r in g.vertex_ids().collect()}
+    for r in g.arcs().collect():
+        near.setdefault(r.src, set()).add(r.dst)
+    far, ways = {}, {}
+    for s in vids:
+        far[s, s], ways[s, s], front, level = 0, 1, {s}, 0
+        while front:
+            level += 1
+            new = {b for a in front for b in near[a] if (s, b) not in far}
+            for b in new:
+                far[s, b], ways[s, b] = level, sum(ways[s, a] for a in near[b] if a in front)
+            front = new
+    want = {v: sum(Fraction(ways[s, v] * ways[v, t], n) for (s, t), n in ways.items() if v not in (s, t) and (s, v) in far and (v, t) in far and far[s, v] + far[v, t] == far[s, t]) for v in vids}
+    assert max(far.values()) > 4
+    for how in (False, True):
+        got = {r.vid: r.score for r in centrality.betweenness(g.arcs(), g.vertex_ids(), symmetric=how).collect()}
+        assert got.keys() == want.keys() and all(abs(got[v] - want[v]) < 1e-9 for v in want), how
+
+
 def plans_of(monkeypatch, kernel):
     """Plans of all tables that a kernel writes, where every side counts as large."""
     plans, write = [], durable.materialise
